@@ -17,6 +17,14 @@ def op3_ring_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_documents(_table(spark, sf_dir, "documents"))
 
 
+def op10_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from heavysets import _tokenizer_assets
+
+    from .records import tokenize_to_records
+
+    return tokenize_to_records(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
 
