@@ -11,6 +11,12 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_warc_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .warc import round_trip
+
+    return round_trip(_table(spark, sf_dir, "pages")).drop("url", "record_bytes")
+
+
 def op3_ring_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .sharding import shard_documents
 
@@ -30,4 +36,14 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {
+        "op1_warc_chain": """
+            WITH p AS (SELECT page_id, url, encode(coalesce(html, '')) AS body FROM pages),
+            d AS (SELECT page_id, url, octet_length(body) AS n, sha256(body) AS h FROM p),
+            w AS (SELECT *, min(page_id) OVER (PARTITION BY h) AS first FROM d)
+            SELECT page_id, CAST(n AS BIGINT) AS payload_bytes, h AS payload_digest,
+                   CASE WHEN n >= 100 AND first <> page_id THEN 'revisit' ELSE 'response' END AS record_type,
+                   CASE WHEN n >= 100 AND first <> page_id THEN first END AS refers_to
+            FROM w
+        """,
+    }
