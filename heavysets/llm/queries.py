@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -29,6 +30,13 @@ def op3_ring_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_documents(_table(spark, sf_dir, "documents"))
 
 
+def op4_media_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .media import text_media
+
+    rows = text_media(_table(spark, sf_dir, "documents"))
+    return rows.withColumn("feature", F.concat_ws(",", F.transform("fingerprint", lambda x: F.lower(F.hex(x))))).drop("fingerprint")
+
+
 def op10_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     from heavysets import _tokenizer_assets
 
