@@ -37,6 +37,12 @@ def op4_media_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.withColumn("feature", F.concat_ws(",", F.transform("fingerprint", lambda x: F.lower(F.hex(x))))).drop("fingerprint")
 
 
+def op6_cube_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .mixing import mix
+
+    return mix(_table(spark, sf_dir, "documents")).drop("mark")
+
+
 def op10_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     from heavysets import _tokenizer_assets
 
