@@ -43,6 +43,12 @@ def op6_cube_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix(_table(spark, sf_dir, "documents")).drop("mark")
 
 
+def op7_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .neardup import near_duplicates
+
+    return near_duplicates(_table(spark, sf_dir, "documents"), k=3, percent=85)
+
+
 def op10_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     from heavysets import _tokenizer_assets
 
