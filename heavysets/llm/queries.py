@@ -55,6 +55,12 @@ def op8_repeated_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeated_spans(_table(spark, sf_dir, "documents"))
 
 
+def op9_vector_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .vectors import vector_links
+
+    return vector_links(_table(spark, sf_dir, "embeddings"))
+
+
 def op10_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     from heavysets import _tokenizer_assets
 
@@ -78,4 +84,20 @@ def oracle_sql() -> dict[str, str]:
                    CASE WHEN n >= 100 AND first <> page_id THEN first END AS refers_to
             FROM w
         """,
+        "op9_vector_links": """
+            WITH RECURSIVE v AS (
+                SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings WHERE label IS NOT NULL
+            ),
+            pairs AS (
+                SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.label = b.label AND a.vec_id <> b.vec_id
+                WHERE list_cosine_similarity(a.e, b.e) >= 0.98
+            ),
+            reach(a, b) AS (
+                SELECT vec_id, vec_id FROM embeddings UNION SELECT r.a, p.b FROM reach r JOIN pairs p ON p.a = r.b
+            ),
+            low AS (SELECT a, min(b) AS c FROM reach GROUP BY a),
+            n AS (SELECT a, count(*) AS n FROM pairs GROUP BY a)
+            SELECT e.vec_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_links, low.c AS component_id, low.c = e.vec_id AS kept
+            FROM embeddings e JOIN low ON low.a = e.vec_id LEFT JOIN n ON n.a = e.vec_id
+        """,
     }
