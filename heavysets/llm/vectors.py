@@ -3,9 +3,11 @@
 Vectors are brought to unit length and cut in halves. Each half has a codebook of its own, fitted on a bounded
 sample; a vector's cell is the pair of its nearest centroids, so the two codebooks make a product grid. A query
 visits cells by the multi-sequence order: the two lists of centroids are walked in order of a lower bound on the
-distance that a neighbour in that cell must have in that half, smallest sums of squares first, and ends where
-the sum exceeds the squared distance that the cosine threshold allows. The bound is exact, so the target
-recall is 1; what is found is verified in double precision.
+distance that a neighbour in that cell must have in that half, smallest sums of squares first. The walk ends where
+the sum exceeds what the target recall asks for: the sums that neighbours at the threshold need are measured
+on the sample, on its own links and on points laid at the threshold in random directions. A target recall of 1 walks
+on to the squared distance that the threshold allows, beyond which no neighbour can be. What is found is
+verified in double precision. The number of centroids is the one of least estimated work on the sample.
 
 Rows of one cell are dealt into chunks by a hash, and a task gets one chunk of queries and one of entries, so that
 no task holds an unbounded cell. A task returns counts and a spanning forest of its links, never the pairs.
@@ -28,9 +30,11 @@ from .neardup import forest
 COSINE = 0.98
 SAMPLE = 10_000
 CHUNK = 1024
-#: Vectors that a cell holds on average, were the grid filled evenly.
-FILL = 64
-MOST_CENTROIDS = 256
+RECALL = 0.9995
+CENTROIDS = (4, 8, 16, 32, 64, 128, 256)
+#: Work of a visited cell against that of one comparison.
+VISIT = 1000
+TRIED = 400
 ROUNDS = 8
 _SLACK = 1e-9
 
@@ -74,6 +78,60 @@ def visits(low1: np.ndarray, low2: np.ndarray, most: float) -> Iterator[tuple[in
         yield int(first[i]), int(second[j])
 
 
+class Index:
+    """Two codebooks and how far a walk goes."""
+
+    def __init__(self, drawn: np.ndarray, k: int, cosine: float, recall: float):
+        self.half = (drawn.shape[1] + 1) // 2
+        first, second = self.parts(drawn)
+        self.books = codebook(first, k), codebook(second, k, 4)
+        self.most = 2 - 2 * cosine + _SLACK
+        if recall < 1:
+            self.most = min(self.most, 1.1 * self._needed(drawn, cosine, recall) + _SLACK)
+
+    def parts(self, unit: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return unit[:, : self.half], unit[:, self.half :] if unit.shape[1] > 1 else np.zeros((len(unit), 1))
+
+    def bounds(self, unit: np.ndarray) -> tuple:
+        first, second = self.parts(unit)
+        return (*bounds(first, self.books[0]), *bounds(second, self.books[1]))
+
+    def _needed(self, drawn: np.ndarray, cosine: float, recall: float) -> float:
+        """The sum that so large a share of neighbours needs."""
+        near1, low1, near2, low2 = self.bounds(drawn)
+        rng = np.random.default_rng(9)
+        aside = rng.normal(size=drawn.shape)
+        aside -= (aside * drawn).sum(axis=1)[:, None] * drawn
+        aside /= np.maximum(np.linalg.norm(aside, axis=1), 1e-12)[:, None]
+        first, second = self.parts(cosine * drawn + np.sqrt(max(0.0, 1 - cosine * cosine)) * aside)
+        row = np.arange(len(drawn))
+        laid = low1[row, distances(first, self.books[0]).argmin(axis=1)] + low2[row, distances(second, self.books[1]).argmin(axis=1)]
+        out = float(np.quantile(laid, recall)) if len(laid) else 0.0
+        own = []
+        for at in range(0, len(drawn), 500):
+            a, b = np.nonzero(drawn[at : at + 500] @ drawn.T >= cosine)
+            own.append(low1[at + a, near1[b]] + low2[at + a, near2[b]])
+        own = np.concatenate(own) if own else np.zeros(0)
+        return max(out, float(np.quantile(own, recall)) if len(own) else 0.0)
+
+    def work(self, tried: np.ndarray, rows: float) -> float:
+        """Estimated work of a query among so many rows."""
+        _, low1, _, low2 = self.bounds(tried)
+        seen = np.mean([(a[:, None] + b[None, :] <= self.most).sum() for a, b in zip(low1, low2, strict=True)])
+        return float(seen * (VISIT + rows / (len(self.books[0]) * len(self.books[1]))))
+
+
+def fit(drawn: np.ndarray, rows: float, cosine: float, recall: float) -> Index:
+    best = None
+    for k in CENTROIDS:
+        index = Index(drawn, k, cosine, recall)
+        work = index.work(drawn[:TRIED], rows)
+        if best is not None and work >= best[0]:
+            break
+        best = work, index
+    return best[1]
+
+
 def _matrix(column) -> np.ndarray:
     return np.stack([np.asarray(x, dtype=np.float64) for x in column]) if len(column) else np.zeros((0, 1))
 
@@ -98,7 +156,7 @@ def compare(frame: pd.DataFrame, cosine: float) -> pd.DataFrame:
     return pd.DataFrame(rows, columns=["a", "b", "n"]).astype("Int64")
 
 
-def vector_links(vectors: DataFrame, cosine: float = COSINE, chunk: int = CHUNK, sample: int = SAMPLE) -> DataFrame:
+def vector_links(vectors: DataFrame, cosine: float = COSINE, chunk: int = CHUNK, sample: int = SAMPLE, recall: float = RECALL) -> DataFrame:
     """vec_id, n_links, component_id and kept of each row of (vec_id, embedding, label).
 
     Rows are linked when their labels are equal and not null, their vectors have the same length and their cosine is at
@@ -108,20 +166,20 @@ def vector_links(vectors: DataFrame, cosine: float = COSINE, chunk: int = CHUNK,
     """
     spark = vectors.sparkSession
     bounded_batches(spark)
-    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("e"), "label")
+    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").alias("e"), "label")
     sound = F.forall("e", lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf"))) & F.exists("e", lambda v: v != 0)
     sound = F.coalesce(F.col("vec_id").isNotNull() & F.col("label").isNotNull() & sound, F.lit(False))
     distinct = written(rows.filter(sound).groupBy("label", "e").agg(F.min("vec_id").alias("rep"), F.count("*").alias("copies")))
     common = distinct.groupBy(F.size("e").alias("d")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "d").first()
     if common is None:
         return rows.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
-    width, half = common["d"], (common["d"] + 1) // 2
+    width = common["d"]
     drawn = _matrix([r["e"] for r in distinct.filter(F.size("e") == width).orderBy(F.xxhash64("rep", "label"), "rep").limit(sample).select("e").collect()])
     drawn /= np.linalg.norm(drawn, axis=1)[:, None]
-    k = int(min(MOST_CENTROIDS, max(1, round((common["n"] / FILL) ** 0.5))))
-    books = codebook(drawn[:, :half], k), codebook(drawn[:, half:] if width > 1 else np.zeros((len(drawn), 1)), k, 4)
-    most = 2 - 2 * cosine + _SLACK
-    schema = "label string, rep long, copies long, e array<double>, width int, i int, j int, ask boolean"
+    labels = distinct.select("label").distinct().count()
+    index = fit(drawn, common["n"] / labels, cosine, recall)
+    kind = vectors.schema["embedding"].dataType.simpleString()
+    schema = f"label string, rep long, copies long, e {kind}, width int, i int, j int, ask boolean"
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -129,11 +187,10 @@ def vector_links(vectors: DataFrame, cosine: float = COSINE, chunk: int = CHUNK,
             same = [x for x in range(batch.num_rows) if len(batch["e"][x]) == width]
             unit = _matrix([batch["e"][x].values.to_numpy() for x in same])
             if same:
-                unit = unit / np.linalg.norm(unit, axis=1)[:, None]
-                (near1, low1), (near2, low2) = bounds(unit[:, :half], books[0]), bounds(unit[:, half:] if width > 1 else np.zeros((len(unit), 1)), books[1])
+                near1, low1, near2, low2 = index.bounds(unit / np.linalg.norm(unit, axis=1)[:, None])
                 for r, x in enumerate(same):
                     out.append((x, int(near1[r]), int(near2[r]), False))
-                    out += [(x, i, j, True) for i, j in visits(low1[r], low2[r], most)]
+                    out += [(x, i, j, True) for i, j in visits(low1[r], low2[r], index.most)]
             out += [(x, -1, -1, ask) for x in sorted(set(range(batch.num_rows)) - set(same)) for ask in (False, True)]  # other lengths: one cell each
             at = pa.array([o[0] for o in out], pa.int64())
             part = batch.take(at)
