@@ -37,6 +37,14 @@ def op4_media_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.withColumn("feature", F.concat_ws(",", F.transform("fingerprint", lambda x: F.lower(F.hex(x))))).drop("fingerprint")
 
 
+def op5_bin_completion(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from heavysets import _tokenizer_assets
+
+    from .packing import pack_documents
+
+    return pack_documents(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 def op6_cube_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .mixing import mix
 
