@@ -174,7 +174,7 @@ def mix(docs: DataFrame, weights: tuple = WEIGHTS, most: float = MOST, block: in
     order; null doc_ids and repeated rows are rows like others. Documents of size 0 keep their copies but take
     no words. An empty table gives an empty result.
     """
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "source", word_count("text").alias("size"), F.xxhash64("doc_id", F.crc32(F.coalesce("text", F.lit("")).cast("binary")), F.lit(seed)).alias("mark"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "source", word_count("text").alias("size"), F.xxhash64(F.col("doc_id").cast("long"), F.crc32(F.coalesce("text", F.lit("")).cast("binary")), F.lit(seed)).alias("mark"))
     rows = written(rows)
     plan = targets(rows, weights, most)
     ratio = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
