@@ -1,4 +1,7 @@
-"""The operators as stages over the whole documents table: rows in, rows of the same columns out."""
+"""The operators as stages over the whole documents table: rows in, rows of the same columns out.
+
+A row travels as one struct beside the columns that a stage works with, so a table may have further columns of any name.
+"""
 
 from __future__ import annotations
 
@@ -19,6 +22,10 @@ def known_id() -> Column:
     return F.coalesce(F.col("doc_id").cast("long"), spare)
 
 
+def _carried(docs: DataFrame) -> DataFrame:
+    return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), "doc_id", "text", "lang", "source")
+
+
 def keep_languages(docs: DataFrame, taught: int = TAUGHT) -> DataFrame:
     """Documents whose text has a language; a null lang is filled in.
 
@@ -26,40 +33,44 @@ def keep_languages(docs: DataFrame, taught: int = TAUGHT) -> DataFrame:
     among them), all others stay. With no labelled row nothing is rejected for want of a prototype: a text with
     a letter stays.
     """
-    found = predict(docs, learn(docs.select("text", "lang"), taught))
+    rows = _carried(docs)
+    found = predict(rows, learn(rows.select("text", "lang"), taught))
     letters = F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False))
     lang = F.when(F.col("lang").isNull() & (F.col("lang_pred") != "und"), F.col("lang_pred")).otherwise(F.col("lang"))
-    return found.filter((F.col("lang_pred") != "und") | letters).select(*[lang.alias("lang") if c == "lang" else F.col(c) for c in docs.columns])
+    kept = found.filter((F.col("lang_pred") != "und") | letters)
+    return kept.select(F.col("_row").withField("lang", lang).alias("_row")).select("_row.*")
 
 
 def drop_near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """One document of each group of near-duplicates: the one of smallest doc_id. Rows of equal doc_id count as one."""
-    named = docs.withColumn("_id", known_id())
+    named = _carried(docs).withColumn("_id", known_id())
     found = near_duplicates(named.select(F.col("_id").alias("doc_id"), "text"), k, percent)
-    kept = written(found.filter("kept").select(F.col("doc_id").alias("_id"), F.lit(1).alias("_n")).distinct())
-    once = named.join(kept, "_id")
-    twice = written(once.groupBy("_id").agg(F.count("*").alias("_m")).filter("_m > 1").select("_id"))
-    alone = once.join(twice, "_id", "left_anti")
-    several = once.join(twice, "_id", "left_semi").dropDuplicates(["_id"])
-    return alone.union(several).select(*docs.columns)
+    kept = written(found.filter("kept").groupBy(F.col("doc_id").alias("_id")).agg(F.count("*").alias("_n")))
+    once = named.select("_id", "_row").join(kept, "_id")
+    alone = once.filter("_n = 1")
+    several = once.filter("_n > 1").dropDuplicates(["_id"])
+    return alone.union(several).select("_row.*")
 
 
 def drop_repeated_spans(docs: DataFrame) -> DataFrame:
     """Documents without the spans that an earlier document has; those of which nothing is left go."""
-    named = docs.withColumn("_id", known_id())
-    spans = written(repeated_spans(named.select(F.col("_id").alias("doc_id"), "text")))
-    marked = named.withColumn("_had", F.col("text")).select("_had", F.col("doc_id").alias("_own"), F.col("_id").alias("doc_id"), *[c for c in docs.columns if c != "doc_id"])
-    out = cut_spans(marked, spans)
-    emptied = (F.col("text") == "") & (F.col("_had") != "")
-    return out.filter(~F.coalesce(emptied, F.lit(False))).select(*[F.col("_own").alias("doc_id") if c == "doc_id" else F.col(c) for c in docs.columns])
+    named = _carried(docs).select("_row", "text", known_id().alias("doc_id"))
+    spans = written(repeated_spans(named))
+    out = cut_spans(named, spans)
+    emptied = F.coalesce((F.col("text") == "") & (F.col("_row.text") != ""), F.lit(False))
+    row = F.col("_row").withField("text", F.col("text"))
+    if "n_chars" in docs.columns:
+        row = row.withField("n_chars", F.when(F.col("text").eqNullSafe(F.col("_row.text")), F.col("_row.n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
+    return out.filter(~emptied).select(row.alias("_row")).select("_row.*")
 
 
 def mix_sources(docs: DataFrame) -> DataFrame:
     """Each document as many times as the mix takes it."""
-    chosen = mix(docs).groupBy("mark").agg(F.sum("copies").alias("_copies")).filter("_copies > 0")
+    rows = _carried(docs)
+    chosen = written(mix(rows).groupBy("mark").agg(F.sum("copies").alias("_copies")).filter("_copies > 0"))
     mark = F.xxhash64(F.col("doc_id").cast("long"), F.crc32(F.coalesce("text", F.lit("")).cast("binary")), F.lit(SEED))
-    marked = docs.withColumn("mark", mark)
-    return marked.dropDuplicates(["mark"]).join(written(chosen), "mark").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select(*docs.columns)
+    once = rows.select("_row", mark.alias("mark")).dropDuplicates(["mark"])
+    return once.join(chosen, "mark").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select("_row.*")
 
 
 def pack_sequences(docs: DataFrame, tokenizer: str) -> DataFrame:
