@@ -47,10 +47,11 @@ class Counters:
         self.bytes = max(self.bytes, sys.getsizeof(trie.items) + sys.getsizeof(trie.parents) + sys.getsizeof(trie.counts) + sys.getsizeof(trie.at))
 
 
-def walk(records: list[tuple[tuple[int, ...], int]], weights: list[int], limits: Limits, starts: set[int], switches: Switches = CUTOFF, counters: Counters | None = None) -> Iterator[tuple[tuple[int, ...], int, int]]:
+def walk(records: list[tuple[tuple[int, ...], int]], weights: list[int], limits: Limits, starts: set[int], switches: Switches = CUTOFF, counters: Counters | None = None, fold: bool = True) -> Iterator[tuple[tuple[int, ...], int, int]]:
     """(ranks from heavy to light, support, summed weight) of the heavy sets whose heaviest item is in ``starts``.
 
-    Sets are taken from a stack, heaviest item first; all that is added later is no heavier.
+    Sets are taken from a stack, heaviest item first; all that is added later is no heavier. Without ``fold`` a
+    record counts for the suffix at its end alone, as it has to where each suffix got records of its own.
     """
     count = counters or Counters()
     root = TailTrie(switches.every)
@@ -65,7 +66,8 @@ def walk(records: list[tuple[tuple[int, ...], int]], weights: list[int], limits:
                 yield (first,), s, w
             if _go_on(s, w, 1, w, limits, switches):
                 yield from _extend((first,), w, root.project(first), weights, limits, switches, count)
-        root.fold(first)
+        if fold:
+            root.fold(first)
     count.live -= len(root)
 
 

@@ -53,7 +53,7 @@ class Prepared:
         return shards.assign_owner(ranks, groups, how, cells)
 
 
-def grow_groups(prepared: Prepared, records: DataFrame, owners: dict[int, int], switches: grow.Switches, counters: bool = False) -> DataFrame:
+def grow_groups(prepared: Prepared, records: DataFrame, owners: dict[int, int], switches: grow.Switches, counters: bool = False, fold: bool = True) -> DataFrame:
     """Heavy sets (or counters) of records (grp, ranks, n), each owner growing its own suffixes only."""
     weights, names, limits = prepared.item_weights, prepared.names, prepared.limits
     starts: dict[int, set] = {}
@@ -63,7 +63,7 @@ def grow_groups(prepared: Prepared, records: DataFrame, owners: dict[int, int],
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         began, count = time.perf_counter(), grow.Counters()
         rows = [(tuple(int(x) for x in r), int(n)) for r, n in zip(frame["ranks"], frame["n"], strict=True)]
-        found = list(grow.walk(rows, weights, limits, starts.get(key[0], set()), switches, count))
+        found = list(grow.walk(rows, weights, limits, starts.get(key[0], set()), switches, count, fold))
         if counters:
             return pd.DataFrame([(key[0], count.tree, count.search, count.peak, count.bytes, len(rows), sum(len(r) for r, _ in rows), time.perf_counter() - began)], columns=[c.split()[0] for c in COUNTERS.split(", ")])
         return pd.DataFrame([(SEPARATOR.join(sorted(names[i] for i in ranks)), len(ranks), s, sw) for ranks, s, sw in found], columns=["itemset", "k", "support", "sw"])
@@ -79,8 +79,8 @@ def records_for(prepared: Prepared, groups: int, how: str = "balanced", dedup: s
 def cutoff_growth_sharded(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, groups: int = 8, how: str = "balanced", stop: str = "skip", switches: grow.Switches = grow.CUTOFF, counters: bool = False, dedup: str = "longest", **pass1_options) -> DataFrame:
     """The parallel method: two passes, then each owner grows its suffixes without any exchange. Nothing is gathered."""
     prepared = Prepared(baskets, weights, thresholds, **pass1_options)
-    records, owners = records_for(prepared, groups, how, "longest" if dedup != "per_suffix" else dedup, stop)
-    return grow_groups(prepared, records, owners, switches, counters)
+    records, owners = records_for(prepared, groups, how, dedup, stop)
+    return grow_groups(prepared, records, owners, switches, counters, fold=dedup == "longest")
 
 
 def cutoff_growth(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, switches: grow.Switches = grow.CUTOFF, counters: bool = False, **pass1_options) -> DataFrame:
