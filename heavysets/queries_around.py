@@ -577,7 +577,7 @@ def rare_item_compare(s, d):
         "high_support": baselines.plain_frequent(b, m // 5, 3).select("itemset"),
         "low_support": baselines.plain_frequent(b, max(3, m // 50), 3).select("itemset"),
         "own_thresholds": baselines.multi_minsup(b, mis, 3).select("itemset"),
-        "heavy_sets": sharded.cutoff_growth_sharded(b, w, L.WORKLOADS["profile_idf"][1]).filter("k <= 3").select("itemset"),
+        "heavy_sets": sharded.cutoff_growth_sharded(b, w, Thresholds(0.02, 1.4, 0.04, "frac", 3)).filter("k <= 3").select("itemset"),
     }
     out = None
     for name, sets in found.items():
