@@ -587,6 +587,48 @@ def rare_item_compare(s, d):
     return out
 
 
+@query(f"WITH {WEEKS} SELECT x.item || '|' || y.item AS itemset, 2 AS k, CAST(count(*) AS BIGINT) AS support FROM b x JOIN b y ON x.tid = y.tid AND x.item < y.item GROUP BY 1 UNION ALL SELECT item, 1, CAST(count(*) AS BIGINT) FROM b GROUP BY item")
+def subsets_table(s, d):
+    """Supports of all sets of one and two items through the table function."""
+    from .functions.sqlapi import register
+
+    register(s)
+    L.user_weeks(s, d).createOrReplaceTempView("week_baskets")
+    return s.sql("SELECT f.itemset, f.k, count(*) AS support FROM week_baskets b, LATERAL set_subsets(b.items, 2) f GROUP BY f.itemset, f.k")
+
+
+@query(week_sql() + "SELECT itemset, support * sw / (1000.0 * k) AS wsup FROM heavy WHERE k <= 2")
+def wsup_sql_function(s, d):
+    from .functions.sqlapi import register
+
+    register(s)
+    week_sets(s, d).createOrReplaceTempView("heavy_sets")
+    return s.sql("SELECT itemset, weighted_support(support, sw, k) AS wsup FROM heavy_sets WHERE k <= 2")
+
+
+@query()
+def lossy_variants(s, d):
+    """Sets that the printed rules find, and how many of the exact ones they lose."""
+    from .operators.grow import CUTOFF, Switches
+
+    b, w = L.customer_profiles(s, d), None
+    w = W.weights_idf(pass1.item_support(b), 1000, 2000)
+    t = Thresholds(0.1, 1.05, 0.3, "frac", 3)
+    exact = sharded.cutoff_growth_sharded(b, w, t).select("itemset")
+    runs = {
+        "exact": exact,
+        "single_weight_stop": sharded.cutoff_growth_sharded(b, w, t, switches=Switches(stop_on_weight="single")).select("itemset"),
+        "stop_at_first_other": sharded.cutoff_growth_sharded(b, w, t, stop="literal", switches=CUTOFF).select("itemset"),
+        "lightest_item_bound": sharded.ceiling_growth(b, w, t, "lowest").select("itemset"),
+    }
+    out = None
+    for name, found in runs.items():
+        lost = exact.join(found, "itemset", "left_anti").agg(F.count("*").alias("lost"))
+        row = found.agg(F.count("*").alias("sets")).crossJoin(lost).select(F.lit(name).alias("variant"), "sets", "lost")
+        out = row if out is None else out.union(row)
+    return out
+
+
 def queries() -> dict:
     return dict(SPARK)
 
