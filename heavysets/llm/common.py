@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import json
 import tempfile
 import uuid
@@ -14,7 +15,7 @@ from pyspark.sql import functions as F
 
 #: The white space of the word contracts: blank and the control characters 9 to 13.
 WORD = r"[^\x20\x09-\x0D]+"
-BATCH_BYTES = 16 << 20
+BATCH_BYTES = 8 << 20
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -68,7 +69,30 @@ def word_count(text: str) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
-def slices(column: pa.Array, most: int = 8 << 20):
+_resident: dict = {}
+
+
+def resident(key: tuple, make):
+    """The one large object that a worker process keeps from task to task; asking for another lets the former go.
+
+    Workers are reused, so what each operator remembers would add up over the stages of a job. ``make`` None keeps nothing.
+    """
+    if key not in _resident:
+        if _resident:
+            _resident.clear()
+            gc.collect()
+        pa.default_memory_pool().release_unused()
+        if make is not None:
+            _resident[key] = make()
+    return _resident.get(key)
+
+
+def lean() -> None:
+    """Called by tasks that remember nothing."""
+    resident((), None)
+
+
+def slices(column: pa.Array, most: int = 4 << 20):
     """(start, length) of runs of rows with about so many bytes of text; one row at least."""
     size = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
     ends, at = np.cumsum(size), 0

@@ -19,13 +19,15 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, slices
+from .common import bounded_batches, resident, slices
 
 DIMENSIONS = 1024
 GRAM = 3
 #: Texts that teach a language: about so many rows, chosen by a hash of the text, from each.
 TAUGHT = 4000
 GAP = 32
+#: N-gram vectors that a worker remembers.
+REMEMBERED = 8192
 _BITS = 21  # of a code point
 
 
@@ -37,7 +39,7 @@ class Space:
         self.letters: dict[int, np.ndarray] = {}
         self.codes = np.full(0x110000, -1, dtype=np.int32)  # lower-cased letter, or the gap; -1: not looked up yet
         self.grams: dict[int, int] = {}
-        self.rows = np.empty((0, dimensions), dtype=np.float32)
+        self.rows = np.empty((REMEMBERED, dimensions), dtype=np.float32)
 
     def letter(self, code: int) -> np.ndarray:
         if code not in self.letters:
@@ -90,26 +92,22 @@ class Space:
         return out, ends[1:] > ends[:-1]
 
     def _vectors(self, keys: np.ndarray) -> np.ndarray:
-        """Bound vectors, from memory as far as they are there. The memory holds 16,384 grams and then starts anew."""
+        """Bound vectors, from memory as far as they are there; a full memory starts anew."""
+        if len(keys) > REMEMBERED:
+            return self.bind(keys).astype(np.float32)
         at = np.fromiter((self.grams.get(k, -1) for k in keys.tolist()), np.int64, len(keys))
         new = np.flatnonzero(at < 0)
         if len(new):
-            if len(self.rows) + len(new) > 16384:
-                self.grams, self.rows = {}, np.empty((0, self.dimensions), dtype=np.float32)
-                new = np.arange(len(keys))
-            at[new] = len(self.rows) + np.arange(len(new))
-            self.rows = np.concatenate((self.rows, self.bind(keys[new]).astype(np.float32)))
+            if len(self.grams) + len(new) > REMEMBERED:
+                self.grams, new = {}, np.arange(len(keys))
+            at[new] = len(self.grams) + np.arange(len(new))
+            self.rows[at[new]] = self.bind(keys[new])
             self.grams.update(zip(keys[new].tolist(), at[new].tolist(), strict=True))
         return self.rows[at]
 
 
-_spaces: dict[int, Space] = {}
-
-
 def space(dimensions: int) -> Space:
-    if dimensions not in _spaces:
-        _spaces[dimensions] = Space(dimensions)
-    return _spaces[dimensions]
+    return resident(("space", dimensions), lambda: Space(dimensions))
 
 
 def held_out(doc_id: str = "doc_id") -> Column:
@@ -131,7 +129,7 @@ def learn(labelled: DataFrame, taught: int = TAUGHT, dimensions: int = DIMENSION
     def bundle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[str, np.ndarray] = {}
         for batch in batches:
-            for start, n in slices(batch["text"], 1 << 20):
+            for start, n in slices(batch["text"], 1 << 19):
                 part = batch.slice(start, n)
                 vectors, some = space(dimensions).profiles(part["text"].to_pylist())
                 norms = np.linalg.norm(vectors, axis=1)
@@ -161,7 +159,7 @@ def predict(docs: DataFrame, prototypes: dict[str, np.ndarray], text: str = "tex
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             column = batch.column(inputs.index(text))
-            for start, n in slices(column, 1 << 20):
+            for start, n in slices(column, 1 << 19):
                 vectors, some = space(dimensions).profiles(pc.fill_null(column.slice(start, n), "").to_pylist())
                 langs, scores = ["und"] * n, np.zeros(n)
                 if names:

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import word_count, written
+from .common import lean, word_count, written
 
 #: Source weights in order of the sources' names, repeating.
 WEIGHTS = (5, 2, 1)
@@ -109,6 +109,7 @@ def fly(rows: DataFrame, last: bool, seed: int = SEED) -> DataFrame:
     """One round over the blocks of (doc_id, stratum, block, mark, size, p): decided rows get p 0 or 1."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean()
         flight, at, out = None, None, []
         rows: list[tuple] = []  # of the last round only, where a block is all that is left of its source
 

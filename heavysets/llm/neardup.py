@@ -18,12 +18,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, slices, written
+from .common import bounded_batches, lean, slices, written
 from .components import components
 from .shingles import bands, digests, shingle_sets, sketches
 
 ROWS = 4
 CHUNK = 512
+#: Shingles of a chunk, for long documents: a chunk ends at the first of both limits (a single document may exceed it).
+CELLS = 250_000
 MISS = 1e-5
 COLUMN_BLOCK = 4096
 
@@ -39,8 +41,9 @@ def sketch_table(docs: DataFrame, k: int, percent: int, rows: int = ROWS) -> Dat
     t = rows * band_count(percent, rows)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean()
         for batch in batches:
-            for start, n in slices(batch["text"], 4 << 20):
+            for start, n in slices(batch["text"], 2 << 20):
                 sets, offsets = shingle_sets(batch["text"].slice(start, n), k)
                 d1, d2 = digests(sets, offsets)
                 found = bands(sketches(sets, offsets, t), rows)
@@ -54,8 +57,9 @@ def set_table(docs: DataFrame, k: int) -> DataFrame:
     """x (doc_id) and s, its shingle set."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean()
         for batch in batches:
-            for start, n in slices(batch["text"], 4 << 20):
+            for start, n in slices(batch["text"], 2 << 20):
                 sets, offsets = shingle_sets(batch["text"].slice(start, n), k)
                 yield pa.RecordBatch.from_arrays([batch["doc_id"].slice(start, n), pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(sets.view(np.int64)))], names=["x", "s"])
 
@@ -65,8 +69,8 @@ def set_table(docs: DataFrame, k: int) -> DataFrame:
 def overlaps(sets: list[np.ndarray]) -> np.ndarray:
     """Sizes of all intersections, as a matrix. Shingles that stand in one set alone are left out."""
     n = len(sets)
-    row = np.repeat(np.arange(n), [len(s) for s in sets])
-    values, at, count = np.unique(np.concatenate(sets) if n else np.zeros(0, np.int64), return_inverse=True, return_counts=True)
+    row = np.repeat(np.arange(n, dtype=np.int32), [len(s) for s in sets])
+    _, at, count = np.unique(np.concatenate(sets) if n else np.zeros(0, np.int64), return_inverse=True, return_counts=True)
     place = np.cumsum(count > 1) - 1
     keep = count[at] > 1
     row, column = row[keep], place[at][keep]
@@ -101,6 +105,7 @@ def forest(linked: np.ndarray) -> list[tuple[int, int]]:
 
 def block_links(frame: pd.DataFrame, percent: int) -> pd.DataFrame:
     """Spanning forest of the links among a task's members of which one at least is open (not linked to the hub)."""
+    lean()
     frame = frame.sort_values("x")
     sets = [np.asarray(s) for s in frame["s"]]
     sizes = np.array([len(s) for s in sets], dtype=np.float64)
@@ -133,14 +138,21 @@ def links(docs: DataFrame, reps: DataFrame, k: int, percent: int, chunk: int = C
 
     own = sets.select(F.col("x").alias("hub"), F.col("s").alias("t"))
     common = F.size(F.array_intersect("s", "t"))
-    compared = pairs.join(sets, "x").join(own, "hub").select("hub", "x", "m", (100 * common >= percent * (F.size("s") + F.size("t") - common)).alias("linked"))
-    compared = written(compared.groupBy("hub", "x").agg(F.max("m").alias("m"), F.max("linked").alias("linked")))
+    compared = pairs.join(sets, "x").join(own, "hub").select("hub", "x", "m", F.size("s").alias("size"), (100 * common >= percent * (F.size("s") + F.size("t") - common)).alias("linked"))
+    compared = written(compared.groupBy("hub", "x").agg(F.max("m").alias("m"), F.max("linked").alias("linked"), F.max("size").cast("long").alias("size")))
     direct = compared.filter("linked").select(F.col("hub").alias("a"), F.col("x").alias("b"))
 
     # Pairs besides the hub exist in buckets of three and more; they are open if one of them is not linked to the hub.
     crowd = compared.filter("m > 2")
-    sums = crowd.groupBy("hub").agg(F.sum((~F.col("linked")).cast("long")).alias("open_n"), F.sum(F.col("linked").cast("long")).alias("linked_n")).filter("open_n > 0 and open_n + linked_n > 1")
-    open_parts, linked_parts = F.ceil(F.col("open_n") / chunk), F.ceil(F.col("linked_n") / chunk)
+    is_open = ~F.col("linked")
+    sums = crowd.groupBy("hub").agg(
+        F.count_if(is_open).alias("open_n"),
+        F.count_if("linked").alias("linked_n"),
+        F.sum(F.when(is_open, F.col("size")).otherwise(0)).alias("open_cells"),
+        F.sum(F.when(is_open, 0).otherwise(F.col("size"))).alias("linked_cells"),
+    ).filter("open_n > 0 and open_n + linked_n > 1")
+    parts = lambda n, cells: F.greatest(F.ceil(F.col(n) / chunk), F.ceil(F.col(cells) / CELLS))
+    open_parts, linked_parts = parts("open_n", "open_cells"), parts("linked_n", "linked_cells")
     mark = F.xxhash64("x", F.lit(7))
     dealt = crowd.join(sums, "hub").select("hub", "x", (~F.col("linked")).alias("open"), open_parts.alias("po"), linked_parts.alias("pl"), F.pmod(mark, F.when(F.col("linked"), linked_parts).otherwise(open_parts)).cast("int").alias("c"))
     count = lambda n: F.when(n > 0, F.sequence(F.lit(0), (n - 1).cast("int"))).otherwise(F.array().cast("array<int>"))

@@ -15,7 +15,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, slices
+from .common import bounded_batches, lean, slices
 
 WINDOW = 16
 #: One word start in so many is a cut.
@@ -98,9 +98,10 @@ def chunk_table(docs: DataFrame) -> DataFrame:
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text")).filter("doc_id is not null and text is not null")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean()
         for batch in batches:
             ids = batch["doc_id"].to_numpy()
-            for start, n in slices(batch["text"], 4 << 20):
+            for start, n in slices(batch["text"], 2 << 20):
                 joined, text, begin, end = cuts(batch["text"].slice(start, n).to_pylist())
                 if not len(text):
                     continue

@@ -17,11 +17,12 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
+from .common import resident
+
 #: All of Unicode's white space and the separators that Python counts as such.
 SPACE = "[" + "".join(map(chr, [*range(9, 14), *range(28, 33), 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000])) + "]"
 _UNSAFE = {"word": r"<\|", "byte": rf"<\||^ | $| {SPACE}|{SPACE} "}
 REMEMBERED = 400_000
-_known: dict[tuple[str, str], Encoder] = {}
 
 
 def _byte_letters() -> dict[int, int]:
@@ -33,9 +34,7 @@ def _byte_letters() -> dict[int, int]:
 
 def encoder(path: str, kind: str) -> Encoder:
     """One encoder for each worker process, vocabulary file and kind."""
-    if (path, kind) not in _known:
-        _known[path, kind] = Encoder(path, kind)
-    return _known[path, kind]
+    return resident(("encoder", path, kind), lambda: Encoder(path, kind))
 
 
 class Encoder:
