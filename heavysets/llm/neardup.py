@@ -127,8 +127,8 @@ def links(docs: DataFrame, reps: DataFrame, k: int, percent: int, chunk: int = C
     met = written(spread.join(crowded, ["band", "h"]))
     drawn = met.groupBy("rep").agg(F.sum("m").alias("pull"))
     met = met.join(drawn, "rep")
-    hubs = met.groupBy("band", "h").agg(F.max("pull").alias("pull"))
-    hubs = met.join(hubs, ["band", "h", "pull"]).groupBy("band", "h").agg(F.min("rep").alias("hub"))
+    best = F.max(F.struct("pull", (-F.col("rep")).alias("minus")))
+    hubs = met.groupBy("band", "h").agg(best.alias("best")).select("band", "h", (-F.col("best.minus")).alias("hub"))
     pairs = met.join(hubs, ["band", "h"]).filter("rep <> hub").groupBy("hub", F.col("rep").alias("x")).agg(F.max("m").alias("m"))
     pairs = written(pairs)
 
