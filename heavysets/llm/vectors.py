@@ -206,7 +206,9 @@ def vector_links(vectors: DataFrame, cosine: float = COSINE, chunk: int = CHUNK,
     others = F.sequence(F.lit(0), F.when(F.col("ask"), parts_e).otherwise(parts_a) - 1)
     laid = placed.join(sums, cell).withColumn("own", own).withColumn("other", F.explode(others))
     laid = laid.withColumn("p", F.when(F.col("ask"), F.col("own")).otherwise(F.col("other"))).withColumn("q", F.when(F.col("ask"), F.col("other")).otherwise(F.col("own")))
-    found = written(laid.select(*cell, "p", "q", "rep", "copies", "e", "ask").groupBy(*cell, "p", "q").applyInPandas(lambda frame: compare(frame, cosine), "a long, b long, n long"))
+    # Without this the tasks of a cell would stay together where the join has put the cell.
+    laid = laid.select(*cell, "p", "q", "rep", "copies", "e", "ask").repartition(*cell, "p", "q")
+    found = written(laid.groupBy(*cell, "p", "q").applyInPandas(lambda frame: compare(frame, cosine), "a long, b long, n long"))
 
     counts = found.filter("n is not null").groupBy(F.col("a").alias("rep")).agg(F.sum("n").alias("links"))
     classes = components(found.filter("b is not null").select("a", "b"))
