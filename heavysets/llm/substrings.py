@@ -76,6 +76,8 @@ def cuts(texts: list[bytes]) -> tuple[bytes, np.ndarray, np.ndarray, np.ndarray]
     if len(long):
         pieces = -(-(end[long] - begin[long]) // LONGEST)
         extra = np.repeat(begin[long], pieces - 1) + LONGEST * np.concatenate([np.arange(1, p) for p in pieces.tolist()])
+        for _ in range(3):  # a character stays whole
+            extra -= (data[extra] & 0xC0) == 0x80
         text = np.concatenate((text, np.repeat(text[long], pieces - 1)))
         begin = np.concatenate((begin, extra))
         order = np.argsort(begin, kind="stable")

@@ -227,10 +227,12 @@ def test_chunks_resist_insertions():
     rng = random.Random(5)
     text = " ".join("".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 8))) for _ in range(3000)).encode()
     shifted = text[:4000] + b"inserted words here " + text[4000:]
-    data, of, begin, end = cuts([text, shifted, b"", b"x" * 3000])
+    wide = "ü€𝄞".encode() * 900
+    data, of, begin, end = cuts([text, shifted, b"", b"x" * 3000, wide])
     chunks = [data[a:b] for a, b in zip(begin, end, strict=True)]
     assert b"".join(c for c, t in zip(chunks, of, strict=True) if t == 0) == text
     assert b"".join(c for c, t in zip(chunks, of, strict=True) if t == 3) == b"x" * 3000
+    assert "".join(c.decode() for c, t in zip(chunks, of, strict=True) if t == 4).encode() == wide
     first, second = ({c for c, t in zip(chunks, of, strict=True) if t == k} for k in (0, 1))
     assert len(first - second) <= 4
 
