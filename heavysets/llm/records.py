@@ -124,7 +124,7 @@ def write_records(docs: DataFrame, tokenizer: str, kind: str = "byte", end_id: i
                 path = new_file(folder, ".records")
                 system, name = place(path)
                 out, index = system.open_output_stream(name), system.open_output_stream(f"{name}.index")
-            for start, n in slices(batch["text"]):
+            for start, n in slices(batch["text"], 8 << 20):
                 ids, offsets = codes.encode(batch["text"].slice(start, n))
                 gaps = np.arange(1, n + 1)
                 full = np.full(len(ids) + n, end_id, dtype=np.uint32)
