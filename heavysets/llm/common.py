@@ -35,10 +35,23 @@ def shared_dir(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
+#: Spark's setting by which a query's shuffle files go when it ends.
+FREES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def written(df: DataFrame, codec: str = "zstd") -> DataFrame:
-    """The rows as a table in the shared folder, read again: cuts lineage, and a lost executor loses nothing."""
+    """The rows as a table in the shared folder, read again: cuts lineage, and a lost executor loses nothing.
+
+    The shuffle files of the write are let go once the table stands, as nothing reads them any more; a job of many such
+    steps then needs the disk of its largest step, not of all together.
+    """
     spark, path = df.sparkSession, shared_dir(df.sparkSession)
-    df.write.option("compression", codec).parquet(path)
+    before = spark.conf.get(FREES, None)
+    spark.conf.set(FREES, "true")
+    try:
+        df.write.option("compression", codec).parquet(path)
+    finally:
+        spark.conf.unset(FREES) if before is None else spark.conf.set(FREES, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
