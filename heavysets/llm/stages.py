@@ -46,7 +46,7 @@ def drop_near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> Data
     named = _carried(docs).withColumn("_id", known_id())
     found = near_duplicates(named.select(F.col("_id").alias("doc_id"), "text"), k, percent)
     kept = written(found.filter("kept").groupBy(F.col("doc_id").alias("_id")).agg(F.count("*").alias("_n")))
-    once = named.select("_id", "_row").join(kept, "_id")
+    once = named.select("_id", "_row").join(kept.hint("merge"), "_id")  # a row for each document kept: never broadcast
     alone = once.filter("_n = 1")
     several = once.filter("_n > 1").dropDuplicates(["_id"])
     return alone.union(several).select("_row.*")

@@ -151,7 +151,7 @@ def cut_spans(docs: DataFrame, spans: DataFrame) -> DataFrame:
     A text that loses everything but white space becomes empty. Documents without spans stay as they are.
     """
     by = spans.groupBy(F.col("doc_id").alias("_doc")).agg(F.array_sort(F.collect_list(F.struct("start_byte", "end_byte"))).alias("_spans"))
-    joined = docs.join(by, F.col("doc_id") == F.col("_doc"), "left")
+    joined = docs.join(by.hint("merge"), F.col("doc_id") == F.col("_doc"), "left")  # spans grow with the input: never broadcast
     raw = F.col("text").cast("binary")
     # What stands between one span's end and the next one's start.
     edges_from = F.concat(F.array(F.lit(0).cast("long")), F.transform("_spans", lambda s: s["end_byte"]))
