@@ -1,8 +1,10 @@
-"""Substring dedup by content-defined chunking with a gear rolling hash.
+"""Substring dedup: every stretch of enough words that stands, byte for byte, in one earlier document.
 
-A text is cut at word starts where the gear hash of the bytes before meets a condition, so cuts depend on what
-stands around them alone and come back after an insertion. Chunks are compared by 128-bit digests over all documents; the one in the
-smallest doc_id is the first, those in other documents are repeats. Consecutive repeats make a span; spans of enough words are reported and can be taken out of the texts.
+The unit is the window of LEAST words. A window is a repeat if a document of smaller doc_id has it, so the windows that repeat cover
+just what passages of LEAST words and more cover. To spare most windows, each has a key that depends on its words alone: the least
+hash of the shorter runs of words in it. Neighbours with one key make a block; only blocks whose key is in several
+documents can hold repeats. Blocks that are equal as a whole are settled by one digest, what is left window by window.
+``cuts`` is content-defined chunking with a gear rolling hash.
 """
 
 from __future__ import annotations
@@ -15,18 +17,17 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, lean, slices
+from .common import bounded_batches, lean, slices, written
 
 WINDOW = 16
 #: One word start in so many is a cut.
 WORDS = 5
 #: A stretch without a cut is cut after so many bytes.
 LONGEST = 512
-#: Words that a span must have to count. A passage of over 50 words keeps this many between its outermost cuts.
+#: Words that a span must have to count.
 LEAST = 16
 SPACES = np.zeros(256, dtype=bool)
 SPACES[[32, 9, 10, 11, 12, 13]] = True
-_LENGTH_BITS, _WORD_BITS = 12, 12
 
 
 def gear(seed: int = 5) -> np.ndarray:
@@ -88,67 +89,155 @@ def cuts(texts: list[bytes]) -> tuple[bytes, np.ndarray, np.ndarray, np.ndarray]
     return joined, text, begin, end
 
 
-CHUNKS = "doc_id long, h1 long, h2 long, place long, again boolean"
+_RANDOM = np.random.default_rng(7)
+_BYTE = _RANDOM.integers(1, 1 << 63, 256, dtype=np.uint64)
+_PLACE = _RANDOM.integers(1, 1 << 63, 256, dtype=np.uint64) | np.uint64(1)
 
 
-def chunk_table(docs: DataFrame) -> DataFrame:
-    """doc_id, digest (h1, h2), place (begin, length and words in one number) and whether the text had the chunk before.
+def word_bounds(texts: list[bytes]) -> tuple[bytes, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """All texts between blanks, the place where each text begins, and the words: text, begin and end in those bytes."""
+    joined = b" " + b" ".join(texts) + b" "
+    space = SPACES[np.frombuffer(joined, dtype=np.uint8)]
+    starts = np.cumsum(np.fromiter((len(t) + 1 for t in texts), np.int64, len(texts)))
+    starts = np.concatenate(([1], starts[:-1] + 1))
+    begin = np.flatnonzero(space[:-1] & ~space[1:]) + 1
+    end = np.flatnonzero(~space[:-1] & space[1:]) + 1
+    return joined, starts, np.searchsorted(starts, begin, side="right") - 1, begin, end
 
-    Rows without doc_id or text have no chunk.
-    """
+
+def word_hashes(joined: bytes, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
+    data = np.frombuffer(joined, dtype=np.uint8)
+    size = end - begin
+    first = np.cumsum(size) - size
+    letters = data[~SPACES[data]]
+    place = np.arange(len(letters)) - np.repeat(first, size)
+    place ^= place >> 8
+    h = np.add.reduceat(_BYTE[letters] * _PLACE[place & 255], first)
+    return (h ^ (h >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15)
+
+
+def window_keys(words: np.ndarray, least: int) -> np.ndarray:
+    """Key of the ``least`` words from each word on: the least hash of the runs of about half as many words in them."""
+    run = (least + 1) // 2
+    h = np.zeros(len(words) - run + 1, dtype=np.uint64)
+    for i in range(run):
+        h = h * np.uint64(0xD1342543DE82EF95) + words[i : len(words) - run + 1 + i]
+    h ^= h >> np.uint64(29)
+    h *= np.uint64(0xBF58476D1CE4E5B9)
+    h ^= h >> np.uint64(32)
+    keys = h[: len(words) - least + 1].copy()
+    for i in range(1, least - run + 1):
+        np.minimum(keys, h[i : i + len(keys)], out=keys)
+    return keys
+
+
+BLOCKS = "doc_id long, key long, digest long, at long, words long"
+
+
+def block_table(docs: DataFrame, least: int) -> DataFrame:
+    """doc_id, key, digest of the bytes, at (begin and length in bytes) and words (first window and number of windows) of each block."""
     bounded_batches(docs.sparkSession)
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text")).filter("doc_id is not null and text is not null")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lean()
         for batch in batches:
             ids = batch["doc_id"].to_numpy()
             for start, n in slices(batch["text"], 2 << 20):
-                joined, text, begin, end = cuts(batch["text"].slice(start, n).to_pylist())
-                if not len(text):
+                joined, starts, text, begin, end = word_bounds(batch["text"].slice(start, n).to_pylist())
+                if len(begin) < least:
                     continue
+                whole = np.flatnonzero(text[: len(text) - least + 1] == text[least - 1 :])
+                if not len(whole):
+                    continue
+                keys = window_keys(word_hashes(joined, begin, end), least)[whole]
+                new = np.append(True, (np.diff(whole) != 1) | (keys[1:] != keys[:-1]) | (text[whole[1:]] != text[whole[:-1]]))
+                heads = np.flatnonzero(new)
+                count = np.diff(np.append(heads, len(whole)))
+                j = whole[heads]
+                a, b, t = begin[j], end[j + count + least - 2], text[j]
+                digest = xxhash.xxh3_64_digest
+                e = np.frombuffer(b"".join([digest(joined[x:y]) for x, y in zip(a.tolist(), b.tolist(), strict=True)]), dtype="<i8")
+                origin = np.searchsorted(text, t)
+                columns = [pa.array(ids[start + t]), pa.array(keys[heads].view(np.int64)), pa.array(e), pa.array((a - starts[t]) << 32 | (b - a)), pa.array((j - origin) << 32 | count)]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "key", "digest", "at", "words"])
+
+    return docs.mapInArrow(run, BLOCKS)
+
+
+WINDOWS = "doc_id long, h1 long, h2 long, at long, words long"
+
+
+def window_table(rows: DataFrame, least: int) -> DataFrame:
+    """doc_id, 128-bit digest, at and words of each window in the blocks (_blocks, an array of words) of the rows' texts."""
+    bounded_batches(rows.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean()
+        for batch in batches:
+            for start, n in slices(batch["text"], 1 << 20):
+                blocks, ids = batch["_blocks"].slice(start, n), batch["doc_id"].to_numpy()[start : start + n]
+                joined, starts, text, begin, end = word_bounds(batch["text"].slice(start, n).to_pylist())
+                offsets = blocks.offsets.to_numpy()
+                own = np.repeat(np.arange(n), np.diff(offsets))
+                words = blocks.flatten().to_numpy()
+                origin = np.searchsorted(text, np.arange(n + 1))
+                count = words & 0xFFFFFFFF
+                t = np.repeat(own, count)
+                j = np.repeat((words >> 32) - (np.cumsum(count) - count), count) + np.arange(count.sum())
+                inside = j + least <= (origin[1:] - origin[:-1])[t]  # rows may share a doc_id
+                t, j = t[inside], j[inside]
+                a, b = begin[origin[t] + j], end[origin[t] + j + least - 1]
                 digest = xxhash.xxh3_128_digest
-                h = np.frombuffer(b"".join([digest(joined[a:b]) for a, b in zip(begin.tolist(), end.tolist(), strict=True)]), dtype="<i8").reshape(-1, 2)
-                space = SPACES[np.frombuffer(joined, dtype=np.uint8)]
-                heads = np.concatenate(([0], np.cumsum(~space & np.concatenate(([True], space[:-1])))))
-                words = heads[end] - heads[begin]
-                origin = begin[np.searchsorted(text, text)]
-                order = np.lexsort((begin, h[:, 1], h[:, 0], text))
-                again = np.zeros(len(text), dtype=bool)
-                a, b = order[1:], order[:-1]
-                again[a] = (text[a] == text[b]) & (h[a, 0] == h[b, 0]) & (h[a, 1] == h[b, 1])
-                place = (begin - origin) << (_LENGTH_BITS + _WORD_BITS) | (end - begin) << _WORD_BITS | words
-                yield pa.RecordBatch.from_arrays([pa.array(ids[start + text]), pa.array(h[:, 0].copy()), pa.array(h[:, 1].copy()), pa.array(place), pa.array(again)], names=["doc_id", "h1", "h2", "place", "again"])
+                h = np.frombuffer(b"".join([digest(joined[x:y]) for x, y in zip(a.tolist(), b.tolist(), strict=True)]), dtype="<i8").reshape(-1, 2)
+                columns = [pa.array(ids[t]), pa.array(h[:, 0].copy()), pa.array(h[:, 1].copy()), pa.array((a - starts[t]) << 32 | (b - a)), pa.array(j << 32 | 1)]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "h1", "h2", "at", "words"])
 
-    return rows.mapInArrow(run, CHUNKS)
+    return rows.select("doc_id", "text", "_blocks").mapInArrow(run, WINDOWS)
 
 
 def repeated_spans(docs: DataFrame, least: int = LEAST, within: bool = False) -> DataFrame:
     """doc_id, start_byte, end_byte, n_words, first_doc and first_docs of each repeated span.
 
-    Places are bytes of the UTF-8 text. first_docs lists, in order, the documents in which the span's chunks stand
-    first. The first document keeps its copies; ``within`` asks for later copies inside one document too. Null doc_ids and null or empty texts have no span; rows that repeat a
+    Places are bytes of the UTF-8 text, from the begin of a word to the end of one. A span has ``least`` words or more, and first_doc,
+    of smaller doc_id, has all its bytes in one piece; first_docs is an array of it. Where a text goes on with what another document has, spans may overlap. The
+    first document keeps its copies; ``within`` asks for later copies inside one document too. Null doc_ids and null or empty texts have no span; rows that repeat a
     doc_id count as one document, so that none of them is a repeat of another. An empty table gives an empty result.
     """
-    chunks = chunk_table(docs)
-    shared = chunks.groupBy("h1", "h2").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).filter("first < last").select("h1", "h2", "first")
-    repeats = chunks.join(shared, ["h1", "h2"]).filter("doc_id > first").select("doc_id", "place", "first")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text")).filter("doc_id is not null and text is not null")
+    equal = Window.partitionBy("key", "digest").orderBy("doc_id", "at")
+    keyed = Window.partitionBy("key").orderBy("digest").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    blocks = block_table(rows, least).withColumn("first", F.first("doc_id").over(equal)).withColumn("origin", F.first("at").over(equal)).withColumn("nth", F.row_number().over(equal))
+    several = F.count("*").over(keyed) > 1 if within else F.min("doc_id").over(keyed) < F.max("doc_id").over(keyed)
+    mixed = F.lit(True) if within else F.min("digest").over(keyed) < F.max("digest").over(keyed)
+    blocks = blocks.withColumn("several", several).withColumn("mixed", mixed).filter("several")
+    # The first of equal blocks stands for all of them among the windows.
+    settled = F.lit(False) if within else F.col("first") < F.col("doc_id")
+    alone = F.lit(True) if within else (F.col("nth") == 1) & F.col("mixed")
+    blocks = written(blocks.withColumn("settled", settled).filter(F.col("settled") | alone).select("doc_id", "at", "words", "first", "origin", "settled"))
+    open_ = blocks.filter("not settled").groupBy(F.col("doc_id").alias("_doc")).agg(F.collect_list("words").alias("_blocks"))
+    left = rows.join(open_.hint("merge"), F.col("doc_id") == F.col("_doc"))  # grows with the input: never broadcast
+    same = Window.partitionBy("h1", "h2").orderBy("doc_id", "at")
+    windows = window_table(left, least).withColumn("first", F.first("doc_id").over(same)).withColumn("origin", F.first("at").over(same)).withColumn("start", F.first("words").over(same))
+    later = F.col("first") < F.col("doc_id")
     if within:
-        repeats = repeats.union(chunks.filter("again").select("doc_id", "place", F.col("doc_id").alias("first")))
-    repeats = repeats.dropDuplicates(["doc_id", "place"])
-    length = F.shiftright("place", _WORD_BITS).bitwiseAND(F.lit((1 << _LENGTH_BITS) - 1))
-    rows = repeats.select("doc_id", "first", F.shiftright("place", _LENGTH_BITS + _WORD_BITS).alias("start"), length.alias("length"), F.col("place").bitwiseAND(F.lit((1 << _WORD_BITS) - 1)).alias("words")).withColumn("stop", F.col("start") + F.col("length"))
-    order = Window.partitionBy("doc_id").orderBy("start")
-    parted = (F.col("start") != F.coalesce(F.lag("stop").over(order), F.lit(-1))).cast("long")
-    runs = rows.withColumn("new", parted).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
-    spans = runs.groupBy("doc_id", "run").agg(F.min("start").alias("start_byte"), F.max("stop").alias("end_byte"), F.sum("words").alias("n_words"), F.min("first").alias("first_doc"), F.array_sort(F.collect_set("first")).alias("first_docs"))
-    return spans.filter(F.col("n_words") >= least).drop("run")
+        later = later | (F.shiftright("words", 32) - F.shiftright("start", 32) >= least)
+    fields = ["doc_id", "at", "words", "first", "origin"]
+    found = blocks.filter("settled").select(fields).unionByName(windows.filter(later).select(fields))
+    begin, word = F.shiftright("at", 32), F.shiftright("words", 32)
+    low = F.lit((1 << 32) - 1)
+    parts = found.select("doc_id", "first", begin.alias("start"), (begin + F.col("at").bitwiseAND(low)).alias("stop"), word.alias("word"), (word + F.col("words").bitwiseAND(low) + (least - 1)).alias("upto"), (begin - F.shiftright("origin", 32)).alias("shift"))
+    order = Window.partitionBy("doc_id").orderBy("start", "stop")
+    # Parts that overlap and lie the same way in the same document are one piece there too.
+    joined = (F.col("first") == F.lag("first").over(order)) & (F.col("shift") == F.lag("shift").over(order)) & (F.col("start") <= F.lag("stop").over(order))
+    runs = parts.withColumn("new", (~F.coalesce(joined, F.lit(False))).cast("long")).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    spans = runs.groupBy("doc_id", "run").agg(F.min("start").alias("start_byte"), F.max("stop").alias("end_byte"), (F.max("upto") - F.min("word")).alias("n_words"), F.min("first").alias("first_doc"))
+    return spans.withColumn("first_docs", F.array("first_doc")).drop("run")
 
 
 def cut_spans(docs: DataFrame, spans: DataFrame) -> DataFrame:
     """``docs`` with the spans taken out of their texts, and n_chars brought up to date where the table has it.
 
-    A text that loses everything but white space becomes empty. Documents without spans stay as they are.
+    Spans may overlap. A text that loses everything but white space becomes empty. Documents without spans stay as they are.
     """
     by = spans.groupBy(F.col("doc_id").alias("_doc")).agg(F.array_sort(F.collect_list(F.struct("start_byte", "end_byte"))).alias("_spans"))
     joined = docs.join(by.hint("merge"), F.col("doc_id") == F.col("_doc"), "left")  # spans grow with the input: never broadcast
@@ -156,7 +245,7 @@ def cut_spans(docs: DataFrame, spans: DataFrame) -> DataFrame:
     # What stands between one span's end and the next one's start.
     edges_from = F.concat(F.array(F.lit(0).cast("long")), F.transform("_spans", lambda s: s["end_byte"]))
     edges_to = F.concat(F.transform("_spans", lambda s: s["start_byte"]), F.array(F.octet_length("text").cast("long")))
-    kept = F.zip_with(edges_from, edges_to, lambda a, b: F.substring(raw, (a + 1).cast("int"), (b - a).cast("int")).cast("string"))
+    kept = F.zip_with(edges_from, edges_to, lambda a, b: F.substring(raw, (a + 1).cast("int"), F.greatest(b - a, F.lit(0)).cast("int")).cast("string"))
     text = F.when(F.col("_spans").isNull(), F.col("text")).otherwise(F.array_join(kept, ""))
     text = F.when(F.col("_spans").isNotNull() & (F.length(F.trim(F.translate(text, "\n\t\r", "   "))) == 0), F.lit("")).otherwise(text)
     out = {c: text.alias("text") if c == "text" else F.length(text).cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns}
