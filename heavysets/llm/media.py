@@ -49,9 +49,10 @@ def from_wav(stored: bytes) -> bytes:
 
 
 def spectra(samples: np.ndarray) -> Iterator[np.ndarray]:
-    """Magnitudes of windowed frames less their mean, in blocks of frames; a short file is one frame, padded with its mid value."""
-    if len(samples) < FRAME:
-        samples = np.concatenate((samples, np.full(FRAME - len(samples), 128, dtype=np.uint8)))
+    """Magnitudes of windowed frames less their mean, in blocks of frames; the last frame is padded with the mid value, so every sample is in one."""
+    short = FRAME - len(samples) if len(samples) < FRAME else -(len(samples) - FRAME) % HOP
+    if short:
+        samples = np.concatenate((samples, np.full(short, 128, dtype=np.uint8)))
     frames = np.lib.stride_tricks.sliding_window_view(samples, FRAME)[::HOP]
     for at in range(0, len(frames), BLOCK):
         part = frames[at : at + BLOCK].astype(np.float64)
