@@ -461,10 +461,20 @@ PRICE = "SELECT p_brand, date_trunc('month', l_shipdate) AS since, CAST(floor(su
     SELECT o.o_orderkey, o.p_brand, v.w FROM o ASOF LEFT JOIN v ON o.p_brand = v.p_brand AND o.at >= v.since""")
 def weights_asof_order(s, d):
     """Each twentieth order's brands with the price that was the latest at its date."""
+    return _asof_order(s, d, table(s, d, "orders").filter("o_orderkey % 20 = 0"))
+
+
+@query()
+def weights_asof_all_orders(s, d):
+    """Every order's brands with the price that was the latest at its date."""
+    return _asof_order(s, d, table(s, d, "orders"))
+
+
+def _asof_order(s, d, orders):
     line, part = table(s, d, "lineitem"), table(s, d, "part").select("p_partkey", "p_brand")
     sold = line.join(part, F.col("l_partkey") == F.col("p_partkey"))
     price = sold.groupBy("p_brand", F.date_trunc("month", "l_shipdate").cast("timestamp_ntz").alias("since")).agg(F.floor(F.sum(F.round(F.col("l_extendedprice") * 100).cast("long")) / F.sum(F.col("l_quantity").cast("long"))).cast("long").alias("w"))
-    orders = table(s, d, "orders").filter("o_orderkey % 20 = 0").select("o_orderkey", F.col("o_orderdate").alias("at"))
+    orders = orders.select("o_orderkey", F.col("o_orderdate").alias("at"))
     rows = orders.join(sold.select("l_orderkey", "p_brand"), F.col("o_orderkey") == F.col("l_orderkey")).select("o_orderkey", "at", "p_brand")
     return A.asof(rows, price, "p_brand", "at", "since", "w").select("o_orderkey", "p_brand", "w")
 
