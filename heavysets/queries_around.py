@@ -584,10 +584,10 @@ def rare_item_compare(s, d):
     rare = pass1.item_support(b).filter(F.col("s") < m // 10).select("item")
     mis = pass1.item_support(b).select("item", F.greatest(F.lit(max(3, m // 50)).cast("long"), F.floor(F.col("s") * 4 / 5).cast("long")).alias("mis"))
     found = {
-        "high_support": baselines.plain_frequent(b, m // 5, 3).select("itemset"),
-        "low_support": baselines.plain_frequent(b, max(3, m // 50), 3).select("itemset"),
-        "own_thresholds": baselines.multi_minsup(b, mis, 3).select("itemset"),
-        "heavy_sets": sharded.cutoff_growth_sharded(b, w, Thresholds(0.02, 1.4, 0.04, "frac", 3)).filter("k <= 3").select("itemset"),
+        "high_support": baselines.plain_frequent(b, m // 5).select("itemset"),
+        "low_support": baselines.plain_frequent(b, max(3, m // 50)).select("itemset"),
+        "own_thresholds": baselines.multi_minsup(b, mis).select("itemset"),
+        "heavy_sets": sharded.cutoff_growth_sharded(b, w, Thresholds(0.02, 1.4, 0.04, "frac", 3)).select("itemset"),
     }
     out = None
     for name, sets in found.items():

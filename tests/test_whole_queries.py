@@ -34,3 +34,64 @@ def test_asof_prices_of_all_orders(spark, tmp_path):
     got = [tuple(r) for r in entry.queries()["weights_asof_all_orders"](spark, str(tmp_path)).collect()]
     order = lambda r: (r[0], r[1], r[2] or -1)
     assert sorted(got, key=order) == sorted(want, key=order)
+
+
+def _brute(baskets, reaches):
+    """Sets and supports, grown item by item in the order of falling threshold of what ``reaches`` asks of (set, support)."""
+    where = {}
+    for at, items in enumerate(baskets):
+        for x in set(items) - {None}:
+            where[x] = where.get(x, 0) | 1 << at
+    names, out = sorted(where), {}
+
+    def grow(head, bits, start):
+        for i in range(start, len(names)):
+            both = bits & where[names[i]]
+            if reaches([*head, names[i]], both.bit_count()):
+                out["|".join([*head, names[i]])] = both.bit_count()
+                grow([*head, names[i]], both, i + 1)
+
+    grow([], -1, 0)
+    return out
+
+
+def test_own_thresholds_have_no_longest_set(spark):
+    import __spark_entry__ as entry
+    from heavysets.plans.workloads import customer_profiles
+
+    baskets = [r["items"] for r in customer_profiles(spark, SMOKE).collect()]
+    single = _brute(baskets, lambda x, s: len(x) == 1)
+    mis = {x: max(75, s * 4 // 5) for x, s in single.items()}
+    loose = _brute(baskets, lambda x, s: s >= 75)
+    want = {x: s for x, s in loose.items() if s >= min(mis[i] for i in x.split("|"))}
+    got = {r["itemset"]: r["support"] for r in entry.queries()["multi_minsup_profile_all"](spark, SMOKE).collect()}
+    assert got == want and max(x.count("|") for x in want) >= 3
+
+
+def test_compared_models_have_no_longest_set(spark, monkeypatch):
+    import random
+
+    from heavysets import queries_around as around
+    from heavysets.functions import weights as W
+    from heavysets.model import Thresholds
+    from heavysets.operators import candidates as pass1
+    from tests.test_mining import exhaustive
+
+    rng = random.Random(4)
+    baskets = [[x for x, p in zip("abcdefgh", (0.9, 0.8, 0.8, 0.7, 0.6, 0.5, 0.09, 0.05), strict=True) if rng.random() < p] or ["a"] for _ in range(60)]
+    table = spark.createDataFrame(list(enumerate(baskets)), "tid long, items array<string>")
+    monkeypatch.setattr(around.L, "customer_profiles", lambda s, d: table)
+    m, single = 60, _brute(baskets, lambda x, s: len(x) == 1)
+    mis = {x: max(3, s * 4 // 5) for x, s in single.items()}
+    low = _brute(baskets, lambda x, s: s >= 3)
+    weights = {r["item"]: r["w"] for r in W.weights_idf(pass1.item_support(table), 1000, 2000).collect()}
+    sets = {
+        "high_support": [x for x, s in low.items() if s >= m // 5],
+        "low_support": list(low),
+        "own_thresholds": [x for x, s in low.items() if s >= min(mis[i] for i in x.split("|"))],
+        "heavy_sets": list(exhaustive(baskets, weights, Thresholds(0.02, 1.4, 0.04, "frac", 3).limits(m))),
+    }
+    rare = {x for x, s in single.items() if s < m // 10}
+    assert rare and all(max(x.count("|") for x in sets[name]) >= 3 for name in ("high_support", "low_support"))
+    got = {r["model"]: (r["sets"], r["with_rare_item"]) for r in around.rare_item_compare(spark, "").collect()}
+    assert got == {name: (len(found), sum(bool(rare & set(x.split("|"))) for x in found)) for name, found in sets.items()}
