@@ -421,6 +421,13 @@ def rules_weeks(s, d):
     return A.weighted_rules(week_sets(s, d).filter("k <= 2"), b, b.count(), 0.5)
 
 
+@query()
+def rules_weeks_all(s, d):
+    """Rules from heavy sets of every length; ``rules_weeks`` goes as far as its SQL."""
+    b = L.user_weeks(s, d)
+    return A.weighted_rules(week_sets(s, d), b, b.count(), 0.5)
+
+
 @query(f"WITH {WEEKS}, w AS ({WEEK_W}) SELECT CAST(0 AS BIGINT) AS null_items, CAST(0 AS BIGINT) AS items_with_separator, CAST(count(*) FILTER (w < 0) AS BIGINT) AS negative_weights, CAST(count(*) FILTER (w IS NULL) AS BIGINT) AS null_weights, CAST(0 AS BIGINT) AS items_without_weight FROM w")
 def validation_counts(s, d):
     return A.validate(*weeks(s, d))
@@ -616,6 +623,15 @@ def wsup_sql_function(s, d):
     return s.sql("SELECT itemset, weighted_support(support, sw, k) AS wsup FROM heavy_sets WHERE k <= 2")
 
 
+@query(week_sql() + "SELECT itemset, support * sw / (1000.0 * k) AS wsup FROM heavy")
+def wsup_sql_function_all(s, d):
+    from .functions.sqlapi import register
+
+    register(s)
+    week_sets(s, d).createOrReplaceTempView("heavy_sets")
+    return s.sql("SELECT itemset, weighted_support(support, sw, k) AS wsup FROM heavy_sets")
+
+
 @query()
 def lossy_variants(s, d):
     """Sets that the printed rules find, and how many of the exact ones they lose."""

@@ -95,3 +95,27 @@ def test_compared_models_have_no_longest_set(spark, monkeypatch):
     assert rare and all(max(x.count("|") for x in sets[name]) >= 3 for name in ("high_support", "low_support"))
     got = {r["model"]: (r["sets"], r["with_rare_item"]) for r in around.rare_item_compare(spark, "").collect()}
     assert got == {name: (len(found), sum(bool(rare & set(x.split("|"))) for x in found)) for name, found in sets.items()}
+
+
+def test_rules_and_weighted_supports_of_all_lengths(spark):
+    import itertools
+
+    import __spark_entry__ as entry
+    from heavysets import queries_around as around
+
+    baskets = [set(r["items"]) for r in around.L.user_weeks(spark, SMOKE).collect()]
+    heavy = {r["itemset"]: (r["support"], r["sw"]) for r in around.week_sets(spark, SMOKE).collect()}
+    assert max(x.count("|") for x in heavy) >= 2
+    held = lambda x: sum(set(x) <= b for b in baskets)
+    want = {}
+    for name, (support, _) in heavy.items():
+        parts = name.split("|")
+        for n in range(1, len(parts)):
+            for left in itertools.combinations(parts, n):
+                right = [x for x in parts if x not in left]
+                if support / held(left) >= 0.5:
+                    want["|".join(left), "|".join(right)] = (support, round(support / held(left), 9), round(support * len(baskets) / (held(left) * held(right)), 9))
+    got = {(r["antecedent"], r["consequent"]): (r["support"], round(r["confidence"], 9), round(r["lift"], 9)) for r in entry.queries()["rules_weeks_all"](spark, SMOKE).collect()}
+    assert got == want
+    wsup = {r["itemset"]: round(r["wsup"], 6) for r in entry.queries()["wsup_sql_function_all"](spark, SMOKE).collect()}
+    assert wsup == {x: round(s * sw / (1000.0 * (x.count("|") + 1)), 6) for x, (s, sw) in heavy.items()}
