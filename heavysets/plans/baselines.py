@@ -134,11 +134,13 @@ def subsets(items, most: int):
     return out
 
 
-def explode_subsets(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, max_len: int) -> DataFrame:
-    """Every subset up to a length is counted: no pruning at all, the yardstick of all the others."""
+def explode_subsets(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, max_len: int | None = None) -> DataFrame:
+    """Every subset, or each up to a length, is counted: no pruning at all, the yardstick of all the others."""
     m = baskets.filter("size(items) > 0").count() if thresholds.unit == "frac" else 1
     limits = thresholds.limits(m)
     clean = baskets.select(F.array_sort(F.array_distinct(F.filter("items", lambda x: x.isNotNull()))).alias("items"))
+    if max_len is None:
+        max_len = clean.agg(F.max(F.size("items"))).first()[0] or 1
     counted = clean.select(F.explode(subsets(F.col("items"), max_len)).alias("set")).groupBy("set").agg(F.count("*").alias("support"))
     lookup = weights.agg(F.map_from_entries(F.collect_list(F.struct("item", "w"))).alias("m"))
     sw = F.aggregate("set", F.lit(0).cast("long"), lambda acc, x: acc + F.element_at("m", x))

@@ -57,7 +57,7 @@ def _mining() -> None:
         ("ceiling_sharded_names", sharded.ceiling_growth_sharded, {}),
         ("levelwise_names", baselines.levelwise_ceiling, {}),
         ("filtered_frequent_names", baselines.filter_after_frequent, {}),
-        ("explode_subsets_names", baselines.explode_subsets, {"max_len": 2}),
+        ("explode_subsets_names", baselines.explode_subsets, {}),
     ):
         _add(name, _heavy(engine, "names_1_2", **options), sql)
     for name, engine in (("relational", relational.cutoff_growth_relational), ("ceiling", sharded.ceiling_growth_sharded), ("levelwise", baselines.levelwise_ceiling)):

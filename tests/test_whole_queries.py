@@ -119,3 +119,10 @@ def test_rules_and_weighted_supports_of_all_lengths(spark):
     assert got == want
     wsup = {r["itemset"]: round(r["wsup"], 6) for r in entry.queries()["wsup_sql_function_all"](spark, SMOKE).collect()}
     assert wsup == {x: round(s * sw / (1000.0 * (x.count("|") + 1)), 6) for x, (s, sw) in heavy.items()}
+
+
+def test_exploded_subsets_go_as_far_as_baskets(spark):
+    import __spark_entry__ as entry
+
+    rows = [{tuple(r) for r in entry.queries()[name](spark, SMOKE).collect()} for name in ("explode_subsets_names", "heavy_names_single")]
+    assert rows[0] == rows[1] and max(r[1] for r in rows[0]) == 3
