@@ -1,19 +1,21 @@
 """Packing documents into sequences by bin completion.
 
-The solver sees lengths and how often each occurs, a table of fixed size whatever the number of documents. It
-takes the largest length left, enumerates fillings of the room beside it that no other filling dominates (a filling
-is dominated when one of its pieces can be exchanged for a longer one that still fits), and goes on with the best
-fit. Branches are cut when their waste exceeds what the best packing so far allows. Best-fit decreasing gives
-the first incumbent. A filling is repeated as often as its lengths last, so few steps pack any number of rows.
+The solver sees lengths and how often each occurs, a table of fixed size whatever the number of documents. Best-fit
+decreasing gives the first incumbent, which is a number to reach and no more. The search then takes the largest
+length left, enumerates the fillings of the room beside it that no other filling dominates, least waste first, and
+uses one of them for as many sequences as its lengths last, then for one fewer, then the next filling. Branches whose
+waste exceeds what the incumbent allows are cut. One rule holds at every size; what a filling dominates is tested
+against all lengths at hand, none is left out by number.
 
 Rows are then matched with places by their rank among rows of equal length. Ranks are counted in buckets of a
-hash, so a length that holds a third of all rows is no single task's work.
+hash, as many as the length has rows for, so a length that holds a third of all rows is no single task's work.
 """
 
 from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -24,12 +26,10 @@ from .common import bounded_batches, inline_rows, slices, written
 from .tokens import encoder
 
 SIZE = 2048
-BUCKETS = 16
-#: Fillings looked at for one largest piece, and pieces in one beyond which the rest is filled by best fit.
-FILLINGS = 120
-PIECES = 3
-#: Nodes of the search beyond the first dive.
-NODES = 2000
+#: Rows of one length that are ranked in one task.
+RANKED = 1_000_000
+#: Steps back and fillings looked at, after the first descent, before the search settles for the best packing it knows.
+EFFORT = 5000
 
 Pattern = tuple[tuple[tuple[int, int], ...], int]  # ((length, times), ...) and how many sequences
 
@@ -75,41 +75,133 @@ def _put(bins: dict, done: list, room: int, entry: list) -> None:
         done.append(entry)
 
 
-def fillings(counts: dict[int, int], lengths: list[int], room: int, most: int = FILLINGS) -> list[tuple]:
-    """Undominated fillings of ``room`` from the falling ``lengths``, least waste first."""
-    values = np.array(lengths, dtype=np.int64)
-    out: list[tuple[int, tuple]] = []
+def _spread(sums: int, length: int, times: int, mask: int) -> int:
+    """Sums (a bit each) that arise when up to ``times`` pieces of a length are added."""
+    step = 1
+    while times:
+        take = min(step, times)
+        sums |= (sums << (take * length)) & mask
+        times, step = times - take, step * 2
+    return sums
 
-    def grow(at: int, left: int, chosen: tuple, depth: int) -> None:
-        if len(out) >= most:
+
+class Effort:
+    """What the search may still look at; no limit as long as ``left`` is None."""
+
+    class Spent(Exception):
+        pass
+
+    left: int | None = None
+
+    def spend(self) -> None:
+        if self.left is not None:
+            if self.left <= 0:
+                raise Effort.Spent
+            self.left -= 1
+
+
+class Fillings:
+    """Undominated fillings of a room from counts by length.
+
+    A filling is dominated if a set of its pieces (or none) can make way for one longer piece at hand that still
+    fits, or if several of its pieces make way for one of their summed length: whatever the pieces taken out go
+    into, the longer one would have been harder to place.
+    """
+
+    def __init__(self, counts: list[int], lengths: list[int], room: int, effort: Effort | None = None):
+        """``lengths`` fall; those that are used up or do not fit are passed over."""
+        self.counts, self.room, self.effort = counts, room, effort or Effort()
+        self.lengths = [n for n in lengths if n <= room and counts[n]]
+        self._suffix: list[int] | None = None
+
+    def _reach(self) -> list[int]:
+        """Bit s of entry i: the lengths from place i on can sum up to s."""
+        if self._suffix is None:
+            mask = (1 << (self.room + 1)) - 1
+            out = [1] * (len(self.lengths) + 1)
+            for i in range(len(self.lengths) - 1, -1, -1):
+                n = self.lengths[i]
+                out[i] = _spread(out[i + 1], n, min(self.counts[n], self.room // n), mask)
+            self._suffix = out
+        return self._suffix
+
+    def in_order(self, most_waste: int, after: tuple | None = None) -> Iterator[tuple[int, tuple]]:
+        """(waste, ((length, times), ...)), least waste first, longer pieces first among equals; only those beyond ``after``."""
+        if self.lengths and self.lengths[0] == self.room:
+            only = (0, ((self.room, 1),))  # dominates all others
+            if after is None or _key(only) > _key(after):
+                yield only
             return
-        k = max(at, int(np.searchsorted(-values, -left)))  # the longest that fits
-        found = False
-        while k < len(values) and len(out) < most:
-            length = int(values[k])
-            free = counts[length] - sum(t for n, t in chosen if n == length)
-            if free <= 0:
-                k += 1
+        reach = self._reach()
+        first = after[0] if after else 0
+        for waste in range(first, min(most_waste, self.room) + 1):
+            goal = self.room - waste
+            if reach[0] >> goal & 1:
+                start = after[1] if after and waste == first else None
+                for chosen in self._exact(goal, start):
+                    self.effort.spend()
+                    if self._undominated(chosen, waste):
+                        yield waste, chosen
+
+    def _exact(self, left: int, start: tuple | None, at: int = 0, chosen: tuple = (), one: int = 1, two: int = 0) -> Iterator[tuple]:
+        """Fillings that sum up to ``left``, beyond ``start`` in order; branches that are dominated already are cut.
+
+        ``one`` and ``two`` are the sums of any of the chosen pieces and of two or more of them.
+        """
+        if not left:
+            if start is None:
+                yield chosen
+            return
+        reach, lengths, counts = self._reach(), self.lengths, self.counts
+        head = start[0] if start else None
+        for i in range(at, len(lengths)):
+            n = lengths[i]
+            if not reach[i] >> left & 1:
+                return
+            if n > left or head and n > head[0]:
                 continue
-            found = True
-            times = min(free, left // length) if depth >= PIECES else 1
-            more = chosen[:-1] + ((length, chosen[-1][1] + times),) if chosen and chosen[-1][0] == length else (*chosen, (length, times))
-            grow(k, left - times * length, more, depth + 1)
-            if left == length or depth >= PIECES:
-                break  # a shorter piece here is dominated by the one that fits exactly, or by best fit
-            k += 1
-            if depth and k < len(values) and values[k] < left // 2:
-                break
-        if not found:
-            out.append((left, chosen))
-
-    grow(0, room, (), 0)
-    waste, best = {}, []
-    for left, chosen in out:
-        waste.setdefault(chosen, left)
-    for chosen, left in sorted(waste.items(), key=lambda x: (x[1], len(x[0]), [-n for n, _ in x[0]])):
-        best.append((left, chosen))
-    return best
+            for times in range(min(counts[n], left // n), 0, -1):
+                tight = bool(head) and head == (n, times)
+                if head and n == head[0] and times > head[1] or not reach[i + 1] >> (left - times * n) & 1:
+                    continue
+                a, b = one, two
+                for _ in range(times):
+                    a, b = a | a << n, b | b << n | (a & ~1) << n
+                if not self._held(b, n, (*chosen, (n, times))):
+                    yield from self._exact(left - times * n, start[1:] if tight else None, i + 1, (*chosen, (n, times)), a, b)
+
+    def _held(self, two: int, least: int, chosen: tuple) -> bool:
+        """Several pieces sum up to a longer one at hand."""
+        two >>= least + 1
+        at = least + 1
+        used = dict(chosen)
+        while two:
+            skip = (two & -two).bit_length() - 1
+            at, two = at + skip, two >> skip
+            if at > self.room:
+                return False
+            if self.counts[at] > used.get(at, 0):
+                return True
+            at, two = at + 1, two >> 1
+        return False
+
+    def _undominated(self, chosen: tuple, waste: int) -> bool:
+        """No piece at hand is longer than a sum of chosen ones by ``waste`` or less."""
+        if not waste:
+            return True
+        used, sums = dict(chosen), 1
+        for n, times in chosen:
+            sums = _spread(sums, n, times, (1 << (self.room + 1)) - 1)
+        for n in self.lengths:
+            if self.counts[n] > used.get(n, 0) and sums >> max(0, n - waste) & ((1 << min(n, waste)) - 1):
+                return False
+        return True
+
+
+def _key(option: tuple[int, tuple]) -> tuple:
+    """Order of fillings of one room: waste, then longer pieces first."""
+    waste, chosen = option
+    return waste, [x for n, times in chosen for x in [-n] * times]
 
 
 def lower_bound(counts: dict[int, int], size: int = SIZE) -> int:
@@ -125,56 +217,145 @@ def lower_bound(counts: dict[int, int], size: int = SIZE) -> int:
     return best
 
 
-def solve(counts: dict[int, int], size: int = SIZE, nodes: int = NODES) -> list[Pattern]:
-    """Patterns that pack all counted pieces."""
+@dataclass
+class Packing:
+    """Patterns and how they came about: the first ``completed`` sequences are the search's own, the others best fit's."""
+
+    patterns: list[Pattern]
+    completed: int
+    sequences: int
+    bound: int
+    proven: bool
+
+
+@dataclass
+class _Choice:
+    """Sequences of one largest length: the filling used and how often."""
+
+    length: int
+    waste: int
+    filling: tuple
+    times: int
+
+
+class _Search:
+    """Depth-first search over fillings. ``target`` is the number of sequences that a packing may need to be of use."""
+
+    def __init__(self, counts: dict[int, int], size: int, target: int):
+        self.size, self.target = size, target
+        self.counts = [counts.get(n, 0) for n in range(size + 1)]
+        self.lengths = sorted(counts, reverse=True)
+        self.total = self.left = sum(n * c for n, c in counts.items())
+        self.used = self.waste = 0
+        self.made: list[_Choice] = []
+        self.effort = Effort()
+
+    def _apply(self, choice: _Choice, times: int) -> None:
+        for n, t in choice.filling:
+            self.counts[n] -= t * times
+        self.counts[choice.length] -= times
+        self.left -= (self.size - choice.waste) * times
+        self.used += times
+        self.waste += choice.waste * times
+
+    def _next(self, length: int, after: tuple | None) -> bool:
+        """Takes the next filling beside the largest length; False if none is left that the target allows."""
+        spare = self.target * self.size - self.total - self.waste
+        if spare < 0 or self.used + -(-self.left // self.size) > self.target:
+            return False
+        self.counts[length] -= 1
+        lengths = self.lengths[self.lengths.index(length) :]
+        try:
+            found = next(Fillings(self.counts, lengths, self.size - length, self.effort).in_order(spare, after), None)
+        finally:
+            self.counts[length] += 1
+        if found is None:
+            return False
+        need = dict(found[1])
+        need[length] = need.get(length, 0) + 1
+        choice = _Choice(length, found[0], found[1], 0)
+        times = min(self.counts[n] // t for n, t in need.items())
+        if found[0]:
+            times = max(1, min(times, spare // found[0]))
+        self._apply(choice, times)
+        choice.times = times
+        self.made.append(choice)
+        return True
+
+    def down(self) -> bool:
+        """Goes on until all is packed (True) or no filling is left."""
+        while self.left:
+            length = next(n for n in self.lengths if self.counts[n])
+            last = self.made[-1] if self.made else None
+            after = (last.waste, last.filling) if last and last.length == length else None
+            if not self._next(length, after):
+                return False
+        return self.used <= self.target
+
+    def back(self) -> bool:
+        """Undoes choices until another one can be made in the place of one."""
+        while self.made:
+            self.effort.spend()
+            last = self.made[-1]
+            if last.times > 1:
+                self._apply(last, -1)
+                last.times -= 1
+                return True
+            self._apply(last, -1)
+            self.made.pop()
+            if self._next(last.length, (last.waste, last.filling)):
+                return True
+        return False
+
+    def patterns(self) -> list[Pattern]:
+        return [(_merge(c.length, c.filling), c.times) for c in self.made]
+
+
+def solve(counts: dict[int, int], size: int = SIZE, effort: int = EFFORT) -> Packing:
+    """Patterns that pack all counted pieces into as few sequences as the search finds with this effort.
+
+    ``proven``: the bound is reached or every branch was seen. If the search completes no packing as good as best
+    fit's, the longest run of its first choices that best fit can finish as well is kept.
+    """
     counts = {n: c for n, c in counts.items() if c}
-    incumbent = best_fit(counts, size)
-    bound = lower_bound(counts, size)
-    best = sum(n for _, n in incumbent)
-    spent = 0
-
-    def dive(left: dict[int, int], lengths: list[int], made: list, used: int, waste: int, deep: bool) -> None:
-        """Completes the packing; with ``deep`` every filling of a largest piece is a branch."""
-        nonlocal incumbent, best, spent
-        while True:
-            lengths = [n for n in lengths if left[n]]
-            if not lengths:
-                if used < best:
-                    incumbent, best = list(made), used
-                return
-            # What is wasted so far and what is left must fit into fewer sequences than the incumbent has.
-            if used + -(-sum(n * left[n] for n in lengths) // size) >= best or waste > (best - 1) * size - total:
-                return
-            first = lengths[0]
-            left[first] -= 1
-            options = fillings(left, lengths, size - first)
-            left[first] += 1
-            if deep and len(options) > 1 and spent < nodes:
-                for w, chosen in options:
-                    spent += 1
-                    if spent >= nodes or best <= bound:
-                        return
-                    after = dict(left)
-                    filling = _merge(first, chosen)
-                    for n, t in filling:
-                        after[n] -= t
-                    dive(after, lengths, [*made, (filling, 1)], used + 1, waste + w, True)
-                return
-            w, chosen = options[0] if options else (size - first, ())
-            filling = _merge(first, chosen)
-            times = min(left[n] // t for n, t in filling)
-            for n, t in filling:
-                left[n] -= t * times
-            made.append((filling, times))
-            used, waste = used + times, waste + w * times
-
-    total = sum(n * c for n, c in counts.items())
-    order = sorted(counts, reverse=True)
-    if best > bound:
-        dive(dict(counts), order, [], 0, 0, False)
-    if best > bound and sum(counts.values()) <= 60:  # small enough for a search with branches
-        dive(dict(counts), order, [], 0, 0, True)
-    return incumbent
+    rest = best_fit(counts, size)
+    bound, best = lower_bound(counts, size), sum(n for _, n in rest)
+    search, found, proven = _Search(counts, size, best), None, False
+    done = search.down()
+    first = search.patterns()
+    search.effort.left = effort
+    try:
+        while best > bound or found is None:
+            if done:
+                found, best = search.patterns(), search.used
+                search.target = best - 1
+            elif not search.back():
+                proven = True
+                break
+            done = not done and search.down()
+    except Effort.Spent:
+        pass
+    rest = []
+    if found is None:
+        found, rest = _finished(counts, size, first, best)
+    return Packing([*found, *rest], sum(n for _, n in found), best, bound, proven or best <= bound)
+
+
+def _finished(counts: dict[int, int], size: int, first: list[Pattern], best: int) -> tuple[list[Pattern], list[Pattern]]:
+    """The longest run of ``first``, by halving, that best fit finishes within ``best`` sequences."""
+    low, high, rest = 0, len(first), best_fit(counts, size)
+    while low < high:
+        middle = (low + high + 1) // 2
+        left = dict(counts)
+        for filling, n in first[:middle]:
+            for length, times in filling:
+                left[length] -= times * n
+        tail = best_fit(left, size)
+        if sum(n for _, n in first[:middle]) + sum(n for _, n in tail) <= best:
+            low, rest = middle, tail
+        else:
+            high = middle - 1
+    return first[:low], rest
 
 
 def _merge(first: int, chosen: tuple) -> tuple:
@@ -225,31 +406,42 @@ def places(patterns: list[Pattern]) -> list[tuple]:
     return out
 
 
-def pack(cut: DataFrame, size: int = SIZE, nodes: int = NODES) -> DataFrame:
-    """``cut`` (pieces with doc_id, piece, length, ids_crc32) with sequence_id and offset."""
+def pack(cut: DataFrame, size: int = SIZE, effort: int = EFFORT, ranked: int = RANKED) -> DataFrame:
+    """``cut`` (pieces with doc_id, piece, length, ids_crc32) with sequence_id, offset and filled_by.
+
+    filled_by tells whether the sequence comes from the search (``completion``) or from best fit.
+    """
     spark = cut.sparkSession
-    cut = cut.withColumn("_bucket", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(BUCKETS)).cast("int"))
-    counted = [(r["length"], r["_bucket"], r["n"]) for r in cut.groupBy("length", "_bucket").agg(F.count("*").alias("n")).collect()]  # size * BUCKETS rows at most
+    by = cut.groupBy("length").agg(F.count("*").alias("n")).withColumn("_buckets", F.ceil(F.col("n") / ranked).cast("long"))
+    by = inline_rows(spark, [tuple(r) for r in by.collect()], "_length long, _n long, _buckets long")  # a row for each length
+    mark = F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.col("_buckets")).cast("long")
+    cut = cut.join(F.broadcast(by), F.col("length") == F.col("_length")).withColumn("_bucket", mark).drop("_length", "_n", "_buckets")
+    counted = cut.groupBy("length", "_bucket").agg(F.count("*").alias("n")).collect()  # one for each length, and one more for each ``ranked`` rows
     counts: dict[int, int] = {}
     before = []
-    for length, bucket, n in sorted(counted):
+    for length, bucket, n in sorted(tuple(r) for r in counted):
         before.append((length, bucket, counts.get(length, 0)))
         counts[length] = counts.get(length, 0) + n
-    table = inline_rows(spark, places(solve(counts, size, nodes)), "_l long, _first long, _end long, _times long, _sequence long, _offset long")
-    shift = inline_rows(spark, before, "length long, _bucket int, _before long")
+    packing = solve(counts, size, effort)
+    table = inline_rows(spark, places(packing.patterns), "_l long, _first long, _end long, _times long, _sequence long, _offset long")
+    shift = inline_rows(spark, before, "length long, _bucket long, _before long")
     order = Window.partitionBy("length", "_bucket").orderBy("doc_id", "piece", "ids_crc32")
-    ranked = cut.withColumn("_in", F.row_number().over(order) - 1).join(F.broadcast(shift), ["length", "_bucket"]).withColumn("_rank", F.col("_in") + F.col("_before"))
+    inside = cut.withColumn("_in", F.row_number().over(order) - 1)
+    placed = inside.join(F.broadcast(shift), ["length", "_bucket"]).withColumn("_rank", F.col("_in") + F.col("_before"))
     hit = (F.col("length") == F.col("_l")) & (F.col("_rank") >= F.col("_first")) & (F.col("_rank") < F.col("_end"))
     at = F.col("_rank") - F.col("_first")
-    out = ranked.join(F.broadcast(table), hit).withColumn("sequence_id", (F.col("_sequence") + F.floor(at / F.col("_times"))).cast("long"))
-    return out.withColumn("offset", F.col("_offset") + F.pmod(at, F.col("_times")) * F.col("length")).drop("_bucket", "_in", "_before", "_rank", "_l", "_first", "_end", "_times", "_sequence", "_offset")
+    out = placed.join(F.broadcast(table), hit)
+    out = out.withColumn("sequence_id", (F.col("_sequence") + F.floor(at / F.col("_times"))).cast("long"))
+    out = out.withColumn("offset", F.col("_offset") + F.pmod(at, F.col("_times")) * F.col("length"))
+    filled = F.when(F.col("sequence_id") < packing.completed, "completion").otherwise("best_fit")
+    return out.select(*[c for c in cut.columns if c != "_bucket"], "sequence_id", "offset", filled.alias("filled_by"))
 
 
 def pack_documents(docs: DataFrame, tokenizer: str, kind: str = "word", end_id: int = 0, size: int = SIZE) -> DataFrame:
-    """doc_id, piece, start, length, ids_crc32, sequence_id and offset of each piece.
+    """doc_id, piece, start, length, ids_crc32, sequence_id, offset and filled_by of each piece.
 
     Documents of more than ``size`` ids are cut into pieces of that length, the last may be shorter; no other is cut. A
     null or empty text is the end id alone. Null doc_ids and repeated rows are packed like others. An empty table gives an empty result.
     """
     cut = written(pieces(docs, tokenizer, kind, end_id, size))
-    return pack(cut, size).select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
+    return pack(cut, size).select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset", "filled_by")

@@ -114,24 +114,77 @@ def test_bin_completion_is_optimal_on_small_cases():
         size = rng.choice([10, 20, 50])
         items = sorted((rng.randint(1, size) for _ in range(rng.randint(0, 9))), reverse=True)
         counts = {n: items.count(n) for n in items}
-        for solver in (solve, best_fit):
-            patterns = solver(counts, size)
+        for patterns in (solve(counts, size).patterns, best_fit(counts, size)):
             used = {}
             for filling, n in patterns:
                 assert sum(a * b for a, b in filling) <= size
                 for a, b in filling:
                     used[a] = used.get(a, 0) + b * n
             assert used == counts
-        bins = sum(n for _, n in solve(counts, size))
-        assert lower_bound(counts, size) <= _optimum(items, size) == bins
+        packing = solve(counts, size)
+        assert lower_bound(counts, size) <= _optimum(items, size) == packing.sequences == sum(n for _, n in packing.patterns)
+        assert packing.proven and packing.completed == packing.sequences
         spans = {}
-        for length, first, end, *_ in places(solve(counts, size)):
+        for length, first, end, *_ in places(packing.patterns):
             spans.setdefault(length, []).append((first, end))
         for length, parts in spans.items():
             parts.sort()
             assert parts[0][0] == 0 and parts[-1][1] == counts[length] and all(a[1] == b[0] for a, b in itertools.pairwise(parts))
 
 
+def test_bin_completion_beats_best_fit():
+    from heavysets.llm.packing import best_fit, solve
+
+    worse = 0
+    rng = random.Random(0)
+    for _ in range(400):
+        size, items = 100, [rng.randint(18, 52) for _ in range(11)]
+        counts = {n: items.count(n) for n in items}
+        plain, packing = sum(n for _, n in best_fit(counts, size)), solve(counts, size)
+        assert packing.sequences == _optimum(sorted(items, reverse=True), size) <= plain
+        worse += packing.sequences < plain
+    assert worse >= 3
+
+
+def test_fillings_are_the_undominated_ones():
+    """Against every filling and every exchange of some of its pieces for a longer one, by enumeration."""
+    from heavysets.llm.packing import Fillings
+
+    rng = random.Random(6)
+    for _ in range(300):
+        room, items = rng.randint(4, 24), sorted((rng.randint(1, 14) for _ in range(rng.randint(1, 8))), reverse=True)
+        counts = [items.count(n) for n in range(26)]
+        feasible = {c for k in range(len(items) + 1) for c in itertools.combinations(items, k) if sum(c) <= room}
+
+        def dominated(c, items=items, counts=counts, room=room):
+            for x in {n for n in items if counts[n] > c.count(n)}:
+                for k in range(len(c) + 1):
+                    for part in itertools.combinations(c, k):
+                        if sum(part) <= x and part != (x,) and sum(c) - sum(part) + x <= room:
+                            return True
+            return False
+
+        want = sorted((room - sum(c), [-n for n in c]) for c in feasible if not dominated(c))
+        got = [(waste, [-n for n, t in filling for _ in range(t)]) for waste, filling in Fillings(counts, sorted(set(items), reverse=True), room).in_order(room)]
+        assert got == want
+        for at, (waste, filling) in enumerate(Fillings(counts, sorted(set(items), reverse=True), room).in_order(room)):
+            rest = list(Fillings(counts, sorted(set(items), reverse=True), room).in_order(room, (waste, filling)))
+            assert len(rest) == len(want) - at - 1
+
+
+def test_large_tables_are_packed_by_the_search():
+    from heavysets.llm.packing import best_fit, solve
+
+    rng = random.Random(9)
+    counts = {}
+    for _ in range(60_000):
+        n = min(2048, int(rng.lognormvariate(5.5, 1.1)) + 1)
+        counts[n] = counts.get(n, 0) + 1
+    packing = solve(counts)
+    assert packing.completed == packing.sequences <= sum(n for _, n in best_fit(counts))
+    assert packing.sequences - packing.bound <= 3
+
+
 def test_flight_keeps_sums():
     from heavysets.llm.mixing import Flight
 
