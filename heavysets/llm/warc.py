@@ -24,7 +24,8 @@ from .files import new_file, place
 
 MAGIC = b"WARC/1.1\r\n"
 END = b"\r\n\r\n"
-HEAD_LIMIT = 1 << 16
+#: First guess of how far a head reaches; more is read where it does not end there.
+HEAD = 1 << 16
 BLOCK = 8 << 20
 LEAST = 100
 DATE = "2024-01-01T00:00:00Z"
@@ -53,21 +54,34 @@ def record(page_id: int | None, url: str | None, payload: bytes, digest: str, re
 
 
 def head_of(data: bytes, at: int) -> tuple[int, int] | None:
-    """(offset behind the head, content length) of a record that would begin at ``at``; None if no head is there."""
+    """(offset behind the head, content length) of a record that would begin at ``at``; None if no whole head is there."""
     if not data.startswith(MAGIC, at):
         return None
-    end = data.find(END, at, at + HEAD_LIMIT)
+    end = data.find(END, at)
     found = _LENGTH.search(data, at, end + 2) if end >= 0 else None
     return (end + 4, int(found[1])) if found else None
 
 
-def candidates(data: bytes, origin: int, stop: int, size: int) -> tuple[np.ndarray, np.ndarray]:
-    """Offsets in [origin, stop) that look like a head, and where each one's successor would begin."""
+def candidates(data: bytes, origin: int, stop: int, size: int) -> tuple[np.ndarray, np.ndarray] | None:
+    """Offsets in [origin, stop) that look like a head, and where each one's successor would begin.
+
+    None if a head goes on behind the data, though the file does too. What follows a place is looked for once and
+    kept until a place lies behind it, so many false heads before one far end cost no more than one.
+    """
     offsets, after = [], []
-    at = data.find(MAGIC)
+    at, end = data.find(MAGIC), -1
+    length = _LENGTH.search(data, max(0, at))
     while 0 <= at < stop - origin:
-        if got := head_of(data, at):
-            nxt = origin + got[0] + got[1] + len(END)
+        if end < at:
+            end = data.find(END, at)
+            if end < 0 and origin + len(data) < size:
+                return None
+            if end < 0:
+                break
+        if length and length.start() < at:
+            length = _LENGTH.search(data, at)
+        if length and length.end() <= end + 2:
+            nxt = origin + end + 4 + int(length[1]) + len(END)
             if nxt <= size:
                 offsets.append(origin + at)
                 after.append(nxt)
@@ -142,7 +156,11 @@ def entrances(archives: DataFrame, block: int = BLOCK) -> DataFrame:
         for batch in batches:
             for path, size, origin in zip(*(batch[c].to_pylist() for c in ("path", "size", "origin")), strict=True):
                 stop = min(size, origin + block)
-                offsets, after = candidates(_read(path, origin, min(size, stop + HEAD_LIMIT)), origin, stop, size)
+                more, found = HEAD, None
+                while found is None:
+                    found = candidates(_read(path, origin, min(size, stop + more)), origin, stop, size)
+                    more *= 4
+                offsets, after = found
                 out = leave(offsets, after, stop)
                 keep = out >= 0
                 yield pa.RecordBatch.from_pydict({"path": [path] * int(keep.sum()), "size": [size] * int(keep.sum()), "at": offsets[keep], "to": out[keep]}, schema=LINKS)
@@ -191,12 +209,15 @@ def read_archives(archives: DataFrame, block: int = BLOCK) -> DataFrame:
 
     def walk(path: str, size: int, entrance: int) -> Iterator[dict]:
         stop = min(size, (entrance // block + 1) * block)
-        data, origin, at = _read(path, entrance, min(size, stop + HEAD_LIMIT)), entrance, entrance
+        data, origin, at = _read(path, entrance, min(size, stop + HEAD)), entrance, entrance
         while at < stop:
-            got = head_of(data, at - origin)
-            need = at - origin + (got[0] - at + origin + got[1] + len(END) if got else HEAD_LIMIT)
-            if not got or need > len(data):  # the record runs past what was read
-                data, origin = _read(path, at, min(size, at + max(need, HEAD_LIMIT))), at
+            more = HEAD
+            while not (got := head_of(data, at - origin)) and origin + len(data) < size:  # the head runs past what was read
+                data, origin, more = _read(path, at, min(size, at + more)), at, 4 * more
+            if not got:
+                raise ValueError(f"{path}: no record at {at}")
+            if got[0] + got[1] + len(END) > len(data):  # the payload does
+                data, origin = _read(path, at, min(size, origin + got[0] + got[1] + len(END))), at
             row, end = parse(data, at - origin)
             yield row
             at = origin + end

@@ -223,5 +223,10 @@ def test_warc(spark):
     assert {(1, "response", None), (2, "revisit", 1), (None, "revisit", 1), (4, "response", None), (5, "response", None)} <= kinds
     assert not any(r["page_id"] == 99 for r in out)
     assert round_trip(df.limit(0)).collect() == []
+    wide = [(i, f"http://{i}/" + "x" * n, "page " * i) for i, n in enumerate((0, 70_000, 10, 300_000, 65_400))]
+    long = spark.createDataFrame(wide, "page_id long, url string, html string").coalesce(1)
+    for block in (1 << 12, 1 << 17, 8 << 20):
+        got = read_archives(write_archives(long), block).collect()
+        assert sorted((r["page_id"], r["url"]) for r in got) == [(i, u) for i, u, _ in wide]
     big = read_archives(write_archives(df), block=1 << 20)
     assert big.count() == len(rows)
