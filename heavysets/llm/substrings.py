@@ -1,10 +1,13 @@
 """Substring dedup: every stretch of enough words that stands, byte for byte, in one earlier document.
 
-The unit is the window of LEAST words. A window is a repeat if a document of smaller doc_id has it, so the windows that repeat cover
-just what passages of LEAST words and more cover. To spare most windows, each has a key that depends on its words alone: the least
-hash of the shorter runs of words in it. Neighbours with one key make a block; only blocks whose key is in several
-documents can hold repeats. Blocks that are equal as a whole are settled by one digest, what is left window by window.
-``cuts`` is content-defined chunking with a gear rolling hash.
+Texts are cut into variable chunks by what they hold. A gear hash rolls over the words: it shifts by a bit for each
+word and adds the word's random value, and forgets words after RUN of them. Among the places of any LEAST words the one of
+least gear hash is their anchor; a chunk is the stretch whose windows of LEAST words share an anchor, so its ends follow
+from the words around alone, and an insertion moves no cut but those beside it. Chunks are deduplicated by digest:
+of equal ones, all but the first document's are repeats.
+
+Chunks of one anchor whose digests differ agree in part at most (a passage ends inside them). They are settled by
+digests of their windows, so that what is found is exact: every window of LEAST words that a document of smaller doc_id has.
 """
 
 from __future__ import annotations
@@ -19,76 +22,12 @@ from pyspark.sql import functions as F
 
 from .common import bounded_batches, lean, slices, written
 
-WINDOW = 16
-#: One word start in so many is a cut.
-WORDS = 5
-#: A stretch without a cut is cut after so many bytes.
-LONGEST = 512
 #: Words that a span must have to count.
 LEAST = 16
 SPACES = np.zeros(256, dtype=bool)
 SPACES[[32, 9, 10, 11, 12, 13]] = True
 
 
-def gear(seed: int = 5) -> np.ndarray:
-    """A random 32-bit value for each byte; 0 for byte 0, with which texts are padded in front."""
-    table = np.random.default_rng(seed).integers(1, 1 << 32, 256, dtype=np.uint64).astype(np.uint32)
-    table[0] = 0
-    return table
-
-
-GEAR = gear()
-
-
-def rolling(data: np.ndarray) -> np.ndarray:
-    """Gear hash of the WINDOW bytes that end at each place, by doubling the window."""
-    h, width = GEAR[data], 1
-    while width < WINDOW:
-        more = h.copy()
-        more[width:] += h[:-width] << np.uint32(width)
-        h, width = more, 2 * width
-    return h
-
-
-def cuts(texts: list[bytes]) -> tuple[bytes, np.ndarray, np.ndarray, np.ndarray]:
-    """Padded bytes of all texts, and the chunks: text, begin and end in the padded bytes."""
-    pad = b"\0" * WINDOW
-    joined = pad + pad.join(texts)
-    data = np.frombuffer(joined, dtype=np.uint8)
-    sizes = np.fromiter(map(len, texts), np.int64, len(texts))
-    ends = np.cumsum(sizes + WINDOW)
-    starts = ends - sizes
-    space = SPACES[data]
-    before = np.flatnonzero(space[:-1] & ~space[1:])  # the byte before a word start
-    hashed = rolling(data)[before]
-    at = before[(hashed >> np.uint32(8)) % np.uint32(WORDS) == 0] + 1
-    own = np.searchsorted(ends, at, side="right")
-    at = at[at > starts[own]] if len(at) else at
-    own = np.searchsorted(ends, at, side="right")
-    full = np.flatnonzero(sizes > 0)
-    begin = np.concatenate((starts[full], at))
-    text = np.concatenate((full, own))
-    order = np.argsort(begin, kind="stable")
-    begin, text = begin[order], text[order]
-    end = np.append(begin[1:], 0)
-    last = np.append(text[1:] != text[:-1], True)[: len(text)]
-    end[last] = ends[text[last]]
-    long = np.flatnonzero(end - begin > LONGEST)
-    if len(long):
-        pieces = -(-(end[long] - begin[long]) // LONGEST)
-        extra = np.repeat(begin[long], pieces - 1) + LONGEST * np.concatenate([np.arange(1, p) for p in pieces.tolist()])
-        for _ in range(3):  # a character stays whole
-            extra -= (data[extra] & 0xC0) == 0x80
-        text = np.concatenate((text, np.repeat(text[long], pieces - 1)))
-        begin = np.concatenate((begin, extra))
-        order = np.argsort(begin, kind="stable")
-        begin, text = begin[order], text[order]
-        end = np.append(begin[1:], 0)
-        last = np.append(text[1:] != text[:-1], True)
-        end[last] = ends[text[last]]
-    return joined, text, begin, end
-
-
 _RANDOM = np.random.default_rng(7)
 _BYTE = _RANDOM.integers(1, 1 << 63, 256, dtype=np.uint64)
 _PLACE = _RANDOM.integers(1, 1 << 63, 256, dtype=np.uint64) | np.uint64(1)
@@ -116,26 +55,33 @@ def word_hashes(joined: bytes, begin: np.ndarray, end: np.ndarray) -> np.ndarray
     return (h ^ (h >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15)
 
 
-def window_keys(words: np.ndarray, least: int) -> np.ndarray:
-    """Key of the ``least`` words from each word on: the least hash of the runs of about half as many words in them."""
-    run = (least + 1) // 2
-    h = np.zeros(len(words) - run + 1, dtype=np.uint64)
+def gear(words: np.ndarray, run: int) -> np.ndarray:
+    """Gear hash of the ``run`` words from each word on; the words' hashes are the table of random values."""
+    n = len(words) - run + 1
+    h = np.zeros(n, dtype=np.uint64)
     for i in range(run):
-        h = h * np.uint64(0xD1342543DE82EF95) + words[i : len(words) - run + 1 + i]
+        h = (h << np.uint64(1)) + words[i : n + i]
+    # A word's last bits are shifted least, so all bits take part in the order only once they are stirred.
     h ^= h >> np.uint64(29)
     h *= np.uint64(0xBF58476D1CE4E5B9)
-    h ^= h >> np.uint64(32)
-    keys = h[: len(words) - least + 1].copy()
+    return h ^ (h >> np.uint64(32))
+
+
+def anchors(words: np.ndarray, least: int) -> np.ndarray:
+    """For the ``least`` words from each word on, the least gear hash of the runs of about half as many words in them."""
+    run = (least + 1) // 2
+    h = gear(words, run)
+    out = h[: len(words) - least + 1].copy()
     for i in range(1, least - run + 1):
-        np.minimum(keys, h[i : i + len(keys)], out=keys)
-    return keys
+        np.minimum(out, h[i : i + len(out)], out=out)
+    return out
 
 
-BLOCKS = "doc_id long, key long, digest long, at long, words long"
+CHUNKS = "doc_id long, key long, digest long, at long, words long"
 
 
-def block_table(docs: DataFrame, least: int) -> DataFrame:
-    """doc_id, key, digest of the bytes, at (begin and length in bytes) and words (first window and number of windows) of each block."""
+def chunk_table(docs: DataFrame, least: int) -> DataFrame:
+    """doc_id, key (anchor), digest of the bytes, at (begin and length in bytes) and words (first window and number of windows) of each chunk."""
     bounded_batches(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -149,7 +95,7 @@ def block_table(docs: DataFrame, least: int) -> DataFrame:
                 whole = np.flatnonzero(text[: len(text) - least + 1] == text[least - 1 :])
                 if not len(whole):
                     continue
-                keys = window_keys(word_hashes(joined, begin, end), least)[whole]
+                keys = anchors(word_hashes(joined, begin, end), least)[whole]
                 new = np.append(True, (np.diff(whole) != 1) | (keys[1:] != keys[:-1]) | (text[whole[1:]] != text[whole[:-1]]))
                 heads = np.flatnonzero(new)
                 count = np.diff(np.append(heads, len(whole)))
@@ -161,25 +107,25 @@ def block_table(docs: DataFrame, least: int) -> DataFrame:
                 columns = [pa.array(ids[start + t]), pa.array(keys[heads].view(np.int64)), pa.array(e), pa.array((a - starts[t]) << 32 | (b - a)), pa.array((j - origin) << 32 | count)]
                 yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "key", "digest", "at", "words"])
 
-    return docs.mapInArrow(run, BLOCKS)
+    return docs.mapInArrow(run, CHUNKS)
 
 
 WINDOWS = "doc_id long, h1 long, h2 long, at long, words long"
 
 
 def window_table(rows: DataFrame, least: int) -> DataFrame:
-    """doc_id, 128-bit digest, at and words of each window in the blocks (_blocks, an array of words) of the rows' texts."""
+    """doc_id, 128-bit digest, at and words of each window in the chunks (_chunks, an array of words) of the rows' texts."""
     bounded_batches(rows.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lean()
         for batch in batches:
             for start, n in slices(batch["text"], 1 << 20):
-                blocks, ids = batch["_blocks"].slice(start, n), batch["doc_id"].to_numpy()[start : start + n]
+                chunks, ids = batch["_chunks"].slice(start, n), batch["doc_id"].to_numpy()[start : start + n]
                 joined, starts, text, begin, end = word_bounds(batch["text"].slice(start, n).to_pylist())
-                offsets = blocks.offsets.to_numpy()
+                offsets = chunks.offsets.to_numpy()
                 own = np.repeat(np.arange(n), np.diff(offsets))
-                words = blocks.flatten().to_numpy()
+                words = chunks.flatten().to_numpy()
                 origin = np.searchsorted(text, np.arange(n + 1))
                 count = words & 0xFFFFFFFF
                 t = np.repeat(own, count)
@@ -192,7 +138,7 @@ def window_table(rows: DataFrame, least: int) -> DataFrame:
                 columns = [pa.array(ids[t]), pa.array(h[:, 0].copy()), pa.array(h[:, 1].copy()), pa.array((a - starts[t]) << 32 | (b - a)), pa.array(j << 32 | 1)]
                 yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "h1", "h2", "at", "words"])
 
-    return rows.select("doc_id", "text", "_blocks").mapInArrow(run, WINDOWS)
+    return rows.select("doc_id", "text", "_chunks").mapInArrow(run, WINDOWS)
 
 
 def repeated_spans(docs: DataFrame, least: int = LEAST, within: bool = False) -> DataFrame:
@@ -206,15 +152,15 @@ def repeated_spans(docs: DataFrame, least: int = LEAST, within: bool = False) ->
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text")).filter("doc_id is not null and text is not null")
     equal = Window.partitionBy("key", "digest").orderBy("doc_id", "at")
     keyed = Window.partitionBy("key").orderBy("digest").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    blocks = block_table(rows, least).withColumn("first", F.first("doc_id").over(equal)).withColumn("origin", F.first("at").over(equal)).withColumn("nth", F.row_number().over(equal))
+    chunks = chunk_table(rows, least).withColumn("first", F.first("doc_id").over(equal)).withColumn("origin", F.first("at").over(equal)).withColumn("nth", F.row_number().over(equal))
     several = F.count("*").over(keyed) > 1 if within else F.min("doc_id").over(keyed) < F.max("doc_id").over(keyed)
     mixed = F.lit(True) if within else F.min("digest").over(keyed) < F.max("digest").over(keyed)
-    blocks = blocks.withColumn("several", several).withColumn("mixed", mixed).filter("several")
-    # The first of equal blocks stands for all of them among the windows.
+    chunks = chunks.withColumn("several", several).withColumn("mixed", mixed).filter("several")
+    # The first of equal chunks stands for all of them among the windows.
     settled = F.lit(False) if within else F.col("first") < F.col("doc_id")
     alone = F.lit(True) if within else (F.col("nth") == 1) & F.col("mixed")
-    blocks = written(blocks.withColumn("settled", settled).filter(F.col("settled") | alone).select("doc_id", "at", "words", "first", "origin", "settled"))
-    open_ = blocks.filter("not settled").groupBy(F.col("doc_id").alias("_doc")).agg(F.collect_list("words").alias("_blocks"))
+    chunks = written(chunks.withColumn("settled", settled).filter(F.col("settled") | alone).select("doc_id", "at", "words", "first", "origin", "settled"))
+    open_ = chunks.filter("not settled").groupBy(F.col("doc_id").alias("_doc")).agg(F.collect_list("words").alias("_chunks"))
     left = rows.join(open_.hint("merge"), F.col("doc_id") == F.col("_doc"))  # grows with the input: never broadcast
     same = Window.partitionBy("h1", "h2").orderBy("doc_id", "at")
     windows = window_table(left, least).withColumn("first", F.first("doc_id").over(same)).withColumn("origin", F.first("at").over(same)).withColumn("start", F.first("words").over(same))
@@ -222,7 +168,7 @@ def repeated_spans(docs: DataFrame, least: int = LEAST, within: bool = False) ->
     if within:
         later = later | (F.shiftright("words", 32) - F.shiftright("start", 32) >= least)
     fields = ["doc_id", "at", "words", "first", "origin"]
-    found = blocks.filter("settled").select(fields).unionByName(windows.filter(later).select(fields))
+    found = chunks.filter("settled").select(fields).unionByName(windows.filter(later).select(fields))
     begin, word = F.shiftright("at", 32), F.shiftright("words", 32)
     low = F.lit((1 << 32) - 1)
     parts = found.select("doc_id", "first", begin.alias("start"), (begin + F.col("at").bitwiseAND(low)).alias("stop"), word.alias("word"), (word + F.col("words").bitwiseAND(low) + (least - 1)).alias("upto"), (begin - F.shiftright("origin", 32)).alias("shift"))

@@ -274,20 +274,18 @@ def test_sketches_estimate_similarity():
         assert abs(np.mean(same)) < 0.03
 
 
-def test_chunks_resist_insertions():
-    from heavysets.llm.substrings import cuts
+def test_chunks_resist_insertions(spark):
+    from heavysets.llm.substrings import chunk_table
 
     rng = random.Random(5)
-    text = " ".join("".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 8))) for _ in range(3000)).encode()
-    shifted = text[:4000] + b"inserted words here " + text[4000:]
-    wide = "ü€𝄞".encode() * 900
-    data, of, begin, end = cuts([text, shifted, b"", b"x" * 3000, wide])
-    chunks = [data[a:b] for a, b in zip(begin, end, strict=True)]
-    assert b"".join(c for c, t in zip(chunks, of, strict=True) if t == 0) == text
-    assert b"".join(c for c, t in zip(chunks, of, strict=True) if t == 3) == b"x" * 3000
-    assert "".join(c.decode() for c, t in zip(chunks, of, strict=True) if t == 4).encode() == wide
-    first, second = ({c for c, t in zip(chunks, of, strict=True) if t == k} for k in (0, 1))
-    assert len(first - second) <= 4
+    words = ["".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 8))) for _ in range(3000)]
+    shifted = [*words[:700], "inserted", "words", "here", *words[700:]]
+    rows = spark.createDataFrame([(1, " ".join(words).encode()), (2, " ".join(shifted).encode()), (3, b""), (4, b"a few words")], "doc_id long, text binary")
+    chunks = chunk_table(rows, 16).collect()
+    by = {i: {r["digest"]: r["words"] & 0xFFFFFFFF for r in chunks if r["doc_id"] == i} for i in (1, 2, 3, 4)}
+    assert not by[3] and not by[4]
+    assert sum(by[1].values()) == 3000 - 15 and len(by[1]) > 300
+    assert len(set(by[1]) - set(by[2])) <= 6 and sum(n for d, n in by[1].items() if d not in by[2]) <= 48
 
 
 def test_components(spark):
