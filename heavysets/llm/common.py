@@ -10,6 +10,7 @@ import uuid
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyarrow import fs
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -35,6 +36,33 @@ def shared_dir(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
+_made: list[str] = []
+
+
+class scratch:  # noqa: N801
+    """Deletes, at the end of a block, the tables that ``written`` made in it, but for those named to ``keep``.
+
+    For whoever has a result on disk already: a result that is not written yet still reads those tables.
+    """
+
+    def __enter__(self) -> scratch:
+        self.since, self.kept = len(_made), set()
+        return self
+
+    def keep(self, table: DataFrame) -> DataFrame:
+        """A table that ``written`` has just returned."""
+        self.kept.add(_made[-1])
+        return table
+
+    def __exit__(self, kind, *_) -> None:
+        made, _made[self.since :] = _made[self.since :], []
+        for path in made if kind is None else []:
+            if path not in self.kept:
+                system, name = fs.FileSystem.from_uri(path)
+                if system.get_file_info(name).type == fs.FileType.Directory:
+                    system.delete_dir(name)
+
+
 #: Spark's setting by which a query's shuffle files go when it ends.
 FREES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
@@ -46,6 +74,7 @@ def written(df: DataFrame, codec: str = "zstd") -> DataFrame:
     steps then needs the disk of its largest step, not of all together.
     """
     spark, path = df.sparkSession, shared_dir(df.sparkSession)
+    _made.append(path)
     before = spark.conf.get(FREES, None)
     spark.conf.set(FREES, "true")
     try:

@@ -19,7 +19,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import lean, word_count, written
@@ -168,18 +168,25 @@ def cube(rows: DataFrame, block: int = BLOCK, seed: int = SEED) -> DataFrame:
     return out.select("doc_id", "stratum", "mark", "size", F.col("p").cast("int").alias("extra"))
 
 
-def mix(docs: DataFrame, weights: tuple = WEIGHTS, most: float = MOST, block: int = BLOCK, seed: int = SEED) -> DataFrame:
-    """doc_id, size, source_size, target, copies and taken of each document.
+def mark(doc_id: Column, text: Column, seed: int = SEED) -> Column:
+    """The hash that deals and orders documents; it follows from a row's own values."""
+    return F.xxhash64(doc_id.cast("long"), F.crc32(F.coalesce(text, F.lit("")).cast("binary")), F.lit(seed))
+
+
+def mix(docs: DataFrame, weights: tuple = WEIGHTS, most: float = MOST, block: int = BLOCK, seed: int = SEED, marked: bool = False) -> DataFrame:
+    """doc_id, size, source_size, target, copies, taken and mark of each document.
 
     A document is taken whole, copies times. A null text has size 0; a null source is a source of its own, last in
     order; null doc_ids and repeated rows are rows like others. Documents of size 0 keep their copies but take
-    no words. An empty table gives an empty result.
+    no words. An empty table gives an empty result. ``marked``: docs bring the hash that orders them, as mark.
     """
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "source", word_count("text").alias("size"), F.xxhash64(F.col("doc_id").cast("long"), F.crc32(F.coalesce("text", F.lit("")).cast("binary")), F.lit(seed)).alias("mark"))
+    order = F.col("mark") if marked else mark(F.col("doc_id"), F.col("text"), seed)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "source", word_count("text").alias("size"), order.alias("mark"))
     rows = written(rows)
     plan = targets(rows, weights, most)
     ratio = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
-    plan = written(plan.withColumn("whole", F.floor(ratio + TINY).cast("long")).withColumn("p", F.greatest(F.lit(0.0), ratio - F.col("whole"))).withColumn("stratum", F.xxhash64("source")))
+    plan = plan.withColumn("whole", F.floor(ratio + TINY).cast("long")).withColumn("p", F.greatest(F.lit(0.0), ratio - F.col("whole")))
+    plan = written(plan.withColumn("stratum", F.xxhash64("source")))
     same = rows["source"].eqNullSafe(plan["source"])
     dealt = rows.join(plan, same).select("doc_id", "stratum", "n", "mark", "size", "p")
     chosen = cube(dealt, block, seed).join(plan.select("stratum", "source_size", "target", "whole"), "stratum")

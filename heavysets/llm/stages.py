@@ -1,31 +1,33 @@
 """The operators as stages over the whole documents table: rows in, rows of the same columns out.
 
 A row travels as one struct beside the columns that a stage works with, so a table may have further columns of any name.
+Where a stage has to come back to its rows, each has a number of its own, as a doc_id may be null or stand in several
+rows: no row is taken for another.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import written
 from .language import TAUGHT, learn, predict
-from .mixing import SEED, mix
+from .mixing import mark, mix
 from .neardup import near_duplicates
 from .packing import pack_documents
 from .substrings import cut_spans, repeated_spans
 
 
-def known_id() -> Column:
-    """doc_id, or for a null one a number beyond all others that equal texts share."""
-    spare = F.xxhash64("text").bitwiseAND(F.lit((1 << 61) - 1)) + F.lit(1 << 61)
-    return F.coalesce(F.col("doc_id").cast("long"), spare)
-
-
 def _carried(docs: DataFrame) -> DataFrame:
     return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), "doc_id", "text", "lang", "source")
 
 
+def _numbered(docs: DataFrame) -> DataFrame:
+    """(_id, _row), written: a number is made once and stays with its row whatever is run again."""
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row")
+    return written(docs.select(F.monotonically_increasing_id().alias("_id"), row))
+
+
 def keep_languages(docs: DataFrame, taught: int = TAUGHT) -> DataFrame:
     """Documents whose text has a language; a null lang is filled in.
 
@@ -42,35 +44,39 @@ def keep_languages(docs: DataFrame, taught: int = TAUGHT) -> DataFrame:
 
 
 def drop_near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
-    """One document of each group of near-duplicates: the one of smallest doc_id. Rows of equal doc_id count as one."""
-    named = _carried(docs).withColumn("_id", known_id())
-    found = near_duplicates(named.select(F.col("_id").alias("doc_id"), "text"), k, percent)
-    kept = written(found.filter("kept").groupBy(F.col("doc_id").alias("_id")).agg(F.count("*").alias("_n")))
-    once = named.select("_id", "_row").join(kept.hint("merge"), "_id")  # a row for each document kept: never broadcast
-    alone = once.filter("_n = 1")
-    several = once.filter("_n > 1").dropDuplicates(["_id"])
-    return alone.union(several).select("_row.*")
+    """One document of each group of near-duplicates: one of smallest doc_id, a null doc_id being the largest.
+
+    Every row is a document. Rows of one doc_id are compared like others; texts without a word stay, all of them.
+    """
+    rows = _numbered(docs)
+    found = written(near_duplicates(rows.select(F.col("_id").alias("doc_id"), F.col("_row.text").alias("text")), k, percent))
+    known = rows.select("_id", F.col("_row.doc_id").cast("long").alias("name"))
+    known = known.join(found.select(F.col("doc_id").alias("_id"), "component_id").hint("merge"), "_id")  # a row for each document: never broadcast
+    first = F.min(F.struct(F.col("name").isNull(), "name", "_id").alias("first"))
+    kept = known.groupBy("component_id").agg(first.alias("first")).select("first._id")
+    return rows.join(kept.hint("merge"), "_id").select("_row.*")
 
 
 def drop_repeated_spans(docs: DataFrame) -> DataFrame:
-    """Documents without the spans that an earlier document has; those of which nothing is left go."""
-    named = _carried(docs).select("_row", "text", known_id().alias("doc_id"))
-    spans = written(repeated_spans(named))
-    out = cut_spans(named, spans)
-    emptied = F.coalesce((F.col("text") == "") & (F.col("_row.text") != ""), F.lit(False))
+    """Documents without the spans that an earlier row has; those of which nothing is left go."""
+    rows = _numbered(docs).select("_row", F.col("_row.text").alias("text"), F.col("_id").alias("doc_id"))
+    out = cut_spans(rows, written(repeated_spans(rows)))
+    same = F.col("text").eqNullSafe(F.col("_row.text"))
     row = F.col("_row").withField("text", F.col("text"))
     if "n_chars" in docs.columns:
-        row = row.withField("n_chars", F.when(F.col("text").eqNullSafe(F.col("_row.text")), F.col("_row.n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
+        long = F.length("text").cast(docs.schema["n_chars"].dataType)
+        row = row.withField("n_chars", F.when(same, F.col("_row.n_chars")).otherwise(long))
+    emptied = F.coalesce((F.col("text") == "") & ~same, F.lit(False))
     return out.filter(~emptied).select(row.alias("_row")).select("_row.*")
 
 
 def mix_sources(docs: DataFrame) -> DataFrame:
     """Each document as many times as the mix takes it."""
-    rows = _carried(docs)
-    chosen = written(mix(rows).groupBy("mark").agg(F.sum("copies").alias("_copies")).filter("_copies > 0"))
-    mark = F.xxhash64(F.col("doc_id").cast("long"), F.crc32(F.coalesce("text", F.lit("")).cast("binary")), F.lit(SEED))
-    once = rows.select("_row", mark.alias("mark")).dropDuplicates(["mark"])
-    return once.join(chosen, "mark").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select("_row.*")
+    rows = _numbered(docs)
+    named = rows.select(F.col("_id").alias("doc_id"), "_row.source", "_row.text", mark(F.col("_row.doc_id"), F.col("_row.text")).alias("mark"))
+    chosen = written(mix(named, marked=True).filter("copies > 0").select(F.col("doc_id").alias("_id"), "copies"))
+    taken = rows.join(chosen.hint("merge"), "_id")  # a row for each document: never broadcast
+    return taken.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select("_row.*")
 
 
 def pack_sequences(docs: DataFrame, tokenizer: str) -> DataFrame:
