@@ -64,3 +64,16 @@ def test_later_copies_inside_a_document(spark):
     one = " ".join(_words(1, 20))
     rows = _spans(spark, {1: one + " between " + one}, within=True)[1].collect()
     assert [(r["start_byte"], r["n_words"]) for r in rows] == [(len(one) + 9, 20)]
+
+
+def test_what_is_settled_inside_a_task_changes_nothing(spark):
+    """A passage in every document: the same spans, whole, however the rows are dealt."""
+    passage = " ".join(_words(1, 70))
+    texts = {i: " ".join(_words(100 + i, 25)) + " " + passage + " " + " ".join(_words(900 + i, 25)) for i in range(60)}
+    from heavysets.llm.substrings import repeated_spans
+
+    rows = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = [sorted(map(tuple, repeated_spans(rows.repartition(n, "doc_id")).drop("first_docs").collect())) for n in (1, 7, 60)]
+    assert got[0] == got[1] == got[2]
+    whole = [r for r in got[0] if r[4] == 0]
+    assert len(whole) == 59 and all(r[3] >= 70 for r in whole)
