@@ -70,7 +70,7 @@ class Space:
         lengths = np.fromiter(map(len, texts), np.int64, len(texts))
         owner = np.repeat(np.arange(len(texts) + 1), np.append(lengths + GRAM, GRAM))
         gap = codes == GAP
-        single = ~gap | ~np.concatenate(([True], gap[:-1]))  # a run of gaps counts once
+        single = ~gap | ~np.concatenate(([False], gap[:-1]))  # a run of gaps counts once
         codes, owner = codes[single], owner[single]
         # A text's grams begin with the gap before its first word and end with the one behind its last.
         codes, owner = np.append(codes, GAP), np.append(owner, len(texts))
