@@ -7,9 +7,10 @@ words, until probabilities reach 0 or 1. The flight runs on a window of three do
 needs constant memory and leaves two undecided at most.
 
 Documents are dealt into blocks of a source by a hash; each block flies alone, long documents first. What is
-undecided flies again in blocks of blocks, until one block is left for each source. There a dozen documents of
-graded sizes are held back; they and the last two undecided ones are the landing problem, which is solved by
-trying all roundings for the one whose words and count come nearest to what was expected.
+undecided flies again in blocks of blocks, until one block is left for each source. There half of the documents, of
+graded sizes, is held back. They and the last two undecided ones, often the longest, are the landing problem: the count
+is given up first, so that many short documents make up for a long one, and the last dozen are rounded in all
+ways for the one whose words and count come nearest to what was expected.
 """
 
 from __future__ import annotations
@@ -30,7 +31,9 @@ MOST = 3.0
 BLOCK = 4096
 SEED = 29
 TINY = 1e-9
+#: Rows whose roundings are all tried, and rows at most that are held back to make up for long ones.
 HELD = 12
+MOST_HELD = 256
 
 
 def targets(rows: DataFrame, weights: tuple = WEIGHTS, most: float = MOST) -> DataFrame:
@@ -60,11 +63,15 @@ class Flight:
     def __init__(self, seed: str):
         self.random = random.Random(seed)
         self.wait: list[list] = []
+        self.limit = 3
 
     def add(self, p: float, size: int, row: tuple) -> Iterator[tuple]:
         """Takes a row in; gives (row, 0.0 or 1.0) of the rows that this decides."""
         self.wait.append([p, size, row])
-        if len(self.wait) == 3:
+        yield from self._decide()
+
+    def _decide(self) -> Iterator[tuple]:
+        if len(self.wait) == self.limit:
             self._move()
         done = [w for w in self.wait if w[0] < TINY or w[0] > 1 - TINY]
         if done:
@@ -73,8 +80,14 @@ class Flight:
             yield row, float(p > 0.5)
 
     def _move(self) -> None:
-        (_, a, _), (_, b, _), (_, c, _) = self.wait
-        u = (c - b, a - c, b - a) if not a == b == c else (1, -1, 0)
+        """Words and count stay: three documents have one direction left; with two, words alone stay."""
+        sizes = [w[1] for w in self.wait]
+        if len(sizes) == 2:
+            a, b = sizes
+            u = (b, -a) if a and b else (int(not a), int(not b))
+        else:
+            a, b, c = sizes
+            u = (c - b, a - c, b - a) if not a == b == c else (1, -1, 0)
         up = down = float("inf")
         for (p, _, _), d in zip(self.wait, u, strict=True):
             if d > 0:
@@ -86,16 +99,49 @@ class Flight:
             w[0] += step * d
 
     def land(self, held: list[tuple]) -> Iterator[tuple]:
-        """Rounds what waits and the held rows (p, size, row) so that words and count come nearest to what was expected."""
-        rows = [*map(tuple, self.wait), *held]
+        """Decides what waits and the held rows, which fall in size and still have their first probabilities.
+
+        What waits goes up with its probability, or the other way where the held rows could not make up for it; their
+        probabilities shift together until the expected words are again what they were. Then they fly in twos, which
+        keeps words alone, but for a dozen of graded sizes: those and the one row left are rounded so that words, then count,
+        come nearest to what was expected.
+        """
+        rows = [list(r) for r in held]
+        if len(self.wait) + len(held) > HELD + 2:
+            for p, size, row in sorted(self.wait, key=lambda w: -w[1]):
+                end = float(self.random.random() < p)
+                if abs((end - p) * size) > _room(rows, p - end) and abs((1 - end - p) * size) <= _room(rows, p - 1 + end):
+                    end = 1 - end
+                _shift(rows, (p - end) * size)
+                yield row, end
+            self.wait, self.limit = [], 2
+            last = set(ladder(len(rows)))
+            for i, r in enumerate(rows):
+                if i not in last:
+                    yield from self.add(*r)
+            rows = [r for i, r in enumerate(rows) if i in last]
+        rows = [*self.wait, *rows]
         p, size = np.array([r[0] for r in rows]), np.array([r[1] for r in rows], dtype=np.float64)
         ends = np.arange(1 << len(rows))[:, None] >> np.arange(len(rows)) & 1
         off = ends - p
-        best = ends[np.argmin(np.abs(off @ size) + np.abs(off.sum(axis=1)))]
+        best = ends[np.argmin(np.abs(off @ size) + 0.01 * np.abs(off.sum(axis=1)))]
         for e, r in zip(best.tolist(), rows, strict=True):
             yield r[2], float(e)
 
 
+def _room(rows: list[list], way: float) -> float:
+    """Words that the rows' probabilities can still rise by (``way`` above 0) or fall by."""
+    return sum((1 - p if way > 0 else p) * size for p, size, _ in rows)
+
+
+def _shift(rows: list[list], words: float) -> None:
+    """Moves all probabilities by one share of the room they have, so that the expected words change by ``words`` if they can."""
+    room = _room(rows, words)
+    share = min(1.0, abs(words) / room) if room else 0.0
+    for r in rows:
+        r[0] += share * (1 - r[0]) if words > 0 else -share * r[0]
+
+
 def ladder(n: int, most: int = HELD) -> list[int]:
     """Places, among n rows by falling size, of the rows held back for the landing: spread over the shorter three quarters."""
     return sorted({round(x) for x in np.linspace(n // 4, n - 1, min(n, most))}) if n else []
@@ -115,7 +161,7 @@ def fly(rows: DataFrame, last: bool, seed: int = SEED) -> DataFrame:
 
         def close() -> None:
             if flight and last:
-                held = set(ladder(len(rows)))
+                held = set(ladder(len(rows), min(max(HELD, len(rows) // 2), MOST_HELD)) if len(rows) > HELD + 2 else range(len(rows)))
                 for i, (p, size, row) in enumerate(rows):
                     if i not in held:
                         out.extend((*r, x) for r, x in flight.add(p, size, row))
