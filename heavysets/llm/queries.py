@@ -77,8 +77,25 @@ def op10_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenize_to_records(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def mix_targets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What ``op6_cube_mix`` aims at, without the mix itself: size, source_size and target of each document."""
+    from .common import word_count
+    from .mixing import targets
+
+    rows = _table(spark, sf_dir, "documents").select("doc_id", "source", word_count("text").alias("size"))
+    plan = targets(rows).select(F.col("source").alias("_source"), "source_size", "target")
+    return rows.join(plan, F.col("source").eqNullSafe(F.col("_source"))).select("doc_id", "size", "source_size", F.round("target", 3).alias("target"))
+
+
+def shard_loads(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows and slots of each shard of ``op3_ring_shards``, and the digests of what all of them hold."""
+    rows = op3_ring_shards(spark, sf_dir)
+    return rows.groupBy("shard").agg(F.count("*").alias("n"), F.min("slot").alias("first"), F.max("slot").alias("last"), F.countDistinct("slot").alias("slots"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
+    found = {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
+    return found | {"mix_targets": mix_targets, "shard_loads": shard_loads}
 
 
 def oracle_sql() -> dict[str, str]:
@@ -92,6 +109,26 @@ def oracle_sql() -> dict[str, str]:
                    CASE WHEN n >= 100 AND first <> page_id THEN first END AS refers_to
             FROM w
         """,
+        "op7_near_duplicates": r"""
+            WITH RECURSIVE d AS (
+                SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents
+            ),
+            s AS (
+                SELECT DISTINCT doc_id, array_to_string(w[i:i + 2], ' ') AS x
+                FROM (SELECT doc_id, w, unnest(generate_series(1, greatest(least(len(w), 1), len(w) - 2))) AS i FROM d)
+            ),
+            n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+            pairs AS (
+                SELECT a.doc_id AS a, b.doc_id AS b FROM s a JOIN s b ON a.x = b.x AND a.doc_id <> b.doc_id
+                JOIN n na ON na.doc_id = a.doc_id JOIN n nb ON nb.doc_id = b.doc_id
+                WHERE 100 * least(na.n, nb.n) >= 85 * greatest(na.n, nb.n)
+                GROUP BY a.doc_id, b.doc_id HAVING 100 * count(*) >= 85 * (any_value(na.n) + any_value(nb.n) - count(*))
+            ),
+            reach(a, b) AS (SELECT doc_id, doc_id FROM d UNION SELECT r.a, p.b FROM reach r JOIN pairs p ON p.a = r.b),
+            low AS (SELECT a, min(b) AS c FROM reach GROUP BY a)
+            SELECT d.doc_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_shingles, low.c AS component_id, low.c = d.doc_id AS kept
+            FROM d JOIN low ON low.a = d.doc_id LEFT JOIN n ON n.doc_id = d.doc_id
+        """,
         "op9_vector_links": """
             WITH RECURSIVE v AS (
                 SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings WHERE label IS NOT NULL
