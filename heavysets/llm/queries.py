@@ -129,6 +129,23 @@ def oracle_sql() -> dict[str, str]:
             SELECT d.doc_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_shingles, low.c AS component_id, low.c = d.doc_id AS kept
             FROM d JOIN low ON low.a = d.doc_id LEFT JOIN n ON n.doc_id = d.doc_id
         """,
+        "mix_targets": r"""
+            WITH d AS (SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size FROM documents),
+            s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size, row_number() OVER (ORDER BY source ASC NULLS LAST) - 1 AS turn FROM d GROUP BY source),
+            r AS (SELECT *, [5.0, 2.0, 1.0][turn % 3 + 1]::DOUBLE AS weight, 3.0 * source_size AS room, (SELECT sum(size) FROM d)::DOUBLE AS total FROM s),
+            l AS (SELECT *, room / weight AS level FROM r),
+            f AS (SELECT *, (SELECT sum(CASE WHEN o.level <= l.level THEN o.room ELSE o.weight * l.level END) FROM l o) <= total AS filled FROM l),
+            g AS (SELECT (any_value(total) - coalesce(sum(room) FILTER (filled), 0)) / sum(weight) FILTER (NOT filled) AS share FROM f)
+            SELECT doc_id, size, source_size, round(CASE WHEN filled THEN room ELSE least(room, weight * share) END, 3) AS target
+            FROM d JOIN f ON d.source IS NOT DISTINCT FROM f.source, g
+        """,
+        "shard_loads": """
+            WITH n AS (SELECT count(*) AS n FROM documents), s AS (SELECT unnest(range(40)) AS shard)
+            SELECT CAST(shard AS INTEGER) AS shard, CAST(n // 40 + CASE WHEN shard < n % 40 THEN 1 ELSE 0 END AS BIGINT) AS n,
+                   CAST(0 AS BIGINT) AS first, CAST(n // 40 + CASE WHEN shard < n % 40 THEN 1 ELSE 0 END - 1 AS BIGINT) AS last,
+                   CAST(n // 40 + CASE WHEN shard < n % 40 THEN 1 ELSE 0 END AS BIGINT) AS slots
+            FROM s, n
+        """,
         "op9_vector_links": """
             WITH RECURSIVE v AS (
                 SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings WHERE label IS NOT NULL
