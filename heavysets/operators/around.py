@@ -42,7 +42,7 @@ def long_form(baskets: DataFrame) -> DataFrame:
 
 def pair_supports(baskets: DataFrame, ranks: DataFrame) -> DataFrame:
     """(heavier, lighter, support) of items that meet in a basket, by their ranks (item, rank)."""
-    cells = long_form(baskets).join(F.broadcast(ranks.select("item", "rank")), "item")
+    cells = long_form(baskets).join(ranks.select("item", "rank"), "item")
     a = cells.select("tid", F.col("item").alias("heavier"), F.col("rank").alias("r"))
     b = cells.select("tid", F.col("item").alias("lighter"), F.col("rank").alias("q"))
     return a.join(b, "tid").filter("r > q").groupBy("heavier", "lighter").agg(F.count("*").alias("support"))
@@ -89,16 +89,24 @@ def compare_mines(a: DataFrame, b: DataFrame) -> DataFrame:
     return left.join(b.select("itemset", F.col("support").alias("support_b")), "itemset", "full_outer")
 
 
-def asof(left: DataFrame, right: DataFrame, key: str, at: str, since: str, value: str) -> DataFrame:
+def asof(left: DataFrame, right: DataFrame, key: str, at: str, since: str, value: str, days: int = 30) -> DataFrame:
     """``left`` with the value of ``right`` that was the latest not after its time, by key.
 
-    Both sides are laid over each other and the last value is carried along, so each side is sorted once by key.
+    Time is cut into spans of ``days``, so a key of very many rows is many groups. Inside a span both sides are laid over each
+    other and the last value is carried along; what a span starts with is carried over from the last value of each
+    span before it, a table of one row for each key and span.
     """
-    versions = right.select(F.col(key), F.col(since).alias(at), F.col(value), F.lit(0).alias("_side"))
-    rows = left.withColumn(value, F.lit(None).cast(right.schema[value].dataType)).withColumn("_side", F.lit(1))
-    order = Window.partitionBy(key).orderBy(at, "_side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    both = versions.unionByName(rows, allowMissingColumns=True)
-    return both.withColumn(value, F.last(value, ignorenulls=True).over(order)).filter("_side = 1").drop("_side")
+    span = lambda c: F.floor(F.unix_micros(F.col(c).cast("timestamp")) / (days * 86_400_000_000)).alias("_span")
+    versions = right.select(F.col(key), F.col(since).alias(at), F.col(value), F.lit(0).alias("_side"), span(since))
+    rows = left.withColumn("_span", span(at)).withColumn("_side", F.lit(1))
+    ends = versions.groupBy(key, "_span").agg(F.max_by(value, at).alias("_end"))
+    spans = rows.select(key, "_span").distinct().unionByName(versions.select(key, "_span").distinct()).distinct()
+    before = Window.partitionBy(key).orderBy("_span").rowsBetween(Window.unboundedPreceding, -1)
+    carried = spans.join(ends, [key, "_span"], "left").withColumn("_before", F.last("_end", ignorenulls=True).over(before)).drop("_end")
+    both = versions.unionByName(rows, allowMissingColumns=True).join(carried, [key, "_span"], "left")
+    order = Window.partitionBy(key, "_span").orderBy(at, "_side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    latest = F.coalesce(F.last(value, ignorenulls=True).over(order), F.col("_before"))
+    return both.withColumn(value, latest).filter("_side = 1").select(*left.columns, value)
 
 
 def connected(edges: DataFrame) -> DataFrame:

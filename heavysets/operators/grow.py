@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
-import sys
-from collections.abc import Iterator
-from dataclasses import dataclass, field
+from collections.abc import Iterable, Iterator, Mapping, Sequence
+from dataclasses import dataclass
 
 from ..model import Limits
 from .trie import TailTrie
 
 
+#: Item, parent, count and place of a node, eight bytes each: what a compact tree would need.
+NODE_BYTES = 32
+
+
 @dataclass(frozen=True)
 class Switches:
     """How the search is cut.
@@ -17,7 +20,8 @@ class Switches:
     prune_suffix: a set that is not heavy gets no base. stop_on_weight: the walk over an item list ends at the first
     mean below the weight threshold; ``single`` tests the item's own weight, as printed, and loses sets. bound, where
     prune_suffix is off: ``mean`` follows a set while its support times its mean weight reaches the threshold,
-    ``lowest`` takes its lightest weight, as printed, and loses sets. keep_mean: items of a base are dropped by the
+    ``support`` while its support does, so every set that is tested and frequent gets its base, ``lowest`` takes its
+    lightest weight, as printed, and loses sets. keep_mean: items of a base are dropped by the
     mean bound as well as by support. every: counts on every node of the tree.
     """
 
@@ -38,16 +42,14 @@ class Counters:
     tree: int = 0
     live: int = 0
     peak: int = 0
-    bytes: int = field(default=0)
 
     def made(self, trie: TailTrie) -> None:
         self.tree += len(trie)
         self.live += len(trie)
         self.peak = max(self.peak, self.live)
-        self.bytes = max(self.bytes, sys.getsizeof(trie.items) + sys.getsizeof(trie.parents) + sys.getsizeof(trie.counts) + sys.getsizeof(trie.at))
 
 
-def walk(records: list[tuple[tuple[int, ...], int]], weights: list[int], limits: Limits, starts: set[int], switches: Switches = CUTOFF, counters: Counters | None = None, fold: bool = True) -> Iterator[tuple[tuple[int, ...], int, int]]:
+def walk(records: Iterable[tuple[Sequence[int], int]], weights: Mapping[int, int], limits: Limits, starts: set[int], switches: Switches = CUTOFF, counters: Counters | None = None, fold: bool = True) -> Iterator[tuple[tuple[int, ...], int, int]]:
     """(ranks from heavy to light, support, summed weight) of the heavy sets whose heaviest item is in ``starts``.
 
     Sets are taken from a stack, heaviest item first; all that is added later is no heavier. Without ``fold`` a
@@ -76,10 +78,12 @@ def _go_on(s: int, sw: int, k: int, lightest: int, limits: Limits, switches: Swi
         return limits.heavy(s, sw, k)
     if s < limits.min_sup:
         return False
+    if switches.bound == "support":
+        return True
     return limits.reach(s, lightest, 1) if switches.bound == "lowest" else limits.reach(s, sw, k)
 
 
-def _extend(suffix: tuple[int, ...], sw: int, base: dict, weights: list[int], limits: Limits, switches: Switches, count: Counters) -> Iterator[tuple]:
+def _extend(suffix: tuple[int, ...], sw: int, base: dict, weights: Mapping[int, int], limits: Limits, switches: Switches, count: Counters) -> Iterator[tuple]:
     stack = [(suffix, sw, base)]
     while stack:
         suffix, sw, base = stack.pop()

@@ -56,6 +56,23 @@ def heavy_sql(baskets: str, weights: str, t: Thresholds, closed: bool = False, b
     return mined(baskets, weights, t, closed, before) + f"SELECT itemset, {WEIGHT_FIELDS} FROM heavy"
 
 
+def own_thresholds(baskets: str, threshold: str) -> str:
+    """Sets that reach the lowest of their items' thresholds: grown from the item of lowest threshold, which then holds for all."""
+    return f"""
+        WITH RECURSIVE b AS (SELECT DISTINCT tid, item FROM ({baskets}) WHERE item IS NOT NULL),
+        m AS (SELECT *, row_number() OVER (ORDER BY mis, item) AS r FROM (SELECT item, {threshold} AS mis, count(*) AS s FROM b GROUP BY item)),
+        e AS (SELECT b.tid, m.* FROM b JOIN m ON b.item = m.item),
+        g(tid, key, r, mis, k, s) AS (
+            SELECT tid, item, r, mis, 1, s FROM e WHERE s >= mis
+            UNION ALL
+            SELECT tid, key, r, mis, k, s FROM (
+                SELECT g.tid, g.key || '|' || e.item AS key, e.r, g.mis, g.k + 1 AS k, count(*) OVER (PARTITION BY g.key, e.r) AS s
+                FROM g JOIN e ON e.tid = g.tid AND e.r > g.r
+            ) WHERE s >= mis
+        )
+        SELECT array_to_string(list_sort(string_split(key, '|')), '|') AS itemset, CAST(any_value(k) AS INTEGER) AS k, CAST(any_value(s) AS BIGINT) AS support FROM g GROUP BY key"""
+
+
 NAMES = "SELECT l_orderkey AS tid, p_name AS item FROM lineitem JOIN part ON l_partkey = p_partkey"
 KEYS = "SELECT l_orderkey AS tid, CAST(l_partkey AS VARCHAR) AS item FROM lineitem JOIN part ON l_partkey = p_partkey"
 BRANDTYPES = "SELECT l_orderkey AS tid, p_brand || '/' || p_type AS item FROM lineitem JOIN part ON l_partkey = p_partkey"

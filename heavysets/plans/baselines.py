@@ -5,12 +5,12 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..model import SEPARATOR, Thresholds
+from ..model import RESULT, SEPARATOR, Thresholds
 from ..operators import candidates as pass1
 from ..operators import encode
-from ..storage import written
-from .relational import grow_levels, named
-from .sharded import Prepared
+from ..storage import kept, written
+from .relational import named
+from .sharded import ceiling_prepared
 
 
 def levelwise_ceiling(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, max_len: int | None = None) -> DataFrame:
@@ -18,12 +18,10 @@ def levelwise_ceiling(baskets: DataFrame, weights: DataFrame, thresholds: Thresh
 
     That bound and the support fall with every item added, so a candidate needs all its subsets.
     """
-    prepared = Prepared(baskets, weights, thresholds, bound="ceiling", cap_rule=False)
-    limits = prepared.limits
+    prepared = ceiling_prepared(baskets, weights, thresholds)
+    limits, lines = prepared.limits, prepared.merged
     top = weights.agg(F.max("w").cast("long").alias("top"))
-    lines = prepared.merged.withColumn("line", F.monotonically_increasing_id())
-    lines = written(lines)
-    cells = lines.select("line", "n", F.explode("ranks").alias("item"))
+    cells = lines.select("n", F.explode("ranks").alias("item"))
     bound = (F.col("s") >= limits.min_sup) & limits.reach_column(F.col("s"), F.col("top"), F.lit(1))
     level = cells.groupBy("item").agg(F.sum("n").alias("s")).crossJoin(F.broadcast(top)).filter(bound).select(F.array("item").alias("itemset"), "s")
     parts, k = [], 0
@@ -47,14 +45,12 @@ def levelwise_ceiling(baskets: DataFrame, weights: DataFrame, thresholds: Thresh
     out = parts[0]
     for part in parts[1:]:
         out = out.union(part)
-    lookup = prepared.items.agg(F.map_from_entries(F.collect_list(F.struct("rank", "w"))).alias("weights"))
-    sw = F.aggregate("itemset", F.lit(0).cast("long"), lambda acc, r: acc + F.element_at("weights", r))
-    summed = out.crossJoin(F.broadcast(lookup)).select("itemset", "k", F.col("s").alias("support"), sw.alias("sw"))
-    return named(summed.filter(limits.heavy_column(F.col("support"), F.col("sw"), F.col("k"))).withColumnRenamed("itemset", "suffix"), prepared.items)
+    sets = named(out.select(F.col("itemset").alias("suffix"), "k", F.col("s").alias("support")), prepared.items)
+    return sets.filter(limits.heavy_column(F.col("support"), F.col("sw"), F.col("k")))
 
 
 def count_sets(lines: DataFrame, wanted: DataFrame) -> DataFrame:
-    """(itemset, s) of the wanted arrays of ranks over (line, ranks, n): lines meet a set at its last item, then the rest is tested."""
+    """(itemset, s) of the wanted arrays of ranks over (ranks, n): lines meet a set at its last item, then the rest is tested."""
     ends = wanted.withColumn("item", F.element_at("itemset", -1))
     met = lines.select("ranks", "n", F.explode("ranks").alias("item")).join(ends, "item")
     return met.filter(F.size(F.array_except("itemset", "ranks")) == 0).groupBy("itemset").agg(F.sum("n").alias("s"))
@@ -85,43 +81,40 @@ def filter_after_frequent(baskets: DataFrame, weights: DataFrame, thresholds: Th
 def multi_minsup(baskets: DataFrame, minimums: DataFrame, max_len: int | None = None) -> DataFrame:
     """(itemset, k, support) of sets that reach the lowest of their items' own thresholds (item, mis).
 
-    Items are ordered so that the lowest threshold comes first in growth and holds for all below it.
+    Items are ordered so that the lowest threshold comes first in growth and holds for all below it: the first item's
+    threshold is carried as the weight of a pattern, the others weigh nothing.
     """
+    baskets = kept(baskets)
     support = pass1.item_support(baskets).join(minimums, "item")
-    table = pass1.rank_items(support.withColumn("w", -F.col("mis")), "item")
-    table = written(table)
+    table = written(pass1.rank_items(support.withColumn("w", -F.col("mis")), "item", None))
     few = table.count() <= encode.MAPPED
     merged = written(encode.compress_baskets(encode.encode_baskets(baskets, table, few)))
-    # The summed weight of a suffix is not wanted here, so the first item's threshold rides in its place.
-    first = table.select(F.col("rank").alias("r0"), "mis")
-    sets = grow_levels_by_first(merged, table, max_len)
-    out = sets.join(F.broadcast(first), F.col("suffix")[0] == F.col("r0")).filter("support >= mis")
-    return named(out.select("suffix", "k", "support", F.lit(0).cast("long").alias("sw")), table).drop("sw")
-
-
-def grow_levels_by_first(merged: DataFrame, table: DataFrame, max_len: int | None) -> DataFrame:
-    """Growth in which the first item's threshold decides: its weight is the threshold, all others weigh nothing."""
-    spread = merged.select("n", "ranks", F.explode("ranks").alias("root"))
-    rooted = spread.join(F.broadcast(table.select(F.col("rank").alias("root"), "mis")), "root")
-    single = rooted.groupBy("root", "mis").agg(F.sum("n").alias("support")).filter("support >= mis")
-    single = written(single)
-    parts = [single.select(F.array("root").alias("suffix"), F.lit(1).alias("k"), "support")]
-    state = rooted.join(F.broadcast(single.select("root")), "root", "left_semi")
-    state = state.select(F.array("root").alias("suffix"), "mis", F.slice("ranks", F.lit(1), F.array_position("ranks", F.col("root")).cast("int") - 1).alias("ranks"), "n").filter(F.size("ranks") > 0)
-    k = 1
+    state = merged.select(F.lit(-1).cast("long").alias("pattern"), F.lit(None).cast("long").alias("mis"), "ranks", "n")
+    parents = baskets.sparkSession.range(1).select(F.lit(-1).cast("long").alias("pattern"), F.array().cast("array<int>").alias("suffix"))
+    own = table.select(F.col("rank").alias("item"), F.col("mis").alias("own"))
+    parts, k = [], 0
     while max_len is None or k < max_len:
         k += 1
-        state = written(state.groupBy("suffix", "mis", "ranks").agg(F.sum("n").alias("n")))
-        cells = state.withColumn("item", F.explode("ranks"))
-        found = written(cells.groupBy("suffix", "mis", "item").agg(F.sum("n").alias("support")).filter("support >= mis").withColumn("longer", F.concat("suffix", F.array("item"))))
+        rows = state.select("pattern", "mis", "ranks", "n", F.posexplode("ranks").alias("at", "item"))
+        counted = rows.groupBy("pattern", "mis", "item").agg(F.sum("n").alias("support"))
+        if k == 1:
+            counted = counted.drop("mis").join(own.withColumnRenamed("own", "mis"), "item")
+        passed = counted.filter("support >= mis").join(parents, "pattern")
+        longer = F.concat("suffix", F.array("item")).alias("suffix")
+        found = written(passed.select("pattern", "item", F.col("mis").alias("least"), F.monotonically_increasing_id().alias("number"), longer, "support"))
         if found.isEmpty():
             break
-        parts.append(found.select(F.col("longer").alias("suffix"), F.lit(k).alias("k"), "support"))
-        state = cells.join(found.select("suffix", "item", "longer"), ["suffix", "item"]).select(F.col("longer").alias("suffix"), "mis", F.slice("ranks", F.lit(1), F.array_position("ranks", F.col("item")).cast("int") - 1).alias("ranks"), "n").filter(F.size("ranks") > 0)
+        parts.append(found.select("suffix", F.lit(k).alias("k"), "support"))
+        parents = found.select(F.col("number").alias("pattern"), "suffix")
+        below = rows.filter("at > 0").join(found.select("pattern", "item", "least", "number"), ["pattern", "item"])
+        base = below.select(F.col("number").alias("pattern"), F.col("least").alias("mis"), F.slice("ranks", F.lit(1), F.col("at")).alias("ranks"), "n")
+        state = written(base.groupBy("pattern", "mis", "ranks").agg(F.sum("n").alias("n")))
+    if not parts:
+        return baskets.sparkSession.createDataFrame([], "itemset string, k int, support long")
     out = parts[0]
     for part in parts[1:]:
         out = out.union(part)
-    return out
+    return named(out, table).drop("sw")
 
 
 def subsets(items, most: int):
@@ -142,7 +135,37 @@ def explode_subsets(baskets: DataFrame, weights: DataFrame, thresholds: Threshol
     if max_len is None:
         max_len = clean.agg(F.max(F.size("items"))).first()[0] or 1
     counted = clean.select(F.explode(subsets(F.col("items"), max_len)).alias("set")).groupBy("set").agg(F.count("*").alias("support"))
-    lookup = weights.agg(F.map_from_entries(F.collect_list(F.struct("item", "w"))).alias("m"))
-    sw = F.aggregate("set", F.lit(0).cast("long"), lambda acc, x: acc + F.element_at("m", x))
-    rows = counted.crossJoin(F.broadcast(lookup)).select(F.array_join("set", SEPARATOR).alias("itemset"), F.size("set").alias("k"), "support", sw.alias("sw"))
+    frequent = counted.filter(F.col("support") >= limits.min_sup)
+    cells = frequent.select("set", "support", F.explode("set").alias("item")).join(weights, "item")
+    summed = cells.groupBy("set", "support").agg(F.sum("w").cast("long").alias("sw"), F.count("*").cast("int").alias("k"))
+    rows = summed.filter(F.col("k") == F.size("set")).select(F.array_join("set", SEPARATOR).alias("itemset"), "k", "support", "sw")
     return rows.filter(limits.heavy_column(F.col("support"), F.col("sw"), F.col("k")))
+
+
+def exhaustive(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, max_len: int | None = None) -> DataFrame:
+    """Sets of every length by joins of the long form with itself, each level all that occurs: no bound but existence.
+
+    The yardstick in relations, where ``explode_subsets`` is that in arrays: a level holds (basket, set) rows.
+    """
+    baskets = kept(baskets)
+    m = baskets.filter("size(items) > 0").count() if thresholds.unit == "frac" else 1
+    limits = thresholds.limits(m)
+    rows = written(baskets.select(F.monotonically_increasing_id().alias("line"), F.array_distinct("items").alias("items")))
+    cells = written(rows.select("line", F.explode("items").alias("item")).join(weights, "item"))
+    level = cells.select("line", F.array("item").alias("set"), F.col("w").cast("long").alias("sw"))
+    parts, k = [], 0
+    while max_len is None or k < max_len:
+        level = written(level)
+        if level.isEmpty():
+            break
+        k += 1
+        parts.append(level.groupBy("set", "sw").agg(F.count("*").alias("support")).withColumn("k", F.lit(k)))
+        longer = level.join(cells, "line").filter(F.col("item") > F.element_at("set", -1))
+        level = longer.select("line", F.concat("set", F.array("item")).alias("set"), (F.col("sw") + F.col("w")).cast("long").alias("sw"))
+    if not parts:
+        return baskets.sparkSession.createDataFrame([], RESULT)
+    out = parts[0]
+    for part in parts[1:]:
+        out = out.union(part)
+    heavy = out.filter(limits.heavy_column(F.col("support"), F.col("sw"), F.col("k")))
+    return heavy.select(F.array_join("set", SEPARATOR).alias("itemset"), "k", "support", "sw")

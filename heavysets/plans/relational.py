@@ -8,53 +8,68 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..model import SEPARATOR, Thresholds
-from ..storage import written
-from .sharded import Prepared, cutoff_growth_sharded, grow_groups, records_for
+from ..operators import shards
+from ..operators.grow import CUTOFF
+from ..storage import kept, written
+from .sharded import Prepared, grow_groups
 
+FOUND = "suffix array<int>, k int, support long, sw long"
 
-def grow_levels(merged: DataFrame, items: DataFrame, heavy: Callable[[Column, Column, Column], Column], start: Column | None = None, max_len: int | None = None) -> DataFrame:
+
+def grow_levels(merged: DataFrame, items: DataFrame, heavy: Callable[[Column, Column, Column], Column], start: DataFrame | None = None, max_len: int | None = None) -> DataFrame:
     """(suffix, k, support, sw): ``suffix`` holds ranks from heavy to light.
 
     merged: (ranks, n) with ranks rising; items: (rank, w). heavy(s, sw, k) is the test; it has to be one that every
-    prefix of a heavy set passes, when its items are taken in falling order of rank. start: which items may come
-    first. Each level counts items below all open suffixes at once, keeps what passes, and cuts the prefixes of
-    the next level out of this one's rows. A level is written, so the plan does not grow with the length of sets.
+    prefix of a heavy set passes, when its items are taken in falling order of rank. start: (rank) of the items that may come
+    first. A pattern goes by a number: a level's rows are (number, base, n). Each level counts the items of all
+    bases at once, keeps what passes, and cuts the next level's bases out of this one's. Levels are written, so
+    the plan does not grow with the length of sets. Joins are left to Spark, which broadcasts by the size of what was written.
     """
-    catalogue = F.broadcast(items.select(F.col("rank").alias("item"), "w"))
-    state = merged.select(F.array().cast("array<int>").alias("suffix"), F.lit(0).cast("long").alias("sw"), "ranks", "n")
+    spark = merged.sparkSession
+    weights = items.select(F.col("rank").alias("item"), "w")
+    parents = spark.range(1).select(F.lit(0).cast("long").alias("pattern"), F.array().cast("array<int>").alias("suffix"), F.lit(0).cast("long").alias("sw"))
+    state = merged.select(F.lit(0).cast("long").alias("pattern"), "ranks", "n")
     parts, k = [], 0
     while max_len is None or k < max_len:
         k += 1
-        spread = state.select("suffix", "sw", "n", F.explode("ranks").alias("item"))
-        counted = spread.groupBy("suffix", "sw", "item").agg(F.sum("n").alias("s")).join(catalogue, "item")
+        cells = state.select("pattern", "n", F.explode("ranks").alias("item"))
+        counted = cells.groupBy("pattern", "item").agg(F.sum("n").alias("s"))
         if k == 1 and start is not None:
-            counted = counted.filter(start)
+            counted = counted.join(start.select(F.col("rank").alias("item")), "item", "left_semi")
+        counted = counted.join(weights, "item").join(parents, "pattern")
         more = F.col("sw") + F.col("w")
-        found = counted.filter(heavy(F.col("s"), more, F.lit(k))).select("suffix", "item", F.concat("suffix", F.array("item")).alias("longer"), more.alias("more"), "s")
-        found = written(found)
+        passed = counted.filter(heavy(F.col("s"), more, F.lit(k)))
+        longer = F.concat("suffix", F.array("item")).alias("suffix")
+        found = written(passed.select("pattern", "item", F.monotonically_increasing_id().alias("number"), longer, more.alias("sw"), "s"))
         if found.isEmpty():
             break
-        parts.append(found.select(F.col("longer").alias("suffix"), F.lit(k).alias("k"), F.col("s").alias("support"), F.col("more").alias("sw")))
-        rows = state.withColumn("item", F.explode("ranks")).join(found.select("suffix", "item", "longer", "more"), ["suffix", "item"])
-        base = F.slice("ranks", F.lit(1), F.array_position("ranks", F.col("item")).cast("int") - 1)
-        below = rows.select(F.col("longer").alias("suffix"), F.col("more").alias("sw"), base.alias("ranks"), "n").filter(F.size("ranks") > 0)
-        state = written(below.groupBy("suffix", "sw", "ranks").agg(F.sum("n").alias("n")))
+        parts.append(found.select("suffix", F.lit(k).alias("k"), F.col("s").alias("support"), "sw"))
+        parents = found.select(F.col("number").alias("pattern"), "suffix", "sw")
+        rows = state.select("pattern", "ranks", "n", F.posexplode("ranks").alias("at", "item")).filter("at > 0")
+        below = rows.join(found.select("pattern", "item", "number"), ["pattern", "item"])
+        base = below.select(F.col("number").alias("pattern"), F.slice("ranks", F.lit(1), F.col("at")).alias("ranks"), "n")
+        state = written(base.groupBy("pattern", "ranks").agg(F.sum("n").alias("n")))
     if not parts:
-        return merged.sparkSession.createDataFrame([], "suffix array<int>, k int, support long, sw long")
+        return spark.createDataFrame([], FOUND)
     out = parts[0]
     for part in parts[1:]:
         out = out.union(part)
     return out
 
 
-def named(found: DataFrame, items: DataFrame) -> DataFrame:
-    """(itemset, k, support, sw) with the items' names in order."""
-    lookup = items.agg(F.map_from_entries(F.collect_list(F.struct("rank", "item"))).alias("m"))
-    text = F.array_join(F.array_sort(F.transform("suffix", lambda r: F.element_at("m", r))), SEPARATOR)
-    return found.crossJoin(F.broadcast(lookup)).select(text.alias("itemset"), "k", "support", "sw")
+def named(found: DataFrame, items: DataFrame, *also: str) -> DataFrame:
+    """(itemset, k, support, sw) with the items' names in order; sw is summed from the items' weights.
+
+    Names meet ranks in a join; sets are their own keys.
+    """
+    cells = found.select("suffix", "k", "support", *also, F.explode("suffix").alias("rank"))
+    met = cells.join(items.select("rank", "item", "w"), "rank")
+    text = F.array_join(F.array_sort(F.collect_list("item")), SEPARATOR).alias("itemset")
+    sets = met.groupBy("suffix", "k", "support", *also).agg(text, F.sum("w").cast("long").alias("sw"))
+    return sets.select("itemset", "k", "support", "sw", *also)
 
 
-def mine(prepared: Prepared, start: Column | None = None, max_len: int | None = None) -> DataFrame:
+def mine(prepared: Prepared, start: DataFrame | None = None, max_len: int | None = None) -> DataFrame:
     return named(grow_levels(prepared.merged, prepared.items, prepared.limits.heavy_column, start, max_len), prepared.items)
 
 
@@ -63,23 +78,14 @@ def cutoff_growth_relational(baskets: DataFrame, weights: DataFrame, thresholds:
     return mine(Prepared(baskets, weights, thresholds, **pass1_options), None, max_len)
 
 
-def hybrid(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, groups: int = 8, max_cells_per_task: int = 5_000_000, **pass1_options) -> DataFrame:
-    """Suffixes whose records would not fit a task grow level by level, the others in grouped tasks."""
-    from ..operators import shards
-
+def hybrid(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, groups: int | None = None, max_cells_per_task: int = 5_000_000, **pass1_options) -> DataFrame:
+    """Suffixes whose records would not fit a task grow level by level, the others in grouped tasks: the engine for data of unknown shape."""
     prepared = Prepared(baskets, weights, thresholds, **pass1_options)
-    cells = {r["rank"]: r["cells"] for r in shards.suffix_cells(prepared.merged, prepared.items.filter("is_suffix")).collect()}
-    large = [r for r, n in cells.items() if n > max_cells_per_task]
-    small = [r for r in prepared.suffixes if r not in set(large)]
-    owners = shards.assign_owner(small, groups, "balanced", cells)
-    from ..operators.grow import CUTOFF
-
-    local = grow_groups(prepared, shards.shard_records(prepared.merged, owners), owners, CUTOFF)
-    if not large:
-        return local
-    return local.unionByName(mine(prepared, F.col("item").isin(large)))
-
-
-ENGINES = {"sharded": cutoff_growth_sharded, "relational": cutoff_growth_relational, "hybrid": hybrid}
-
-__all__ = ["ENGINES", "cutoff_growth_relational", "grow_levels", "hybrid", "mine", "named", "records_for"]
+    cells = kept(shards.suffix_cells(prepared.merged, prepared.items.filter("is_suffix")))
+    large, small = cells.filter(F.col("cells") > max_cells_per_task), cells.filter(F.col("cells") <= max_cells_per_task)
+    n, total = small.agg(F.count("*"), F.sum("cells")).first()
+    # So many owners that the cells of one stay near the limit, even if no two of its suffixes share a basket.
+    groups = max(1, min(n, max(prepared.groups(groups), -(-2 * (total or 0) // max_cells_per_task))))
+    owners = written(shards.assign_owner(small, groups, "balanced", prepared.merged, prepared.size))
+    local = grow_groups(prepared, shards.shard_records(prepared.merged, owners, prepared.size), owners, groups, CUTOFF)
+    return local.unionByName(mine(prepared, large)) if not large.isEmpty() else local

@@ -3,39 +3,48 @@
 from __future__ import annotations
 
 import time
+import tracemalloc
+from collections.abc import Iterator
 from dataclasses import replace
+from itertools import chain
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import RESULT, SEPARATOR, Limits, Thresholds
 from ..operators import candidates as pass1
 from ..operators import encode, grow, shards
-from ..storage import written
+from ..storage import kept, written
 
 COUNTERS = "grp int, tree_nodes long, search_nodes long, peak_nodes long, peak_bytes long, records long, cells long, seconds double"
+STREAM = "grp int, rank int, item string, w long, own boolean, ranks array<int>, n long"
+#: Rows that a growth task hands on at once.
+BATCH = 4096
 
 
 class Prepared:
-    """Pass 1 and the merged baskets of one workload, written once and used by every engine."""
+    """Both passes' tables of one workload, each written once: baskets, supports, candidates, merged baskets.
+
+    The baskets are stored first where they are not, so the joins that make them run once. Pass 1 is one scan: it counts
+    items and, under the null item, baskets. What comes to the driver is three numbers.
+    """
 
     def __init__(self, baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, bound: str = "cutoff", support_rule: str = "support", cap_rule: bool = True, tie: str = "support", missing: str = "error"):
         self.spark = baskets.sparkSession
-        self.baskets, self.weights, self.thresholds = baskets, weights, thresholds
-        m = baskets.filter("size(items) > 0").count() if thresholds.unit == "frac" else 1
-        self.limits: Limits = thresholds.limits(m)
-        self.items = written(pass1.item_table(baskets, weights, self.limits, bound, support_rule, cap_rule, tie, missing))
-        # The candidates' table is what the method sends to every worker; its size is that of the catalogue.
-        rows = self.items.orderBy("rank").select("item", "w", "is_suffix", "rank").collect()
-        self.names = [r["item"] for r in rows]
-        self.item_weights = [r["w"] for r in rows]
-        self.suffixes = [r["rank"] for r in rows if r["is_suffix"]]
+        self.baskets, self.weights, self.thresholds = kept(baskets), weights, thresholds
+        self.supports = written(pass1.counted(self.baskets))
+        m, known = self.supports.agg(F.max(F.when(F.col("item").isNull(), F.col("s"))), F.count("item")).first()
+        self.limits: Limits = thresholds.limits(m or 0)
+        table = pass1.weigh(self.supports.filter("item is not null"), weights, missing)
+        found = pass1.candidates(table, self.limits, bound, weights, support_rule, cap_rule)
+        self.items = written(pass1.rank_items(found, tie, known))
+        self.size, self.suffixes = self.items.agg(F.count("*"), F.count_if("is_suffix")).first()
         self._merged: DataFrame | None = None
 
     @property
     def few(self) -> bool:
-        return len(self.names) <= encode.MAPPED
+        return self.size <= encode.MAPPED
 
     @property
     def merged(self) -> DataFrame:
@@ -44,58 +53,117 @@ class Prepared:
             self._merged = written(encode.compress_baskets(encode.encode_baskets(self.baskets, self.items, self.few)))
         return self._merged
 
-    def owners(self, groups: int, how: str = "balanced", every: bool = False) -> dict[int, int]:
-        ranks = list(range(len(self.names))) if every else self.suffixes
-        cells = None
-        if how == "balanced":
-            wanted = self.items if every else self.items.filter("is_suffix")
-            cells = {r["rank"]: r["cells"] for r in shards.suffix_cells(self.merged, wanted).collect()}
-        return shards.assign_owner(ranks, groups, how, cells)
+    def groups(self, asked: int | None, every: bool = False) -> int:
+        """Owners: as many as asked for, or as partitions of a shuffle, but no more than suffixes."""
+        most = self.size if every else self.suffixes
+        return max(1, min(asked or int(self.spark.conf.get("spark.sql.shuffle.partitions")), most))
+
+    def owners(self, groups: int, how: str = "modulo", every: bool = False) -> DataFrame:
+        """(rank, grp)"""
+        own = self.items if every else self.items.filter("is_suffix")
+        merged = self.merged if how == "balanced" else None
+        return written(shards.assign_owner(own, groups, how, merged, self.size))
+
+
+def grow_groups(prepared: Prepared, records: DataFrame, owners: DataFrame, groups: int, switches: grow.Switches, counters: bool | str = False, fold: bool = True) -> DataFrame:
+    """Heavy sets (or counters) of records (grp, ranks, n), each owner growing its own suffixes only.
+
+    An owner is a partition. It is sent the items that its records hold, by a join, and then its records, so no task
+    and no closure holds the catalogue. counters="traced" measures the bytes allocated, which slows the task.
+    """
+    limits = prepared.limits
+    records = kept(records)
+    names = [c.split()[0] for c in (COUNTERS if counters else RESULT).split(", ")]
+    held = records.select("grp", F.explode("ranks").alias("rank")).distinct()
+    own = owners.select("rank", "grp", F.lit(True).alias("own"))
+    known = held.join(prepared.items.select("rank", "item", "w"), "rank").join(own, ["rank", "grp"], "left")
+    stream = known.unionByName(records.withColumn("own", F.lit(None).cast("boolean")), allowMissingColumns=True)
+    stream = stream.select(*[c.split()[0] for c in STREAM.split(", ")])
+    dealt = stream.repartitionById(groups, F.col("grp")).sortWithinPartitions(F.col("ranks").isNotNull())
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if counters == "traced":
+            tracemalloc.start()
+        began, count = time.perf_counter(), grow.Counters()
+        items, weights, starts, grp, shipped = {}, {}, set(), None, [0, 0]
+        rows = (row for batch in batches for row in zip(*(c.to_pylist() for c in batch.columns), strict=True))
+        head = []
+        for row in rows:  # what the items are, then the records
+            grp, rank, item, w, mine, path, _ = row
+            if path is not None:
+                head.append(row)
+                break
+            items[rank], weights[rank] = item, w
+            if mine:
+                starts.add(rank)
+        if grp is None:
+            return
+
+        def paths() -> Iterator[tuple[list[int], int]]:
+            for *_, path, n in chain(head, rows):
+                shipped[0] += 1
+                shipped[1] += len(path)
+                yield path, n
+
+        out: list[tuple] = []
+        for path, s, sw in grow.walk(paths(), weights, limits, starts, switches, count, fold):
+            if not counters:
+                out.append((SEPARATOR.join(sorted(items[i] for i in path)), len(path), s, sw))
+                if len(out) == BATCH:
+                    yield _batch(out, names, RESULT)
+                    out = []
+        if counters:
+            traced = tracemalloc.get_traced_memory()[1] if counters == "traced" else count.peak * grow.NODE_BYTES
+            tracemalloc.stop()
+            out = [(grp, count.tree, count.search, count.peak, traced, *shipped, time.perf_counter() - began)]
+        yield _batch(out, names, COUNTERS if counters else RESULT)
 
+    return dealt.mapInArrow(run, COUNTERS if counters else RESULT)
 
-def grow_groups(prepared: Prepared, records: DataFrame, owners: dict[int, int], switches: grow.Switches, counters: bool = False, fold: bool = True) -> DataFrame:
-    """Heavy sets (or counters) of records (grp, ranks, n), each owner growing its own suffixes only."""
-    weights, names, limits = prepared.item_weights, prepared.names, prepared.limits
-    starts: dict[int, set] = {}
-    for rank, g in owners.items():
-        starts.setdefault(g, set()).add(rank)
 
-    def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
-        began, count = time.perf_counter(), grow.Counters()
-        rows = [(tuple(int(x) for x in r), int(n)) for r, n in zip(frame["ranks"], frame["n"], strict=True)]
-        found = list(grow.walk(rows, weights, limits, starts.get(key[0], set()), switches, count, fold))
-        if counters:
-            return pd.DataFrame([(key[0], count.tree, count.search, count.peak, count.bytes, len(rows), sum(len(r) for r, _ in rows), time.perf_counter() - began)], columns=[c.split()[0] for c in COUNTERS.split(", ")])
-        return pd.DataFrame([(SEPARATOR.join(sorted(names[i] for i in ranks)), len(ranks), s, sw) for ranks, s, sw in found], columns=["itemset", "k", "support", "sw"])
+_TYPES = {"int": pa.int32(), "long": pa.int64(), "bigint": pa.int64(), "double": pa.float64(), "string": pa.string()}
 
-    return records.groupBy("grp").applyInPandas(run, COUNTERS if counters else RESULT)
 
+def _batch(rows: list[tuple], names: list[str], schema: str) -> pa.RecordBatch:
+    kinds = [_TYPES[c.split()[1]] for c in schema.split(", ")]
+    columns = zip(*rows, strict=True) if rows else [[]] * len(names)
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=names)
 
-def records_for(prepared: Prepared, groups: int, how: str = "balanced", dedup: str = "longest", stop: str = "skip", every: bool = False, merge: bool = True) -> tuple[DataFrame, dict[int, int]]:
+
+def records_for(prepared: Prepared, groups: int, how: str = "modulo", dedup: str = "longest", stop: str = "skip", every: bool = False, merge: bool = True) -> tuple[DataFrame, DataFrame]:
+    """Records (grp, ranks, n) and owners (rank, grp)."""
     owners = prepared.owners(groups, how, every)
-    return shards.shard_records(prepared.merged, owners, dedup, stop, merge), owners
+    return shards.shard_records(prepared.merged, owners, prepared.size, dedup, stop, merge), owners
+
+
+def grown(prepared: Prepared, groups: int | None = None, how: str = "modulo", switches: grow.Switches = grow.CUTOFF, counters: bool | str = False, dedup: str = "longest", stop: str = "skip", every: bool = False) -> DataFrame:
+    """The second pass and the growth on prepared tables. ``every``: all candidates are suffixes, as in the baseline."""
+    groups = prepared.groups(groups, every)
+    records, owners = records_for(prepared, groups, how, dedup, stop, every)
+    return grow_groups(prepared, records, owners, groups, switches, counters, fold=dedup == "longest")
+
+
+def ceiling_prepared(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, support_rule: str = "support") -> Prepared:
+    return Prepared(baskets, weights, thresholds, bound="ceiling", support_rule=support_rule, cap_rule=False)
 
 
-def cutoff_growth_sharded(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, groups: int = 8, how: str = "balanced", stop: str = "skip", switches: grow.Switches = grow.CUTOFF, counters: bool = False, dedup: str = "longest", **pass1_options) -> DataFrame:
+def cutoff_growth_sharded(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, groups: int | None = None, how: str = "modulo", stop: str = "skip", switches: grow.Switches = grow.CUTOFF, counters: bool | str = False, dedup: str = "longest", **pass1_options) -> DataFrame:
     """The parallel method: two passes, then each owner grows its suffixes without any exchange. Nothing is gathered."""
-    prepared = Prepared(baskets, weights, thresholds, **pass1_options)
-    records, owners = records_for(prepared, groups, how, dedup, stop)
-    return grow_groups(prepared, records, owners, switches, counters, fold=dedup == "longest")
+    return grown(Prepared(baskets, weights, thresholds, **pass1_options), groups, how, switches, counters, dedup, stop)
 
 
-def cutoff_growth(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, switches: grow.Switches = grow.CUTOFF, counters: bool = False, **pass1_options) -> DataFrame:
+def cutoff_growth(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, switches: grow.Switches = grow.CUTOFF, counters: bool | str = False, **pass1_options) -> DataFrame:
     """The sequential method: all suffixes in one task."""
-    return cutoff_growth_sharded(baskets, weights, thresholds, 1, "modulo", switches=switches, counters=counters, **pass1_options)
+    return grown(Prepared(baskets, weights, thresholds, **pass1_options), 1, switches=switches, counters=counters)
 
 
-def ceiling_growth_sharded(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, groups: int = 8, suffix_bound: str = "mean", counters: bool = False, support_rule: str = "support", how: str = "modulo") -> DataFrame:
+def ceiling_growth_sharded(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, groups: int | None = None, suffix_bound: str = "mean", counters: bool | str = False, support_rule: str = "support", how: str = "modulo") -> DataFrame:
     """The parallel baseline: candidates by the catalogue's largest weight, records and bases for every item, tests at output."""
-    prepared = Prepared(baskets, weights, thresholds, bound="ceiling", support_rule=support_rule, cap_rule=False)
-    records, owners = records_for(prepared, groups, how, every=True)
-    return grow_groups(prepared, records, owners, replace(grow.CEILING, bound=suffix_bound), counters)
+    prepared = ceiling_prepared(baskets, weights, thresholds, support_rule)
+    return grown(prepared, groups, how, replace(grow.CEILING, bound=suffix_bound), counters, every=True)
 
 
-def ceiling_growth(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, suffix_bound: str = "mean", counters: bool = False, support_rule: str = "support") -> DataFrame:
+def ceiling_growth(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, suffix_bound: str = "mean", counters: bool | str = False, support_rule: str = "support") -> DataFrame:
     """The sequential baseline."""
     return ceiling_growth_sharded(baskets, weights, thresholds, 1, suffix_bound, counters, support_rule)
 
@@ -103,4 +171,5 @@ def ceiling_growth(baskets: DataFrame, weights: DataFrame, thresholds: Threshold
 def shard_volume(prepared: Prepared, groups: int, how: str = "modulo", every: bool = False, dedup: str = "longest") -> DataFrame:
     """(grp, records, cells): what pass 2 ships to each owner, before equal records merge."""
     records, _ = records_for(prepared, groups, how, dedup, every=every, merge=False)
-    return records.groupBy("grp").agg(F.sum("n").cast("long").alias("records"), F.sum(F.col("n") * F.size("ranks")).cast("long").alias("cells"))
+    cells = F.sum(F.col("n") * F.size("ranks")).cast("long").alias("cells")
+    return records.groupBy("grp").agg(F.sum("n").cast("long").alias("records"), cells)

@@ -1,4 +1,7 @@
-"""The experiments' workloads on the given tables: baskets, weights and thresholds by name."""
+"""The experiments' workloads on the given tables: baskets, weights and thresholds by name.
+
+A workload's baskets are written once: the joins that make them run once, whatever reads them after.
+"""
 
 from __future__ import annotations
 
@@ -12,6 +15,7 @@ from ..model import Thresholds
 from ..operators.candidates import item_support
 from ..operators.encode import baskets_from
 from ..sources.tables import read_table
+from ..storage import written
 
 TOP_WORDS = 1000
 
@@ -87,8 +91,8 @@ def top_words(tokens: DataFrame, n: int = TOP_WORDS) -> DataFrame:
 
 def text_baskets(tokens: DataFrame, n: int = TOP_WORDS) -> tuple[DataFrame, DataFrame]:
     """Texts as baskets of the top words, and the words' counts."""
-    top = top_words(tokens, n)
-    return baskets_from(tokens.join(F.broadcast(top.select("item")), "item"), "tid", "item"), top
+    top = written(top_words(tokens, n))
+    return written(baskets_from(tokens.join(F.broadcast(top.select("item")), "item"), "tid", "item")), top  # n words
 
 
 def text_total(tokens: DataFrame) -> DataFrame:
@@ -122,7 +126,7 @@ def page_terms(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _random(baskets: Callable, lo: int, hi: int) -> Callable:
     def made(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-        b = baskets(spark, sf_dir)
+        b = written(baskets(spark, sf_dir))
         return b, W.weights_random(_items_of(b), lo, hi)
 
     return made
@@ -130,7 +134,7 @@ def _random(baskets: Callable, lo: int, hi: int) -> Callable:
 
 def _texts(lang: str | None, scheme: str, lo: int, hi: int) -> Callable:
     def made(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-        tokens = words(spark, sf_dir, lang)
+        tokens = written(words(spark, sf_dir, lang))
         b, top = text_baskets(tokens)
         if scheme == "tfidf":
             return b, W.weights_tfidf(top, text_total(tokens), lo, hi)
@@ -140,12 +144,12 @@ def _texts(lang: str | None, scheme: str, lo: int, hi: int) -> Callable:
 
 
 def _profile_idf(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    b = customer_profiles(spark, sf_dir)
+    b = written(customer_profiles(spark, sf_dir))
     return b, W.weights_idf(item_support(b), 1000, 2000)
 
 
 def _turn_idf(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    b, top = text_baskets(turns(spark, sf_dir))
+    b, top = text_baskets(written(turns(spark, sf_dir)))
     return b, W.weights_idf(top.select("item", F.col("df").alias("s")), 1000, 2000)
 
 
@@ -168,7 +172,7 @@ WORKLOADS: dict[str, tuple[Callable, Thresholds]] = {
     "words_all": (_texts(None, "tfidf", 2000, 4000), _share(0.3, 2.1, 1.0)),
     "words_en": (_texts("en", "tfidf", 2000, 4000), _share(0.5, 1.3, 1.2)),
     "words_en_idf": (_texts("en", "idf", 1000, 2000), _share(0.3, 1.0, 0.6)),
-    "brandtype_price": (lambda s, d: (order_brandtypes(s, d), brandtype_prices(s, d)), _share(0.0005, 0.94, 0.0005)),
+    "brandtype_price": (lambda s, d: (written(order_brandtypes(s, d)), brandtype_prices(s, d)), _share(0.0005, 0.94, 0.0005)),
     "embedding_dims": (_random(embedding_dims, 1000, 2000), _share(0.05, 1.3, 0.1)),
     "user_weeks": (_random(user_weeks, 1000, 2000), _share(0.1, 1.2, 0.2)),
     "turns": (_turn_idf, _share(0.1, 1.0, 0.15)),

@@ -14,6 +14,7 @@ from .operators.grow import CEILING, CUTOFF, Switches
 from .plans import baselines, relational, sharded
 from .plans.workloads import WORKLOADS, _random, customer_profiles, order_names
 from .sources.tables import toy_baskets, toy_weights
+from .storage import kept
 
 Query = Callable[[SparkSession, str], DataFrame]
 TOY = Thresholds(4, 1.2, 4)
@@ -181,22 +182,13 @@ def _measures() -> None:
 def _background() -> None:
     _add("plain_frequent_names", lambda s, d: baselines.plain_frequent(order_names(s, d), 60), oracles.mined(oracles.NAMES, "SELECT DISTINCT item, 1 AS w FROM b", Thresholds(60, 0, 0)) + "SELECT itemset, CAST(k AS INTEGER) AS k, CAST(support AS BIGINT) AS support FROM heavy")
 
-    def multi(spark: SparkSession, sf_dir: str, max_len: int | None = None) -> DataFrame:
+    def multi(spark: SparkSession, sf_dir: str) -> DataFrame:
         """Each item's own threshold: four fifths of its support, 75 at least."""
-        b = customer_profiles(spark, sf_dir)
-        mis = pass1.item_support(b).select("item", F.greatest(F.lit(75).cast("long"), F.floor(F.col("s") * 4 / 5).cast("long")).alias("mis"))
-        return baselines.multi_minsup(b, mis, max_len)
-
-    sql = f"""
-        WITH b AS (SELECT DISTINCT tid, item FROM ({oracles.PROFILES}) WHERE item IS NOT NULL),
-        m AS (SELECT item, greatest(75, count(*) * 4 // 5) AS mis FROM b GROUP BY item),
-        s1 AS (SELECT b.item AS itemset, 1 AS k, count(*) AS support, any_value(mis) AS mis FROM b JOIN m ON b.item = m.item GROUP BY b.item),
-        s2 AS (SELECT x.item || '|' || y.item AS itemset, 2 AS k, count(*) AS support, any_value(least(mx.mis, my.mis)) AS mis FROM b x JOIN b y ON x.tid = y.tid AND x.item < y.item JOIN m mx ON mx.item = x.item JOIN m my ON my.item = y.item GROUP BY x.item, y.item),
-        s3 AS (SELECT x.item || '|' || y.item || '|' || z.item AS itemset, 3 AS k, count(*) AS support, any_value(least(mx.mis, my.mis, mz.mis)) AS mis
-            FROM b x JOIN b y ON x.tid = y.tid AND x.item < y.item JOIN b z ON z.tid = y.tid AND y.item < z.item JOIN m mx ON mx.item = x.item JOIN m my ON my.item = y.item JOIN m mz ON mz.item = z.item GROUP BY x.item, y.item, z.item)
-        SELECT itemset, CAST(k AS INTEGER) AS k, CAST(support AS BIGINT) AS support FROM (SELECT * FROM s1 UNION ALL SELECT * FROM s2 UNION ALL SELECT * FROM s3) WHERE support >= mis"""
-    _add("multi_minsup_profile", lambda s, d: multi(s, d, 3), sql)  # as far as the SQL goes
-    _add("multi_minsup_profile_all", multi)
+        b = kept(customer_profiles(spark, sf_dir))
+        least = F.greatest(F.lit(75).cast("long"), F.floor(F.col("s") * 4 / 5).cast("long"))
+        return baselines.multi_minsup(b, pass1.item_support(b).select("item", least.alias("mis")))
+
+    _add("multi_minsup_profile", multi, oracles.own_thresholds(oracles.PROFILES, "greatest(75, count(*) * 4 // 5)"))
 
 
 for _part in (_mining, _toy, _measures, _background):

@@ -287,7 +287,7 @@ def basket_length_profile(s, d):
 @query(f"WITH {WEEKS}, w AS ({WEEK_W}), r AS (SELECT tid, item, row_number() OVER (PARTITION BY tid ORDER BY w DESC, item) AS q FROM b JOIN w USING (item)) SELECT tid, item FROM r WHERE q = 1")
 def heaviest_item_per_basket(s, d):
     b, w = weeks(s, d)
-    return A.long_form(b).join(F.broadcast(w), "item").groupBy("tid").agg(F.min_by("item", F.struct(-F.col("w"), "item")).alias("item"))
+    return A.long_form(b).join(w, "item").groupBy("tid").agg(F.min_by("item", F.struct(-F.col("w"), "item")).alias("item"))
 
 
 @query("SELECT c_mktsegment, r_name, CAST(count(*) AS BIGINT) AS n, CAST(grouping(c_mktsegment) AS INTEGER) AS g1, CAST(grouping(r_name) AS INTEGER) AS g2 FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (c_mktsegment, r_name)")
@@ -411,19 +411,14 @@ def support_of_sets(s, d):
     return A.support_of(L.user_weeks(s, d), sets)
 
 
-@query(f"""WITH {WEEKS}, p AS (SELECT x.item AS antecedent, y.item AS consequent, count(*) AS n FROM b x JOIN b y ON x.tid = y.tid AND x.item <> y.item GROUP BY 1, 2),
-    h AS (SELECT itemset FROM ({week_sql()} SELECT * FROM heavy) WHERE k = 2), c AS (SELECT item, count(*) AS n FROM b GROUP BY item)
-    SELECT antecedent, consequent, CAST(p.n AS BIGINT) AS support, p.n / CAST(a.n AS DOUBLE) AS confidence, CAST(p.n AS DOUBLE) * (SELECT count(DISTINCT tid) FROM b) / (a.n * z.n) AS lift
-    FROM p JOIN c a ON a.item = antecedent JOIN c z ON z.item = consequent
-    WHERE least(antecedent, consequent) || '|' || greatest(antecedent, consequent) IN (SELECT itemset FROM h) AND p.n / CAST(a.n AS DOUBLE) >= 0.5""")
+@query(week_sql() + """, fs AS (SELECT array_to_string(list_sort(string_split(key, '|')), '|') AS itemset, support FROM f),
+    h AS (SELECT itemset, support, string_split(itemset, '|') AS x, k FROM heavy WHERE k > 1),
+    r AS (SELECT itemset, support, k, x, unnest(range(1, CAST(2 ** k - 1 AS BIGINT))) AS mask FROM h),
+    t AS (SELECT support, array_to_string(list_filter(x, lambda e, i: (mask >> (i - 1)) & 1 = 1), '|') AS antecedent, array_to_string(list_filter(x, lambda e, i: (mask >> (i - 1)) & 1 = 0), '|') AS consequent FROM r)
+    SELECT antecedent, consequent, CAST(t.support AS BIGINT) AS support, t.support / CAST(a.support AS DOUBLE) AS confidence, CAST(t.support AS DOUBLE) * (SELECT count(DISTINCT tid) FROM b) / (a.support * z.support) AS lift
+    FROM t JOIN fs a ON a.itemset = antecedent JOIN fs z ON z.itemset = consequent WHERE t.support / CAST(a.support AS DOUBLE) >= 0.5""")
 def rules_weeks(s, d):
-    b = L.user_weeks(s, d)
-    return A.weighted_rules(week_sets(s, d).filter("k <= 2"), b, b.count(), 0.5)
-
-
-@query()
-def rules_weeks_all(s, d):
-    """Rules from heavy sets of every length; ``rules_weeks`` goes as far as its SQL."""
+    """Rules from heavy sets of every length; antecedents need not be heavy."""
     b = L.user_weeks(s, d)
     return A.weighted_rules(week_sets(s, d), b, b.count(), 0.5)
 
@@ -464,24 +459,14 @@ def baskets_around_purchase(s, d):
 PRICE = "SELECT p_brand, date_trunc('month', l_shipdate) AS since, CAST(floor(sum(CAST(round(l_extendedprice * 100) AS BIGINT)) / sum(CAST(l_quantity AS BIGINT))) AS BIGINT) AS w FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1, 2"
 
 
-@query(f"""WITH v AS ({PRICE}), o AS (SELECT o_orderkey, o_orderdate AS at, p_brand FROM orders JOIN lineitem ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey WHERE o_orderkey % 20 = 0)
+@query(f"""WITH v AS ({PRICE}), o AS (SELECT o_orderkey, o_orderdate AS at, p_brand FROM orders JOIN lineitem ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey)
     SELECT o.o_orderkey, o.p_brand, v.w FROM o ASOF LEFT JOIN v ON o.p_brand = v.p_brand AND o.at >= v.since""")
 def weights_asof_order(s, d):
-    """Each twentieth order's brands with the price that was the latest at its date."""
-    return _asof_order(s, d, table(s, d, "orders").filter("o_orderkey % 20 = 0"))
-
-
-@query()
-def weights_asof_all_orders(s, d):
     """Every order's brands with the price that was the latest at its date."""
-    return _asof_order(s, d, table(s, d, "orders"))
-
-
-def _asof_order(s, d, orders):
     line, part = table(s, d, "lineitem"), table(s, d, "part").select("p_partkey", "p_brand")
     sold = line.join(part, F.col("l_partkey") == F.col("p_partkey"))
     price = sold.groupBy("p_brand", F.date_trunc("month", "l_shipdate").cast("timestamp_ntz").alias("since")).agg(F.floor(F.sum(F.round(F.col("l_extendedprice") * 100).cast("long")) / F.sum(F.col("l_quantity").cast("long"))).cast("long").alias("w"))
-    orders = orders.select("o_orderkey", F.col("o_orderdate").alias("at"))
+    orders = table(s, d, "orders").select("o_orderkey", F.col("o_orderdate").alias("at"))
     rows = orders.join(sold.select("l_orderkey", "p_brand"), F.col("o_orderkey") == F.col("l_orderkey")).select("o_orderkey", "at", "p_brand")
     return A.asof(rows, price, "p_brand", "at", "since", "w").select("o_orderkey", "p_brand", "w")
 
@@ -598,7 +583,7 @@ def rare_item_compare(s, d):
     }
     out = None
     for name, sets in found.items():
-        held = sets.withColumn("item", F.explode(F.split("itemset", r"\|"))).join(F.broadcast(rare), "item", "left_semi").select("itemset").distinct()
+        held = sets.withColumn("item", F.explode(F.split("itemset", r"\|"))).join(rare, "item", "left_semi").select("itemset").distinct()
         row = sets.agg(F.count("*").alias("sets")).crossJoin(held.agg(F.count("*").alias("with_rare_item"))).select(F.lit(name).alias("model"), "sets", "with_rare_item")
         out = row if out is None else out.union(row)
     return out
@@ -614,17 +599,8 @@ def subsets_table(s, d):
     return s.sql("SELECT f.itemset, f.k, count(*) AS support FROM week_baskets b, LATERAL set_subsets(b.items, 2) f GROUP BY f.itemset, f.k")
 
 
-@query(week_sql() + "SELECT itemset, support * sw / (1000.0 * k) AS wsup FROM heavy WHERE k <= 2")
-def wsup_sql_function(s, d):
-    from .functions.sqlapi import register
-
-    register(s)
-    week_sets(s, d).createOrReplaceTempView("heavy_sets")
-    return s.sql("SELECT itemset, weighted_support(support, sw, k) AS wsup FROM heavy_sets WHERE k <= 2")
-
-
 @query(week_sql() + "SELECT itemset, support * sw / (1000.0 * k) AS wsup FROM heavy")
-def wsup_sql_function_all(s, d):
+def wsup_sql_function(s, d):
     from .functions.sqlapi import register
 
     register(s)

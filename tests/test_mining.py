@@ -4,11 +4,11 @@ import itertools
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
 from heavysets.model import Limits, Thresholds
 from heavysets.operators import candidates as pass1
 from heavysets.operators.grow import CEILING, CUTOFF, Counters, Switches, walk
-from heavysets.operators.shards import assign_owner
 from heavysets.operators.trie import TailTrie
 from heavysets.plans import baselines, relational, sharded
 from heavysets.sources.tables import toy_baskets, toy_weights
@@ -45,7 +45,7 @@ def local(baskets, weights, limits, switches=CUTOFF, bound="cutoff", rule="suppo
     kept.sort(key=lambda i: (weights[i], -s[i] if tie == "support" else 0, i))
     rank = {i: r for r, i in enumerate(kept)}
     starts = [rank[i] for i in kept if i in heavy or bound == "ceiling"]
-    owner = assign_owner(starts, groups)
+    owner = {r: r % groups for r in starts}
     out = {}
     for g in range(groups):
         rows = []
@@ -83,7 +83,7 @@ def test_random_instances(block):
             assert local(baskets, weights, limits, tie=tie) == truth
         assert local(baskets, weights, limits, groups=3) == truth
         assert local(baskets, weights, limits, rule="both", cap=False, groups=2) == truth
-        for switches in (Switches(prune_suffix=False), Switches(stop_on_weight=False), Switches(keep_mean=False), Switches(every=False, prune_suffix=False, stop_on_weight=False, keep_mean=False)):
+        for switches in (Switches(prune_suffix=False), Switches(prune_suffix=False, bound="support"), Switches(stop_on_weight=False), Switches(keep_mean=False), Switches(every=False, prune_suffix=False, stop_on_weight=False, keep_mean=False)):
             assert local(baskets, weights, limits, switches) == truth
         assert local(baskets, weights, limits, CEILING, "ceiling", cap=False) == truth
         assert local(baskets, weights, limits, CEILING, "ceiling", cap=False, groups=2) == truth
@@ -160,6 +160,8 @@ ENGINES = {
     "levelwise": lambda b, w, t: baselines.levelwise_ceiling(b, w, t),
     "filtered": lambda b, w, t: baselines.filter_after_frequent(b, w, t),
     "exploded": lambda b, w, t: baselines.explode_subsets(b, w, t, 6),
+    "exhaustive": lambda b, w, t: baselines.exhaustive(b, w, t),
+    "balanced": lambda b, w, t: sharded.cutoff_growth_sharded(b, w, t, 3, "balanced"),
 }
 
 
@@ -190,23 +192,94 @@ def test_wide_catalogue_uses_the_long_form(spark):
     assert _sets(sharded.cutoff_growth_sharded(b, w, t, 5)) == _sets(baselines.explode_subsets(b, w, t, 3)) == _sets(relational.mine(p))
 
 
+def _catalogue(spark, n):
+    """Rows that share a tid, null tids, repeated and null items, over a catalogue of n items."""
+    b = spark.range(n).selectExpr(
+        "CASE WHEN id % 5 = 0 THEN NULL WHEN id % 5 = 1 THEN 7 ELSE id END AS tid",
+        f"array(concat('i', id), concat('i', (id + 1) % {n}), concat('i', id), NULL, concat('i', (id + 2) % {n})) AS items",
+    )
+    w = spark.range(n).selectExpr("concat('i', id) AS item", "cast(1000 + id % 7 AS bigint) AS w")
+    return b, w
+
+
+def test_both_encodings_give_the_same(spark):
+    from heavysets.operators import encode
+    from heavysets.storage import written
+
+    for n in (255, 256, 257):
+        b, w = _catalogue(spark, n)
+        t = Thresholds(2, 1, 0)
+        p = sharded.Prepared(b, w, t)
+        assert p.size == n and p.few == (n <= 256)
+        rows = [sorted((str(r["tid"]), r["ranks"]) for r in encode.encode_baskets(p.baskets, p.items, mapped).collect()) for mapped in (True, False)]
+        assert rows[0] == rows[1] and len(rows[0]) == n and all(len(r) == len(set(r)) == 3 for _, r in rows[0])
+        assert _sets(sharded.grown(p, 4)) == _sets(relational.mine(p)) == _sets(baselines.explode_subsets(b, w, t))
+    same = written(spark.createDataFrame([(1, ["a", "b"]), (1, ["b", "c"])], "tid long, items array<string>"))
+    ranks = spark.createDataFrame([("a", 0), ("b", 1), ("c", 2)], "item string, rank int")
+    for mapped in (True, False):
+        assert sorted(r["ranks"] for r in encode.encode_baskets(same, ranks, mapped).collect()) == [[0, 1], [1, 2]]
+
+
+def test_owners_by_array_and_by_join(spark):
+    from heavysets.operators import shards
+
+    b, w = _catalogue(spark, 60)
+    p = sharded.Prepared(b, w, Thresholds(2, 1.003, 0))
+    assert 0 < p.suffixes < p.size
+    for how in ("modulo", "balanced"):
+        owners = p.owners(7, how)
+        assert owners.count() == p.suffixes and {r["grp"] for r in owners.collect()} == set(range(7))
+        for dedup in ("longest", "per_suffix"):
+            for stop in ("skip", "literal"):
+                got = []
+                for f in (shards._spots_by_array(p.merged, owners, p.size, dedup, stop), shards._spots_by_join(p.merged, owners, dedup, stop)):
+                    got.append(sorted((r["ranks"], r["grp"], r["p"], r["n"]) for r in f.collect()))
+                assert got[0] == got[1] and got[0]
+
+
 def test_plans(spark, tmp_path):
+    from heavysets.operators import encode, shards
+
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
     toy_baskets(spark).write.parquet(str(tmp_path / "b"))
     b = spark.read.parquet(str(tmp_path / "b"))
-    text = pass1.item_support(b)._jdf.queryExecution().executedPlan().toString()
+    text = plan(pass1.item_support(b))
     assert text.count("Exchange") == 1 and "ReadSchema: struct<items" in text and "Python" not in text
+    assert plan(pass1.counted(b)).count("Exchange") == 1
     p = sharded.Prepared(b, toy_weights(spark), TOY)
-    from heavysets.operators import encode
-
-    text = encode.encode_baskets(b, p.items, True)._jdf.queryExecution().executedPlan().toString()
-    assert "CartesianProduct" not in text and "Python" not in text
+    text = plan(encode.encode_baskets(b, p.items, True))
+    assert "CartesianProduct" not in text and "Exchange hash" not in text and "Python" not in text
+    wide, w = _catalogue(spark, 3000)
+    p = sharded.Prepared(wide, w, Thresholds(1, 1, 0))
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "1000")
+    try:  # beyond the threshold nothing that grows with the catalogue is broadcast, and no plan holds it
+        for df in (encode.encode_baskets(p.baskets, p.items, False), shards._spots_by_join(p.merged, p.owners(8), "longest", "skip"), relational.named(p.merged.select(F.col("ranks").alias("suffix"), F.lit(1).alias("k"), F.col("n").alias("support")), p.items)):
+            assert "BroadcastHashJoin" not in plan(df) and len(plan(df)) < 20_000
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
+def test_a_hundred_thousand_candidates(spark):
+    """Ranks by range, no literal for a rank, nothing of the catalogue on the driver."""
+    n = 120_000
+    b = spark.range(n).selectExpr("id AS tid", f"array(concat('i', id), concat('i', (id + 1) % {n}), 'top') AS items")
+    w = spark.range(n).selectExpr("concat('i', id) AS item", "cast(1000 + id % 7 AS bigint) AS w").union(spark.sql("SELECT 'top', 1500L"))
+    p = sharded.Prepared(b, w, Thresholds(2, 1, 0))
+    assert p.size == n + 1
+    ranks = p.items.selectExpr("count(distinct rank)", "min(rank)", "max(rank)", "count_if(item = 'top' and rank = 120000)").first()
+    assert tuple(ranks) == (n + 1, 0, n, 1)
+    found = sharded.grown(p, 8)
+    by = {r["k"]: (r["n"], r["s"]) for r in found.groupBy("k").agg(F.count("*").alias("n"), F.sum("support").alias("s")).collect()}
+    assert by == {1: (n + 1, 3 * n), 2: (n, 2 * n)}
+    assert relational.mine(p).count() == 2 * n + 1
 
 
 def test_ranks(spark):
     table = pass1.weighted_support(toy_baskets(spark), toy_weights(spark))
     dense = {r["item"]: r["rank"] for r in pass1.rank_items(table).collect()}
-    loose = {r["item"]: r["rank"] for r in pass1.rank_items(table, dense=False).collect()}
-    assert sorted(dense, key=dense.get) == sorted(loose, key=loose.get)
+    dealt = {r["item"]: r["rank"] for r in pass1.rank_items(table, rows=None).collect()}
+    assert dense == dealt and sorted(dense.values()) == list(range(len(dense)))
 
 
 def test_text_sources(spark, tmp_path):

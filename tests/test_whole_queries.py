@@ -31,7 +31,7 @@ def test_asof_prices_of_all_orders(spark, tmp_path):
                 past = [m for m in sums[brand[part]] if m <= at]
                 a, b = sums[brand[part]][max(past)] if past else (0, 1)
                 want.append((key, brand[part], a // b if past else None))
-    got = [tuple(r) for r in entry.queries()["weights_asof_all_orders"](spark, str(tmp_path)).collect()]
+    got = [tuple(r) for r in entry.queries()["weights_asof_order"](spark, str(tmp_path)).collect()]
     order = lambda r: (r[0], r[1], r[2] or -1)
     assert sorted(got, key=order) == sorted(want, key=order)
 
@@ -64,7 +64,7 @@ def test_own_thresholds_have_no_longest_set(spark):
     mis = {x: max(75, s * 4 // 5) for x, s in single.items()}
     loose = _brute(baskets, lambda x, s: s >= 75)
     want = {x: s for x, s in loose.items() if s >= min(mis[i] for i in x.split("|"))}
-    got = {r["itemset"]: r["support"] for r in entry.queries()["multi_minsup_profile_all"](spark, SMOKE).collect()}
+    got = {r["itemset"]: r["support"] for r in entry.queries()["multi_minsup_profile"](spark, SMOKE).collect()}
     assert got == want and max(x.count("|") for x in want) >= 3
 
 
@@ -115,9 +115,9 @@ def test_rules_and_weighted_supports_of_all_lengths(spark):
                 right = [x for x in parts if x not in left]
                 if support / held(left) >= 0.5:
                     want["|".join(left), "|".join(right)] = (support, round(support / held(left), 9), round(support * len(baskets) / (held(left) * held(right)), 9))
-    got = {(r["antecedent"], r["consequent"]): (r["support"], round(r["confidence"], 9), round(r["lift"], 9)) for r in entry.queries()["rules_weeks_all"](spark, SMOKE).collect()}
+    got = {(r["antecedent"], r["consequent"]): (r["support"], round(r["confidence"], 9), round(r["lift"], 9)) for r in entry.queries()["rules_weeks"](spark, SMOKE).collect()}
     assert got == want
-    wsup = {r["itemset"]: round(r["wsup"], 6) for r in entry.queries()["wsup_sql_function_all"](spark, SMOKE).collect()}
+    wsup = {r["itemset"]: round(r["wsup"], 6) for r in entry.queries()["wsup_sql_function"](spark, SMOKE).collect()}
     assert wsup == {x: round(s * sw / (1000.0 * (x.count("|") + 1)), 6) for x, (s, sw) in heavy.items()}
 
 
