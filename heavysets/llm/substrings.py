@@ -77,29 +77,34 @@ def anchors(words: np.ndarray, least: int) -> np.ndarray:
     return out
 
 
-CHUNKS = "doc_id long, key long, digest long, at long, words long, local boolean"
+PLACE = "struct<doc_id:long,at:long,words:long>"
+CHUNKS = f"doc_id long, key long, digest long, at long, words long, others array<{PLACE}>"
 
 
-def settled_here(docs: np.ndarray, at: np.ndarray, *digests: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Places whose digests another document of smaller id has among these rows, and the place of its first such row.
+def folded(docs: np.ndarray, at: np.ndarray, words: np.ndarray, digests: list[np.ndarray], fold: bool) -> list[pa.Array]:
+    """The columns doc_id, digests, at, words and others; rows of equal digests are one row, the first's, with the others in an array.
 
-    They need not travel to be settled, so of a passage that is in very many documents few rows meet in one task.
+    So of a passage that is in very many documents one row for each slice of texts travels.
     """
     order = np.argsort(digests[0], kind="stable")
     same = digests[0][order[1:]] == digests[0][order[:-1]]
-    several = order[np.append(same, False) | np.append(False, same)]
+    near = np.append(same, False) | np.append(False, same) if fold and len(order) else np.zeros(len(order), dtype=bool)
+    lone, several = order[~near], order[near]
     several = several[np.lexsort((at[several], docs[several], *[d[several] for d in digests]))]
     head = np.ones(len(several), dtype=bool)
     head[1:] = np.any([d[several[1:]] != d[several[:-1]] for d in digests], axis=0)
-    first = several[np.flatnonzero(head)[np.cumsum(head) - 1]] if len(several) else several
-    later = docs[first] < docs[several]
-    return several[later], first[later]
+    rows, members = np.concatenate((lone, several[head])), several[~head]
+    sizes = np.diff(np.append(np.flatnonzero(head), len(several))) - 1
+    offsets = np.concatenate((np.zeros(len(lone) + 1, dtype=np.int32), np.cumsum(sizes, dtype=np.int32)))
+    places = pa.StructArray.from_arrays([pa.array(c[members]) for c in (docs, at, words)], names=["doc_id", "at", "words"])
+    others = pa.ListArray.from_arrays(pa.array(offsets), places)
+    return [*(pa.array(c[rows]) for c in (docs, *digests, at, words)), others]
 
 
-def chunk_table(docs: DataFrame, least: int, settle: bool = False) -> DataFrame:
+def chunk_table(docs: DataFrame, least: int, fold: bool = False) -> DataFrame:
     """doc_id, key (anchor), digest of the bytes, at (begin and length in bytes) and words (first window and number of windows) of each chunk.
 
-    With ``settle``, chunks that an earlier document among the same rows has are local: key is that document, digest its place.
+    With ``fold``, equal chunks of texts that are read together are one row.
     """
     bounded_batches(docs.sparkSession)
 
@@ -122,22 +127,18 @@ def chunk_table(docs: DataFrame, least: int, settle: bool = False) -> DataFrame:
                 a, b, t = begin[j], end[j + count + least - 2], text[j]
                 digest = xxhash.xxh3_64_digest
                 e = np.frombuffer(b"".join([digest(joined[x:y]) for x, y in zip(a.tolist(), b.tolist(), strict=True)]), dtype="<i8").copy()
-                doc, key, at = ids[start + t], keys[heads].view(np.int64), (a - starts[t]) << 32 | (b - a)
-                local = np.zeros(len(e), dtype=bool)
-                if settle:
-                    here, first = settled_here(doc, at, e, key)
-                    local[here], key[here], e[here] = True, doc[first], at[first]
-                columns = [doc, key, e, at, (j - np.searchsorted(text, t)) << 32 | count, local]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["doc_id", "key", "digest", "at", "words", "local"])
+                place, count = (a - starts[t]) << 32 | (b - a), (j - np.searchsorted(text, t)) << 32 | count
+                columns = folded(ids[start + t], place, count, [keys[heads].view(np.int64), e], fold)
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "key", "digest", "at", "words", "others"])
 
     return docs.mapInArrow(run, CHUNKS)
 
 
-WINDOWS = "doc_id long, h1 long, h2 long, at long, words long, local boolean"
+WINDOWS = f"doc_id long, h1 long, h2 long, at long, words long, others array<{PLACE}>"
 
 
-def window_table(rows: DataFrame, least: int, settle: bool = False) -> DataFrame:
-    """doc_id, 128-bit digest, at and words of each window in the chunks (_chunks, an array of words) of the rows' texts; local ones as in ``chunk_table``."""
+def window_table(rows: DataFrame, least: int, fold: bool = False) -> DataFrame:
+    """doc_id, 128-bit digest, at and words of each window in the chunks (_chunks, an array of words) of the rows' texts, folded as in ``chunk_table``."""
     bounded_batches(rows.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -158,23 +159,16 @@ def window_table(rows: DataFrame, least: int, settle: bool = False) -> DataFrame
                 a, b = begin[origin[t] + j], end[origin[t] + j + least - 1]
                 digest = xxhash.xxh3_128_digest
                 h = np.frombuffer(b"".join([digest(joined[x:y]) for x, y in zip(a.tolist(), b.tolist(), strict=True)]), dtype="<i8").reshape(-1, 2)
-                doc, h1, h2, at = ids[t], h[:, 0].copy(), h[:, 1].copy(), (a - starts[t]) << 32 | (b - a)
-                local = np.zeros(len(at), dtype=bool)
-                if settle:
-                    here, first = settled_here(doc, at, h1, h2)
-                    local[here], h1[here], h2[here] = True, doc[first], at[first]
-                columns = [doc, h1, h2, at, j << 32 | 1, local]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["doc_id", "h1", "h2", "at", "words", "local"])
+                columns = folded(ids[t], (a - starts[t]) << 32 | (b - a), j << 32 | 1, [h[:, 0].copy(), h[:, 1].copy()], fold)
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "h1", "h2", "at", "words", "others"])
 
     return rows.select("doc_id", "text", "_chunks").mapInArrow(run, WINDOWS)
 
 
-def first_of_all(found: DataFrame) -> DataFrame:
-    """Local rows take over what was found of the row that they were settled by; the others stay as they are."""
-    known = found.filter("not local").select(F.col("doc_id").alias("_doc"), F.col("at").alias("_at"), F.col("first").alias("_first"), F.col("origin").alias("_origin")).distinct()
-    here = found.filter("local").join(known.hint("merge"), (F.col("first") == F.col("_doc")) & (F.col("origin") == F.col("_at")), "left")
-    fields = ["doc_id", "at", "words"]
-    return found.filter("not local").select(*fields, "first", "origin").unionByName(here.select(*fields, F.coalesce("_first", "first").alias("first"), F.coalesce("_origin", "origin").alias("origin")))
+def unfolded(rows: DataFrame, *also: str) -> DataFrame:
+    """A row for each place, with doc_id, at and words of its own."""
+    own = F.struct("doc_id", "at", "words").cast(PLACE)
+    return rows.select(F.explode(F.concat(F.array(own), "others")).alias("_place"), *also).select("_place.*", *also)
 
 
 def repeated_spans(docs: DataFrame, least: int = LEAST, within: bool = False) -> DataFrame:
@@ -186,31 +180,27 @@ def repeated_spans(docs: DataFrame, least: int = LEAST, within: bool = False) ->
     doc_id count as one document, so that none of them is a repeat of another. An empty table gives an empty result.
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text")).filter("doc_id is not null and text is not null")
-    # Local rows are spread by place: nothing is left to be asked of them.
-    spread = lambda key: F.when(F.col("local"), F.xxhash64("doc_id", "at")).otherwise(F.col(key))
-    equal = Window.partitionBy("deal", "local", "digest").orderBy("doc_id", "at")
-    keyed = Window.partitionBy("deal", "local").orderBy("digest").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    chunks = chunk_table(rows, least, not within).withColumn("deal", spread("key"))
-    chunks = chunks.withColumn("first", F.first("doc_id").over(equal)).withColumn("origin", F.first("at").over(equal)).withColumn("nth", F.row_number().over(equal))
-    several = F.count("*").over(keyed) > 1 if within else F.min("doc_id").over(keyed) < F.max("doc_id").over(keyed)
+    equal = Window.partitionBy("key", "digest").orderBy("doc_id", "at")
+    keyed = Window.partitionBy("key").orderBy("digest").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    chunks = chunk_table(rows, least, not within)
+    chunks = chunks.withColumn("first", F.first("doc_id").over(equal)).withColumn("origin", F.first("at").over(equal))
+    last = F.when(F.size("others") > 0, F.array_max(F.col("others.doc_id"))).otherwise(F.col("doc_id"))
+    several = F.count("*").over(keyed) > 1 if within else F.min("doc_id").over(keyed) < F.max(F.greatest(last, "doc_id")).over(keyed)
     mixed = F.lit(True) if within else F.min("digest").over(keyed) < F.max("digest").over(keyed)
-    chunks = chunks.withColumn("several", several).withColumn("mixed", mixed).filter("several or local")
-    # The first of equal chunks stands for all of them among the windows.
-    settled = F.lit(False) if within else F.col("local") | (F.col("first") < F.col("doc_id"))
-    alone = F.lit(True) if within else (F.col("nth") == 1) & F.col("mixed")
-    earlier = [F.when(F.col("local"), F.col(a)).otherwise(F.col(b)).alias(b) for a, b in (("key", "first"), ("digest", "origin"))]
-    chunks = written(chunks.withColumn("settled", settled).filter(F.col("settled") | alone).select("doc_id", "at", "words", *earlier, "settled", "local"))
+    chunks = unfolded(chunks.withColumn("several", several).withColumn("mixed", mixed).filter("several"), "first", "origin", "mixed")
+    # A chunk's first document goes on to the windows, and stands there for the others that have the chunk.
+    settled = F.lit(False) if within else F.col("first") < F.col("doc_id")
+    chunks = written(chunks.withColumn("settled", settled).filter("settled or mixed").drop("mixed"))
     open_ = chunks.filter("not settled").groupBy(F.col("doc_id").alias("_doc")).agg(F.collect_list("words").alias("_chunks"))
     left = rows.join(open_.hint("merge"), F.col("doc_id") == F.col("_doc"))  # grows with the input: never broadcast
-    same = Window.partitionBy("deal", "local", "h1", "h2").orderBy("doc_id", "at")
-    windows = window_table(left, least, not within).withColumn("deal", spread("h1")).withColumn("start", F.first("words").over(same))
+    same = Window.partitionBy("h1", "h2").orderBy("doc_id", "at")
+    windows = window_table(left, least, not within).withColumn("start", F.first("words").over(same))
     windows = windows.withColumn("first", F.first("doc_id").over(same)).withColumn("origin", F.first("at").over(same))
-    later = F.col("local") | (F.col("first") < F.col("doc_id"))
+    windows = unfolded(windows, "first", "origin", "start")
+    later = F.col("first") < F.col("doc_id")
     if within:
         later = later | (F.shiftright("words", 32) - F.shiftright("start", 32) >= least)
-    earlier = [F.when(F.col("local"), F.col(a)).otherwise(F.col(b)).alias(b) for a, b in (("h1", "first"), ("h2", "origin"))]
-    windows = written(windows.filter(later).select("doc_id", "at", "words", *earlier, "local"))
-    found = first_of_all(chunks.filter("settled")).unionByName(first_of_all(windows))
+    found = chunks.filter("settled").drop("settled").unionByName(windows.filter(later).drop("start"))
     begin, word = F.shiftright("at", 32), F.shiftright("words", 32)
     low = F.lit((1 << 32) - 1)
     parts = found.select("doc_id", "first", begin.alias("start"), (begin + F.col("at").bitwiseAND(low)).alias("stop"), word.alias("word"), (word + F.col("words").bitwiseAND(low) + (least - 1)).alias("upto"), (begin - F.shiftright("origin", 32)).alias("shift"))

@@ -66,7 +66,7 @@ def test_later_copies_inside_a_document(spark):
     assert [(r["start_byte"], r["n_words"]) for r in rows] == [(len(one) + 9, 20)]
 
 
-def test_what_is_settled_inside_a_task_changes_nothing(spark):
+def test_what_is_folded_inside_a_task_changes_nothing(spark):
     """A passage in every document: the same spans, whole, however the rows are dealt."""
     passage = " ".join(_words(1, 70))
     texts = {i: " ".join(_words(100 + i, 25)) + " " + passage + " " + " ".join(_words(900 + i, 25)) for i in range(60)}
@@ -77,3 +77,13 @@ def test_what_is_settled_inside_a_task_changes_nothing(spark):
     assert got[0] == got[1] == got[2]
     whole = [r for r in got[0] if r[4] == 0]
     assert len(whole) == 59 and sum(r[3] >= 70 for r in whole) > 54  # an edge word may be another document's too
+
+
+def test_copies_inside_one_document_all_go(spark):
+    """A stretch that a document has twice and an earlier one in part: both copies are found."""
+    shared = " ".join(_words(3, 30))
+    texts = {1: " ".join(_words(1, 40)) + " " + shared, 2: " ".join([*_words(8, 20), shared, *_words(9, 20), shared, *_words(9, 20)])}
+    spans = _spans(spark, texts)[1].collect()
+    raw = texts[2].encode()
+    starts = sorted(r["start_byte"] for r in spans)
+    assert [raw[a:].startswith(shared.encode()) for a in starts] == [True, True]
