@@ -1,89 +1,25 @@
-"""Shared ground of the operators: shared folders, written tables, Arrow settings and word splitting."""
+"""Shared ground of the operators: Arrow settings, resident objects, word splitting, and the written tables of ``storage``."""
 
 from __future__ import annotations
 
 import gc
 import json
-import tempfile
-import uuid
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyarrow import fs
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import scratch, shared_dir, written
+
+__all__ = ["scratch", "shared_dir", "written"]
+
 #: The white space of the word contracts: blank and the control characters 9 to 13.
 WORD = r"[^\x20\x09-\x0D]+"
 BATCH_BYTES = 8 << 20
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """A new folder's URI below the folder that all machines share.
-
-    ``spark.checkpoint.dir`` is read from the session. Where it is unset, a local master gets a temporary
-    folder and a cluster the warehouse, which is shared as well.
-    """
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        if spark.sparkContext.master.startswith("local[") or spark.sparkContext.master == "local":
-            base = tempfile.mkdtemp(prefix="heavysets-")
-        else:
-            base = spark.conf.get("spark.sql.warehouse.dir") + "/_work"
-    if "://" not in base and not base.startswith("file:"):
-        base = "file://" + base
-    return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
-
-
-_made: list[str] = []
-
-
-class scratch:  # noqa: N801
-    """Deletes, at the end of a block, the tables that ``written`` made in it, but for those named to ``keep``.
-
-    For whoever has a result on disk already: a result that is not written yet still reads those tables.
-    """
-
-    def __enter__(self) -> scratch:
-        self.since, self.kept = len(_made), set()
-        return self
-
-    def keep(self, table: DataFrame) -> DataFrame:
-        """A table that ``written`` has just returned."""
-        self.kept.add(_made[-1])
-        return table
-
-    def __exit__(self, kind, *_) -> None:
-        made, _made[self.since :] = _made[self.since :], []
-        for path in made if kind is None else []:
-            if path not in self.kept:
-                system, name = fs.FileSystem.from_uri(path)
-                if system.get_file_info(name).type == fs.FileType.Directory:
-                    system.delete_dir(name)
-
-
-#: Spark's setting by which a query's shuffle files go when it ends.
-FREES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
-
-
-def written(df: DataFrame, codec: str = "zstd") -> DataFrame:
-    """The rows as a table in the shared folder, read again: cuts lineage, and a lost executor loses nothing.
-
-    The shuffle files of the write are let go once the table stands, as nothing reads them any more; a job of many such
-    steps then needs the disk of its largest step, not of all together.
-    """
-    spark, path = df.sparkSession, shared_dir(df.sparkSession)
-    _made.append(path)
-    before = spark.conf.get(FREES, None)
-    spark.conf.set(FREES, "true")
-    try:
-        df.write.option("compression", codec).parquet(path)
-    finally:
-        spark.conf.unset(FREES) if before is None else spark.conf.set(FREES, before)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def bounded_batches(spark: SparkSession) -> None:
     """Arrow batches are limited by bytes as well as by rows, so that long texts do not add up in a worker."""
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
