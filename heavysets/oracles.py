@@ -116,7 +116,7 @@ def tfidf_weights(lo: int, hi: int) -> str:
 
 
 def workload_sql() -> dict[str, tuple[str, str, bool, str]]:
-    """name: (baskets, weights, closed, leading tables)"""
+    """name: (baskets, weights, closed, leading tables). Only where support alone leaves too many sets are prefixes trusted."""
     idf_top = idf_weights(1000, 2000)
     return {
         "names_1_2": (NAMES, random_weights(1000, 2000), False, ""),
@@ -124,16 +124,16 @@ def workload_sql() -> dict[str, tuple[str, str, bool, str]]:
         "names_05_1": (NAMES, random_weights(500, 1000), False, ""),
         "names_2_4": (NAMES, random_weights(2000, 4000), False, ""),
         "names_4_6": (NAMES, random_weights(4000, 6000), False, ""),
-        "part_keys": (KEYS, random_weights(2000, 4000), True, ""),
-        "attr_rows": (ATTRIBUTES, random_weights(1000, 2000), True, ""),
-        "attr_rows_4_6": (ATTRIBUTES, random_weights(4000, 6000), True, ""),
-        "profile_idf": (PROFILES, idf_weights(1000, 2000), True, ""),
-        "profile_random": (PROFILES, random_weights(1000, 2000), True, ""),
-        "words_all": (TOP_BASKETS, tfidf_weights(2000, 4000), True, top_sql(token_sql(None))),
-        "words_en": (TOP_BASKETS, tfidf_weights(2000, 4000), True, top_sql(token_sql("en"))),
+        "part_keys": (KEYS, random_weights(2000, 4000), False, ""),
+        "attr_rows": (ATTRIBUTES, random_weights(1000, 2000), False, ""),
+        "attr_rows_4_6": (ATTRIBUTES, random_weights(4000, 6000), False, ""),
+        "profile_idf": (PROFILES, idf_weights(1000, 2000), False, ""),
+        "profile_random": (PROFILES, random_weights(1000, 2000), False, ""),
+        "words_all": (TOP_BASKETS, tfidf_weights(2000, 4000), False, top_sql(token_sql(None))),
+        "words_en": (TOP_BASKETS, tfidf_weights(2000, 4000), False, top_sql(token_sql("en"))),
         "words_en_idf": (TOP_BASKETS, idf_top, True, top_sql(token_sql("en"))),
-        "brandtype_price": (BRANDTYPES, BRANDTYPE_PRICES, True, ""),
-        "embedding_dims": (EMBEDDING, random_weights(1000, 2000), True, ""),
+        "brandtype_price": (BRANDTYPES, BRANDTYPE_PRICES, False, ""),
+        "embedding_dims": (EMBEDDING, random_weights(1000, 2000), False, ""),
         "user_weeks": (WEEKS, random_weights(1000, 2000), False, ""),
-        "turns": (TOP_BASKETS, idf_top, True, top_sql(TURNS)),
+        "turns": (TOP_BASKETS, idf_top, False, top_sql(TURNS)),
     }

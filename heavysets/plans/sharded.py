@@ -17,7 +17,7 @@ from ..operators import candidates as pass1
 from ..operators import encode, grow, shards
 from ..storage import kept, written
 
-COUNTERS = "grp int, tree_nodes long, search_nodes long, peak_nodes long, peak_bytes long, records long, cells long, seconds double"
+COUNTERS = "grp int, tree_nodes long, search_nodes long, peak_nodes long, peak_bytes long, records long, cells long, sets long, seconds double"
 STREAM = "grp int, rank int, item string, w long, own boolean, ranks array<int>, n long"
 #: Rows that a growth task hands on at once.
 BATCH = 4096
@@ -106,7 +106,9 @@ def grow_groups(prepared: Prepared, records: DataFrame, owners: DataFrame, group
                 yield path, n
 
         out: list[tuple] = []
+        sets = 0
         for path, s, sw in grow.walk(paths(), weights, limits, starts, switches, count, fold):
+            sets += 1
             if not counters:
                 out.append((SEPARATOR.join(sorted(items[i] for i in path)), len(path), s, sw))
                 if len(out) == BATCH:
@@ -115,7 +117,7 @@ def grow_groups(prepared: Prepared, records: DataFrame, owners: DataFrame, group
         if counters:
             traced = tracemalloc.get_traced_memory()[1] if counters == "traced" else count.peak * grow.NODE_BYTES
             tracemalloc.stop()
-            out = [(grp, count.tree, count.search, count.peak, traced, *shipped, time.perf_counter() - began)]
+            out = [(grp, count.tree, count.search, count.peak, traced, *shipped, sets, time.perf_counter() - began)]
         yield _batch(out, names, COUNTERS if counters else RESULT)
 
     return dealt.mapInArrow(run, COUNTERS if counters else RESULT)

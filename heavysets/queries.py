@@ -10,9 +10,9 @@ from pyspark.sql import functions as F
 from . import oracles
 from .model import Thresholds
 from .operators import candidates as pass1
-from .operators.grow import CEILING, CUTOFF, Switches
+from .operators.grow import Switches
 from .plans import baselines, relational, sharded
-from .plans.workloads import WORKLOADS, _random, customer_profiles, order_names
+from .plans.workloads import WORKLOADS, customer_profiles, order_names
 from .sources.tables import toy_baskets, toy_weights
 from .storage import kept
 
@@ -44,27 +44,33 @@ def _mining() -> None:
     for name, (baskets, weights, closed, before) in oracles.workload_sql().items():
         sql = oracles.heavy_sql(baskets, weights, WORKLOADS[name][1], closed, before)
         _add(f"heavy_{name}", _heavy(sharded.cutoff_growth_sharded, name), sql)
-    sql = SQL["heavy_names_1_2"]
-    for name, engine, options in (
-        ("heavy_names_single", sharded.cutoff_growth, {}),
-        ("heavy_names_sharded", sharded.cutoff_growth_sharded, {"groups": 16}),
-        ("heavy_names_sharded_modulo", sharded.cutoff_growth_sharded, {"how": "modulo"}),
-        ("heavy_names_per_suffix", sharded.cutoff_growth_sharded, {"dedup": "per_suffix"}),
-        ("heavy_names_relational", relational.cutoff_growth_relational, {}),
-        ("heavy_names_hybrid", relational.hybrid, {"max_cells_per_task": 5000}),
-        ("heavy_names_no_pruning", sharded.cutoff_growth, {"switches": Switches(prune_suffix=False, stop_on_weight=False)}),
-        ("heavy_names_printed_rule", sharded.cutoff_growth_sharded, {"support_rule": "both", "cap_rule": False}),
-        ("ceiling_names", sharded.ceiling_growth, {}),
-        ("ceiling_sharded_names", sharded.ceiling_growth_sharded, {}),
-        ("levelwise_names", baselines.levelwise_ceiling, {}),
-        ("filtered_frequent_names", baselines.filter_after_frequent, {}),
-        ("explode_subsets_names", baselines.explode_subsets, {}),
-    ):
-        _add(name, _heavy(engine, "names_1_2", **options), sql)
+    for prefix, workload, left_out in (("heavy_names", "names_1_2", ()), ("profile_random", "profile_random", ("explode_subsets", "exhaustive")), ("user_weeks", "user_weeks", ())):
+        for name, engine, options in ENGINES:
+            if name not in left_out:  # every subset of a basket of twenty items is beyond any yardstick
+                _add(f"{prefix}_{name}", _heavy(engine, workload, **options), SQL[f"heavy_{workload}"])
     for name, engine in (("relational", relational.cutoff_growth_relational), ("ceiling", sharded.ceiling_growth_sharded), ("levelwise", baselines.levelwise_ceiling)):
         _add(f"profile_idf_{name}", _heavy(engine, "profile_idf"), SQL["heavy_profile_idf"])
 
 
+#: Every engine, variant and baseline that gives the heavy sets exactly.
+ENGINES: tuple[tuple[str, Callable, dict], ...] = (
+    ("single", sharded.cutoff_growth, {}),
+    ("sharded", sharded.cutoff_growth_sharded, {"groups": 16}),
+    ("sharded_balanced", sharded.cutoff_growth_sharded, {"how": "balanced"}),
+    ("per_suffix", sharded.cutoff_growth_sharded, {"dedup": "per_suffix"}),
+    ("relational", relational.cutoff_growth_relational, {}),
+    ("hybrid", relational.hybrid, {"max_cells_per_task": 5000}),
+    ("no_pruning", sharded.cutoff_growth, {"switches": Switches(prune_suffix=False, bound="support", stop_on_weight=False, keep_mean=False)}),
+    ("printed_rule", sharded.cutoff_growth_sharded, {"support_rule": "both", "cap_rule": False}),
+    ("ceiling", sharded.ceiling_growth, {}),
+    ("ceiling_sharded", sharded.ceiling_growth_sharded, {}),
+    ("levelwise", baselines.levelwise_ceiling, {}),
+    ("filtered_frequent", baselines.filter_after_frequent, {}),
+    ("explode_subsets", baselines.explode_subsets, {}),
+    ("exhaustive", baselines.exhaustive, {}),
+)
+
+
 def _toy() -> None:
     rows = "SELECT tid, unnest(string_split(x, '')) AS item FROM (VALUES (1, 'abcdeg'), (2, 'acegh'), (3, 'acdeg'), (4, 'bfi'), (5, 'acegh'), (6, 'bcd'), (7, 'afgi'), (8, 'cdh')) t(tid, x)"
     weights = "SELECT * FROM (VALUES ('a', 1300), ('b', 1200), ('c', 1100), ('d', 1300), ('e', 1200), ('f', 1500), ('g', 1200), ('h', 1100), ('i', 1300)) t(item, w)"
@@ -94,91 +100,6 @@ def _toy() -> None:
     _add("toy_prefix_base", toy_base, ranked + bases)
 
 
-def _measures() -> None:
-    def nodes_by_range(spark: SparkSession, sf_dir: str) -> DataFrame:
-        """Nodes of both methods in the five weight ranges."""
-        parts = []
-        for name in ("names_01_05", "names_05_1", "names_1_2", "names_2_4", "names_4_6"):
-            made, t = WORKLOADS[name]
-            b, w = made(spark, sf_dir)
-            for method, engine in (("cutoff", sharded.cutoff_growth), ("ceiling", sharded.ceiling_growth)):
-                parts.append(engine(b, w, t, counters=True).select(F.lit(name).alias("workload"), F.lit(method).alias("method"), "tree_nodes", "search_nodes", "peak_nodes"))
-        out = parts[0]
-        for p in parts[1:]:
-            out = out.union(p)
-        return out
-
-    def nodes_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-        """Nodes with each pruning switched off."""
-        made, t = WORKLOADS["profile_idf"]
-        b, w = made(spark, sf_dir)
-        parts = []
-        for name, switches in (("all", CUTOFF), ("no_base_elimination", Switches(prune_suffix=False)), ("no_weight_stop", Switches(stop_on_weight=False)), ("no_mean_rule", Switches(keep_mean=False)), ("none", CEILING)):
-            parts.append(sharded.cutoff_growth(b, w, t, switches=switches, counters=True).select(F.lit(name).alias("switches"), "tree_nodes", "search_nodes", "peak_nodes"))
-        parts.append(sharded.ceiling_growth(b, w, t, counters=True).select(F.lit("ceiling").alias("switches"), "tree_nodes", "search_nodes", "peak_nodes"))
-        out = parts[0]
-        for p in parts[1:]:
-            out = out.union(p)
-        return out
-
-    _add("nodes_by_range", nodes_by_range)
-    _add("nodes_ablation", nodes_ablation)
-
-    def volume(spark: SparkSession, sf_dir: str) -> DataFrame:
-        """Records and cells of pass 2 for both methods, by number of groups."""
-        made, t = WORKLOADS["profile_idf"]
-        b, w = made(spark, sf_dir)
-        cut = sharded.Prepared(b, w, t)
-        ceil = sharded.Prepared(b, w, t, bound="ceiling", cap_rule=False)
-        parts = []
-        for method, prepared, every in (("cutoff", cut, False), ("ceiling", ceil, True)):
-            for groups in (1, 2, 4, 8, 16):
-                v = sharded.shard_volume(prepared, groups, "modulo", every)
-                parts.append(v.agg(F.sum("records").alias("records"), F.sum("cells").alias("cells"), F.max("cells").alias("most_cells")).select(F.lit(method).alias("method"), F.lit(groups).alias("groups"), "records", "cells", "most_cells"))
-        out = parts[0]
-        for p in parts[1:]:
-            out = out.union(p)
-        return out
-
-    _add("shard_volume_by_groups", volume)
-
-    def closure(spark: SparkSession, sf_dir: str) -> DataFrame:
-        """Heavy sets with a prefix, in falling order of weight, that is not heavy: there must be none."""
-        made, t = WORKLOADS["user_weeks"]
-        b, w = made(spark, sf_dir)
-        prepared = sharded.Prepared(b, w, t)
-        found = relational.grow_levels(prepared.merged, prepared.items, prepared.limits.heavy_column)
-        heads = found.filter("k > 1").select(F.slice("suffix", F.lit(1), F.col("k") - 1).alias("suffix"))
-        return heads.join(found.select("suffix"), "suffix", "left_anti").agg(F.count("*").alias("violations"))
-
-    _add("closure_violations", closure, "SELECT CAST(0 AS BIGINT) AS violations")
-    m = WORKLOADS["profile_idf"][1]
-
-    def tightness(spark: SparkSession, sf_dir: str) -> DataFrame:
-        made, t = WORKLOADS["profile_idf"]
-        b, w = made(spark, sf_dir)
-        limits = t.limits(b.count())
-        table = pass1.weighted_support(b, w)
-        cut = pass1.candidates(table, limits, cap_rule=False).agg(F.count("*").alias("cutoff_candidates"))
-        ceil = pass1.candidates(table, limits, "ceiling", w).agg(F.count("*").alias("ceiling_candidates"))
-        return cut.crossJoin(ceil).crossJoin(pass1.cutoff_weight(pass1.flag_heavy_items(table, limits))).crossJoin(pass1.ceiling_weight(w))
-
-    head = f"WITH b AS (SELECT DISTINCT tid, item FROM ({oracles.PROFILES}) WHERE item IS NOT NULL), w AS ({oracles.idf_weights(1000, 2000)}), l AS ({oracles.limits_sql(m)}), t AS (SELECT b.item, w.w, count(*) AS s FROM b JOIN w ON b.item = w.item GROUP BY b.item, w.w), "
-    tops = "c AS (SELECT max(w) AS c FROM t, l WHERE s >= ms AND w >= mw AND s * w * den >= num), z AS (SELECT max(w) AS z FROM w) "
-    _add("candidate_tightness", tightness, head + tops + "SELECT CAST(count(*) FILTER (s >= ms AND s * c * den >= num) AS BIGINT) AS cutoff_candidates, CAST(count(*) FILTER (s >= ms AND s * z * den >= num) AS BIGINT) AS ceiling_candidates, CAST(any_value(c) AS BIGINT) AS cutoff, CAST(any_value(z) AS BIGINT) AS ceiling FROM t, l, c, z")
-
-    def counts_by_minws(spark: SparkSession, sf_dir: str) -> DataFrame:
-        """Heavy sets by length for five thresholds."""
-        b, w = WORKLOADS["user_weeks"][0](spark, sf_dir)
-        parts = [sharded.cutoff_growth_sharded(b, w, Thresholds(0.1, 1.2, x, "frac", 3)).groupBy("k").agg(F.count("*").alias("sets")).select(F.lit(x).alias("min_ws"), "k", "sets") for x in (0.2, 0.3, 0.4, 0.6, 0.8)]
-        out = parts[0]
-        for p in parts[1:]:
-            out = out.union(p)
-        return out
-
-    _add("counts_by_minws", counts_by_minws)
-
-
 def _background() -> None:
     _add("plain_frequent_names", lambda s, d: baselines.plain_frequent(order_names(s, d), 60), oracles.mined(oracles.NAMES, "SELECT DISTINCT item, 1 AS w FROM b", Thresholds(60, 0, 0)) + "SELECT itemset, CAST(k AS INTEGER) AS k, CAST(support AS BIGINT) AS support FROM heavy")
 
@@ -191,7 +112,7 @@ def _background() -> None:
     _add("multi_minsup_profile", multi, oracles.own_thresholds(oracles.PROFILES, "greatest(75, count(*) * 4 // 5)"))
 
 
-for _part in (_mining, _toy, _measures, _background):
+for _part in (_mining, _toy, _background):
     _part()
 
 

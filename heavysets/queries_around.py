@@ -518,53 +518,6 @@ def stream_item_support(s, d):
     return item_support_by_window(table(s, d, "events"), "1 day").select("item", F.floor(F.unix_micros("start") / 86400000000).alias("day"), "s")
 
 
-# --- case study
-
-
-PAIR = ("the", "and")
-
-
-@query("SELECT doc_id FROM documents WHERE lang = 'en' AND list_contains(regexp_extract_all(lower(text), '[a-z]+'), 'the') AND list_contains(regexp_extract_all(lower(text), '[a-z]+'), 'and')")
-def texts_with_pair(s, d):
-    found = F.regexp_extract_all(F.lower("text"), F.lit("([a-z]+)"))
-    return table(s, d, "documents").filter("lang = 'en'").filter(F.array_contains(found, PAIR[0]) & F.array_contains(found, PAIR[1])).select("doc_id")
-
-
-NORMAL = "SELECT doc_id, md5(regexp_replace(lower(text), '[^a-z]+', ' ', 'g')) AS h FROM documents WHERE lang = 'en'"
-
-
-def _normal(s, d):
-    return table(s, d, "documents").filter("lang = 'en'").select("doc_id", F.md5(F.regexp_replace(F.lower("text"), "[^a-z]+", " ").cast("binary")).alias("h"))
-
-
-@query(f"SELECT h, CAST(count(*) AS BIGINT) AS copies, min(doc_id) AS first FROM ({NORMAL}) GROUP BY h ORDER BY copies DESC, first LIMIT 3")
-def top_copied_texts(s, d):
-    return _normal(s, d).groupBy("h").agg(F.count("*").alias("copies"), F.min("doc_id").alias("first")).orderBy(F.desc("copies"), "first").limit(3)
-
-
-EDGES = f"x AS ({NORMAL}), c AS (SELECT doc_id AS b, min(doc_id) OVER (PARTITION BY h) AS a FROM x), t AS (SELECT conv_id * 1000 + 1000000000 + turn AS a, conv_id * 1000 + 1000000000 + lead(turn) OVER (PARTITION BY conv_id ORDER BY turn) AS b FROM conversations), edges AS (SELECT a, b FROM c WHERE a <> b UNION SELECT a, b FROM t WHERE b IS NOT NULL)"
-
-
-def _edges(s, d):
-    copies = _normal(s, d)
-    first = copies.groupBy("h").agg(F.min("doc_id").alias("a"))
-    near = copies.join(first, "h").filter("a <> doc_id").select("a", F.col("doc_id").alias("b"))
-    node = F.col("conv_id") * 1000 + 1000000000
-    follow = F.lead("turn").over(Window.partitionBy("conv_id").orderBy("turn"))
-    turns = table(s, d, "conversations").select((node + F.col("turn")).alias("a"), (node + follow).alias("b")).filter("b is not null")
-    return near.union(turns).distinct()
-
-
-@query(f"WITH {EDGES} SELECT a, b FROM edges")
-def topic_edges(s, d):
-    return _edges(s, d)
-
-
-@query(f"WITH RECURSIVE {EDGES}, both_ways AS (SELECT a, b FROM edges UNION SELECT b, a FROM edges), r(n, m) AS (SELECT a, a FROM both_ways UNION SELECT r.n, e.b FROM r JOIN both_ways e ON e.a = r.m) SELECT n AS node, min(m) AS component FROM r GROUP BY n")
-def topic_components(s, d):
-    return A.connected(_edges(s, d))
-
-
 @query()
 def rare_item_compare(s, d):
     """One high and one low support threshold, thresholds of each item's own, and heavy sets: how many sets each finds, and how many hold a rare item."""
@@ -608,29 +561,6 @@ def wsup_sql_function(s, d):
     return s.sql("SELECT itemset, weighted_support(support, sw, k) AS wsup FROM heavy_sets")
 
 
-@query()
-def lossy_variants(s, d):
-    """Sets that the printed rules find, and how many of the exact ones they lose."""
-    from .operators.grow import CUTOFF, Switches
-
-    b, w = L.customer_profiles(s, d), None
-    w = W.weights_idf(pass1.item_support(b), 1000, 2000)
-    t = Thresholds(0.1, 1.05, 0.3, "frac", 3)
-    exact = sharded.cutoff_growth_sharded(b, w, t).select("itemset")
-    runs = {
-        "exact": exact,
-        "single_weight_stop": sharded.cutoff_growth_sharded(b, w, t, switches=Switches(stop_on_weight="single")).select("itemset"),
-        "stop_at_first_other": sharded.cutoff_growth_sharded(b, w, t, stop="literal", switches=CUTOFF).select("itemset"),
-        "lightest_item_bound": sharded.ceiling_growth(b, w, t, "lowest").select("itemset"),
-    }
-    out = None
-    for name, found in runs.items():
-        lost = exact.join(found, "itemset", "left_anti").agg(F.count("*").alias("lost"))
-        row = found.agg(F.count("*").alias("sets")).crossJoin(lost).select(F.lit(name).alias("variant"), "sets", "lost")
-        out = row if out is None else out.union(row)
-    return out
-
-
 def queries() -> dict:
     return dict(SPARK)
 
