@@ -97,7 +97,7 @@ def folded(docs: np.ndarray, at: np.ndarray, words: np.ndarray, digests: list[np
     sizes = np.diff(np.append(np.flatnonzero(head), len(several))) - 1
     offsets = np.concatenate((np.zeros(len(lone) + 1, dtype=np.int32), np.cumsum(sizes, dtype=np.int32)))
     places = pa.StructArray.from_arrays([pa.array(c[members]) for c in (docs, at, words)], names=["doc_id", "at", "words"])
-    others = pa.ListArray.from_arrays(pa.array(offsets), places)
+    others = pa.ListArray.from_arrays(pa.array(offsets), places, mask=pa.array(np.diff(offsets) == 0))  # null: half the bytes of an empty array
     return [*(pa.array(c[rows]) for c in (docs, *digests, at, words)), others]
 
 
@@ -168,7 +168,8 @@ def window_table(rows: DataFrame, least: int, fold: bool = False) -> DataFrame:
 def unfolded(rows: DataFrame, *also: str) -> DataFrame:
     """A row for each place, with doc_id, at and words of its own."""
     own = F.struct("doc_id", "at", "words").cast(PLACE)
-    return rows.select(F.explode(F.concat(F.array(own), "others")).alias("_place"), *also).select("_place.*", *also)
+    places = F.when(F.col("others").isNull(), F.array(own)).otherwise(F.concat(F.array(own), "others"))
+    return rows.select(F.explode(places).alias("_place"), *also).select("_place.*", *also)
 
 
 def repeated_spans(docs: DataFrame, least: int = LEAST, within: bool = False) -> DataFrame:
@@ -184,7 +185,7 @@ def repeated_spans(docs: DataFrame, least: int = LEAST, within: bool = False) ->
     keyed = Window.partitionBy("key").orderBy("digest").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     chunks = chunk_table(rows, least, not within)
     chunks = chunks.withColumn("first", F.first("doc_id").over(equal)).withColumn("origin", F.first("at").over(equal))
-    last = F.when(F.size("others") > 0, F.array_max(F.col("others.doc_id"))).otherwise(F.col("doc_id"))
+    last = F.when(F.col("others").isNotNull(), F.array_max(F.col("others.doc_id"))).otherwise(F.col("doc_id"))
     several = F.count("*").over(keyed) > 1 if within else F.min("doc_id").over(keyed) < F.max(F.greatest(last, "doc_id")).over(keyed)
     mixed = F.lit(True) if within else F.min("digest").over(keyed) < F.max("digest").over(keyed)
     chunks = unfolded(chunks.withColumn("several", several).withColumn("mixed", mixed).filter("several"), "first", "origin", "mixed")
