@@ -153,10 +153,9 @@ def _turn_idf(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     return b, W.weights_idf(top.select("item", F.col("df").alias("s")), 1000, 2000)
 
 
-def _page_tfidf(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    tokens = written(page_terms(spark, sf_dir))
-    b, top = text_baskets(tokens)
-    return b, W.weights_tfidf(top, text_total(tokens), 2000, 4000)
+def _page_idf(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    b, top = text_baskets(written(page_terms(spark, sf_dir)))
+    return b, W.weights_idf(top.select("item", F.col("df").alias("s")), 1000, 2000)
 
 
 def _share(s: float, w: float, ws: float, floor: int = 3) -> Thresholds:
@@ -182,5 +181,5 @@ WORKLOADS: dict[str, tuple[Callable, Thresholds]] = {
     "embedding_dims": (_random(embedding_dims, 1000, 2000), _share(0.05, 1.3, 0.1)),
     "user_weeks": (_random(user_weeks, 1000, 2000), _share(0.1, 1.2, 0.2)),
     "turns": (_turn_idf, _share(0.1, 1.0, 0.15)),
-    "pages": (_page_tfidf, _share(0.3, 2.2, 0.8)),
+    "pages": (_page_idf, _share(0.4, 1.12, 0.46)),
 }

@@ -78,15 +78,16 @@ def memory_traced(s: SparkSession, d: str) -> DataFrame:
 def nodes_ablation(s: SparkSession, d: str) -> DataFrame:
     """Nodes with each pruning switched off, rare items heavy.
 
-    Without base elimination every tested and frequent set gets its base; without the stop the list is walked to its end;
-    without the mean rule bases keep all frequent items.
+    Without the stop the list is walked to its end; without the mean rule bases keep all frequent items. That rule leaves
+    in a base nothing but items whose sets pass or are not followed anyway, so what base elimination saves shows only where
+    the rule is off: without it too, every tested and frequent set gets its base.
     """
     made, t = L.WORKLOADS["profile_idf"]
     b, w = made(s, d)
     columns = ("sets", "tree_nodes", "search_nodes", "peak_nodes")
     arms = {
         "all": CUTOFF,
-        "no_base_elimination": Switches(prune_suffix=False, bound="support"),
+        "no_mean_rule_no_base_elimination": Switches(prune_suffix=False, bound="support", keep_mean=False),
         "no_weight_stop": Switches(stop_on_weight=False),
         "no_mean_rule": Switches(keep_mean=False),
         "none": Switches(prune_suffix=False, bound="support", stop_on_weight=False, keep_mean=False),
@@ -214,7 +215,7 @@ PAGES = "SELECT page_id AS tid, unnest(regexp_extract_all(lower(regexp_replace(h
 PAGE_T = L.WORKLOADS["pages"][1]
 
 
-@query(O.heavy_sql(O.TOP_BASKETS, O.tfidf_weights(2000, 4000), PAGE_T, False, O.top_sql(PAGES)))
+@query(O.heavy_sql(O.TOP_BASKETS, O.idf_weights(1000, 2000), PAGE_T, True, O.top_sql(PAGES)))
 def heavy_pages(s: SparkSession, d: str) -> DataFrame:
     made, t = L.WORKLOADS["pages"]
     found = sharded.cutoff_growth_sharded(*made(s, d), t)
