@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import scratch, written
 from .language import TAUGHT, learn, predict
 from .mixing import mark, mix
 from .neardup import near_duplicates
@@ -49,18 +49,21 @@ def drop_near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> Data
     Every row is a document. Rows of one doc_id are compared like others; texts without a word stay, all of them.
     """
     rows = _numbered(docs)
-    found = written(near_duplicates(rows.select(F.col("_id").alias("doc_id"), F.col("_row.text").alias("text")), k, percent))
-    known = rows.select("_id", F.col("_row.doc_id").cast("long").alias("name"))
-    known = known.join(found.select(F.col("doc_id").alias("_id"), "component_id").hint("merge"), "_id")  # a row for each document: never broadcast
-    first = F.min(F.struct(F.col("name").isNull(), "name", "_id").alias("first"))
-    kept = known.groupBy("component_id").agg(first.alias("first")).select("first._id")
+    with scratch() as tables:
+        found = near_duplicates(rows.select(F.col("_id").alias("doc_id"), F.col("_row.text").alias("text")), k, percent)
+        known = rows.select("_id", F.col("_row.doc_id").cast("long").alias("name"))
+        known = known.join(found.select(F.col("doc_id").alias("_id"), "component_id").hint("merge"), "_id")  # a row for each document: never broadcast
+        first = F.min(F.struct(F.col("name").isNull(), "name", "_id").alias("first"))
+        kept = tables.keep(written(known.groupBy("component_id").agg(first.alias("first")).select("first._id")))
     return rows.join(kept.hint("merge"), "_id").select("_row.*")
 
 
 def drop_repeated_spans(docs: DataFrame) -> DataFrame:
     """Documents without the spans that an earlier row has; those of which nothing is left go."""
     rows = _numbered(docs).select("_row", F.col("_row.text").alias("text"), F.col("_id").alias("doc_id"))
-    out = cut_spans(rows, written(repeated_spans(rows)))
+    with scratch() as tables:
+        spans = tables.keep(written(repeated_spans(rows)))
+    out = cut_spans(rows, spans)
     same = F.col("text").eqNullSafe(F.col("_row.text"))
     row = F.col("_row").withField("text", F.col("text"))
     if "n_chars" in docs.columns:
@@ -74,7 +77,8 @@ def mix_sources(docs: DataFrame) -> DataFrame:
     """Each document as many times as the mix takes it."""
     rows = _numbered(docs)
     named = rows.select(F.col("_id").alias("doc_id"), "_row.source", "_row.text", mark(F.col("_row.doc_id"), F.col("_row.text")).alias("mark"))
-    chosen = written(mix(named, marked=True).filter("copies > 0").select(F.col("doc_id").alias("_id"), "copies"))
+    with scratch() as tables:
+        chosen = tables.keep(written(mix(named, marked=True).filter("copies > 0").select(F.col("doc_id").alias("_id"), "copies")))
     taken = rows.join(chosen.hint("merge"), "_id")  # a row for each document: never broadcast
     return taken.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select("_row.*")
 
