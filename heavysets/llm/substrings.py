@@ -183,12 +183,14 @@ def repeated_spans(docs: DataFrame, least: int = LEAST, within: bool = False) ->
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text")).filter("doc_id is not null and text is not null")
     equal = Window.partitionBy("key", "digest").orderBy("doc_id", "at")
     keyed = Window.partitionBy("key").orderBy("digest").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    chunks = chunk_table(rows, least, not within)
-    chunks = chunks.withColumn("first", F.first("doc_id").over(equal)).withColumn("origin", F.first("at").over(equal))
     last = F.when(F.col("others").isNotNull(), F.array_max(F.col("others.doc_id"))).otherwise(F.col("doc_id"))
-    several = F.count("*").over(keyed) > 1 if within else F.min("doc_id").over(keyed) < F.max(F.greatest(last, "doc_id")).over(keyed)
+    # By key first: rows of one key lie together then, and the windows by key and digest need no exchange of their own.
+    chunks = chunk_table(rows, least, not within).withColumn("top", F.greatest(last, "doc_id"))
+    several = F.count("*").over(keyed) > 1 if within else F.min("doc_id").over(keyed) < F.max("top").over(keyed)
     mixed = F.lit(True) if within else F.min("digest").over(keyed) < F.max("digest").over(keyed)
-    chunks = unfolded(chunks.withColumn("several", several).withColumn("mixed", mixed).filter("several"), "first", "origin", "mixed")
+    chunks = chunks.withColumn("several", several).withColumn("mixed", mixed).filter("several")
+    chunks = chunks.withColumn("first", F.first("doc_id").over(equal)).withColumn("origin", F.first("at").over(equal))
+    chunks = unfolded(chunks, "first", "origin", "mixed")
     # A chunk's first document goes on to the windows, and stands there for the others that have the chunk.
     settled = F.lit(False) if within else F.col("first") < F.col("doc_id")
     chunks = written(chunks.withColumn("settled", settled).filter("settled or mixed").drop("mixed"))
