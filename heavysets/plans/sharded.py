@@ -65,20 +65,24 @@ class Prepared:
         return written(shards.assign_owner(own, groups, how, merged, self.size))
 
 
+def task_rows(prepared: Prepared, records: DataFrame, owners: DataFrame) -> DataFrame:
+    """What each owner (grp) is sent: the items that its records hold, marked where it owns them, and the records."""
+    records = kept(records)
+    held = records.select("grp", F.explode("ranks").alias("rank")).distinct()
+    own = owners.select("rank", "grp", F.lit(True).alias("own"))
+    known = held.join(prepared.items.select("rank", "item", "w"), "rank").join(own, ["rank", "grp"], "left")
+    stream = known.unionByName(records.withColumn("own", F.lit(None).cast("boolean")), allowMissingColumns=True)
+    return stream.select(*[c.split()[0] for c in STREAM.split(", ")])
+
+
 def grow_groups(prepared: Prepared, records: DataFrame, owners: DataFrame, groups: int, switches: grow.Switches, counters: bool | str = False, fold: bool = True) -> DataFrame:
     """Heavy sets (or counters) of records (grp, ranks, n), each owner growing its own suffixes only.
 
     An owner is a partition. It is sent the items that its records hold, by a join, and then its records, so no task
     and no closure holds the catalogue. counters="traced" measures the bytes allocated, which slows the task.
     """
-    limits = prepared.limits
-    records = kept(records)
+    limits, stream = prepared.limits, task_rows(prepared, records, owners)
     names = [c.split()[0] for c in (COUNTERS if counters else RESULT).split(", ")]
-    held = records.select("grp", F.explode("ranks").alias("rank")).distinct()
-    own = owners.select("rank", "grp", F.lit(True).alias("own"))
-    known = held.join(prepared.items.select("rank", "item", "w"), "rank").join(own, ["rank", "grp"], "left")
-    stream = known.unionByName(records.withColumn("own", F.lit(None).cast("boolean")), allowMissingColumns=True)
-    stream = stream.select(*[c.split()[0] for c in STREAM.split(", ")])
     dealt = stream.repartitionById(groups, F.col("grp")).sortWithinPartitions(F.col("ranks").isNotNull())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

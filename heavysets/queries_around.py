@@ -400,6 +400,70 @@ def mines_except(s, d):
     return a.subtract(z)
 
 
+# The items of two mines' sets, each as often as it occurs: multisets.
+ITEMS = ", ia AS (SELECT unnest(string_split(itemset, '|')) AS item FROM a), iz AS (SELECT unnest(string_split(itemset, '|')) AS item FROM z) "
+
+
+def _two_items(s, d):
+    return [x.select(F.explode(F.split("itemset", r"\|")).alias("item")) for x in _two(s, d)]
+
+
+def _multiset(kind: str, spark_op):
+    sql = TWO + ITEMS + f"SELECT item, CAST(count(*) AS BIGINT) AS n FROM (SELECT item FROM ia {kind} ALL SELECT item FROM iz) GROUP BY item"
+    name = f"mines_{kind.lower()}_all"
+
+    @query(sql)
+    def run(s, d):
+        a, z = _two_items(s, d)
+        return spark_op(a, z).groupBy("item").agg(F.count("*").alias("n"))
+
+    SPARK[name], SQL[name] = SPARK.pop("run"), SQL.pop("run")
+
+
+_multiset("UNION", lambda a, z: a.unionAll(z))
+_multiset("INTERSECT", lambda a, z: a.intersectAll(z))
+_multiset("EXCEPT", lambda a, z: a.exceptAll(z))
+
+
+@query(f"WITH {WEEKS}, w AS ({WEEK_W}), n AS (SELECT item, count(*) AS s FROM b GROUP BY item) SELECT item, CAST(rank() OVER (ORDER BY s DESC) AS INTEGER) AS place, CAST(dense_rank() OVER (ORDER BY s // 10 DESC) AS INTEGER) AS step, CAST(ntile(4) OVER (ORDER BY w, item) AS INTEGER) AS quarter FROM n JOIN w USING (item)")
+def item_rank_groups(s, d):
+    """Items by place, by steps of ten baskets and by quarters of weight; the windows run over the catalogue."""
+    counted = pass1.weighted_support(*weeks(s, d))
+    place, step = F.rank().over(Window.orderBy(F.desc("s"))), F.dense_rank().over(Window.orderBy(F.floor(F.col("s") / 10).desc()))
+    return counted.select("item", place.alias("place"), step.alias("step"), F.ntile(4).over(Window.orderBy("w", "item")).alias("quarter"))
+
+
+@query()
+def distinct_counts_approximate(s, d):
+    """Sketched counts beside the exact ones."""
+    e = table(s, d, "events")
+    sketched = [F.approx_count_distinct(c, 0.02).alias(f"{c}_about") for c in ("user_id", "props")]
+    return e.agg(*sketched, F.countDistinct("user_id").alias("user_id"), F.countDistinct("props").alias("props"))
+
+
+@query(week_sql() + "SELECT itemset, CAST(k AS INTEGER) AS k, CAST(support AS BIGINT) AS support, CAST(sw AS BIGINT) AS sw FROM heavy")
+def sql_grow_sets(s, d):
+    """The growth as a table function, one partition for each owner."""
+    from .functions.sqlapi import register
+
+    register(s)
+    prepared = sharded.Prepared(*weeks(s, d), WEEK_T)
+    records, owners = sharded.records_for(prepared, prepared.groups(8))
+    sharded.task_rows(prepared, records, owners).createOrReplaceTempView("task_rows")
+    x = prepared.limits
+    return s.sql(f"SELECT * FROM grow_sets(TABLE(task_rows) PARTITION BY (grp), {x.min_sup}L, {x.min_wt}L, {x.num}L, {x.den}L)")
+
+
+@query(week_sql() + ", i AS (SELECT k, unnest(string_split(itemset, '|')) AS item FROM heavy), n AS (SELECT item, count(*) AS s FROM b GROUP BY item) SELECT i.item, CAST(any_value(n.s) AS BIGINT) AS s, CAST(count(*) AS BIGINT) AS sets FROM i JOIN n USING (item) GROUP BY i.item")
+def sql_views(s, d):
+    """In how many heavy sets each candidate is, from the views."""
+    from .functions.sqlapi import views
+
+    prepared = sharded.Prepared(*weeks(s, d), WEEK_T)
+    views(prepared, sharded.grown(prepared))
+    return s.sql("SELECT t.item, any_value(t.s) AS s, count(*) AS sets FROM (SELECT explode(split(itemset, '[|]')) AS item FROM heavy_sets) x JOIN item_table t ON t.item = x.item GROUP BY t.item")
+
+
 @query(f"WITH {WEEKS}, i AS (SELECT tid FROM b WHERE item IN ('click:L', 'view:M') GROUP BY tid HAVING count(*) = 2) SELECT tid FROM i")
 def baskets_holding_set(s, d):
     return A.with_items(L.user_weeks(s, d), ["click:L", "view:M"]).select("tid")

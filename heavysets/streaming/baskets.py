@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -42,6 +43,39 @@ def first_seen(events: DataFrame, late: str) -> DataFrame:
     return timed(events, late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def observed(events: DataFrame, name: str = "events") -> DataFrame:
+    """The stream as it is; its progress reports how many rows came, how many had no time, and the latest time."""
+    late = F.count_if(F.col("ts").isNull()).alias("without_time")
+    return events.observe(name, F.count("*").alias("rows"), late, F.max("ts").alias("latest"))
+
+
+def late_rows(progress: list) -> int:
+    """Rows dropped because their time lay behind the watermark, over a query's reported progress."""
+    return sum(op["numRowsDroppedByWatermark"] for p in progress for op in p["stateOperators"])
+
+
+def decaying_supports(events: DataFrame, half_life: float, late: str, item: str = "event_type") -> DataFrame:
+    """(item, at, support) for each item whenever rows of it come: its count, halved for each ``half_life`` seconds since.
+
+    The state of an item is two numbers. Rows of one batch are taken in order of time; a row older than the state counts
+    with the weight it has by then, so the order of arrival changes nothing but when it counts.
+    """
+
+    def step(key: tuple, frames, state) -> Iterator[pd.DataFrame]:
+        value, at = state.get if state.exists else (0.0, None)
+        for frame in frames:
+            times = frame["ts"].to_numpy().astype("datetime64[us]").astype("int64") / 1e6
+            last = max([t for t in (at, times.max() if len(times) else None) if t is not None])
+            if at is not None:
+                value *= 0.5 ** ((last - at) / half_life)
+            value, at = value + float((0.5 ** ((last - times) / half_life)).sum()), last
+        state.update((value, at))
+        yield pd.DataFrame({"item": [key[0]], "at": [at], "support": [value]})
+
+    rows = timed(events, late).select(F.col(item).alias("item"), "ts")
+    return rows.groupBy("item").applyInPandasWithState(step, "item string, at double, support double", "value double, at double", "update", "NoTimeout")
+
+
 def mine_closed_windows(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, engine: Callable, path: str, checkpoint: str):
     """Starts a query that mines the baskets of each micro-batch (a closed window's rows come in one) and appends its heavy sets.
 

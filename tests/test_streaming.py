@@ -48,3 +48,49 @@ def test_mining_closed_windows(spark, events, tmp_path):
         one = closed.filter(F.col("start") == F.lit(r["start"])).select(F.col("user_id").alias("tid"), "items")
         want |= {(str(r["start"]), x["itemset"], x["support"]) for x in cutoff_growth(one, w, t).collect()}
     assert got == want and got
+
+
+def test_supports_decay(spark, events, tmp_path):
+    for i, part in enumerate(("event_id % 3 = 0", "event_id % 3 = 1", "event_id % 3 = 2")):
+        events.filter(part).coalesce(1).write.parquet(str(tmp_path / f"in/{i}"))
+    stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(str(tmp_path / "in"))
+    half = 86400.0 * 3
+    q = S.decaying_supports(stream, half, "40 days").writeStream.format("memory").queryName("decayed").outputMode("update").trigger(availableNow=True).start()
+    q.awaitTermination(200)
+    rows = [(r["event_type"], r["ts"].timestamp()) for r in events.select("event_type", F.col("ts").cast("timestamp").alias("ts")).collect()]
+    last = {}
+    for r in spark.table("decayed").collect():
+        last[r["item"]] = max(last.get(r["item"], (0, 0)), (r["at"], r["support"]))
+    for item, (at, support) in last.items():
+        times = [t for i, t in rows if i == item]
+        assert max(times) == pytest.approx(at)
+        assert support == pytest.approx(sum(0.5 ** ((max(times) - t) / half) for t in times), rel=1e-6)
+    assert len(last) == 5
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    for i, rows in enumerate(([(1, "2024-01-10 00:00:00"), (1, "2024-01-10 01:00:00")], [(1, "2024-01-20 00:00:00")], [(2, "2024-01-01 00:00:00"), (2, None), (2, "2024-01-20 02:00:00")])):
+        spark.createDataFrame(rows, "user_id long, ts string").selectExpr("user_id", "cast(ts AS timestamp) AS ts", "'x' AS event_type").coalesce(1).write.parquet(str(tmp_path / f"in/{i}"))
+    schema = spark.read.parquet(str(tmp_path / "in/0")).schema
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(str(tmp_path / "in"))
+    out = S.window_baskets(S.observed(stream), "1 day", late="1 hour")
+    q = out.writeStream.format("memory").queryName("late").outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination(200)
+    import json
+
+    progress = [json.loads(p.json) if hasattr(p, "json") else p for p in q.recentProgress]
+    assert S.late_rows(progress) >= 1
+    assert sum(p["observedMetrics"].get("events", {}).get("rows", 0) for p in progress) == 6
+    assert sum(p["observedMetrics"].get("events", {}).get("without_time", 0) for p in progress) == 1
+
+
+def test_mean_weight_and_sketched_counts(spark):
+    from heavysets.functions.sqlapi import register
+
+    register(spark)
+    rows = "FROM VALUES (1000L), (1500L), (1700L) AS t(w)"
+    assert spark.sql(f"SELECT mean_weight(w) AS m {rows}").first()["m"] == pytest.approx(spark.sql(f"SELECT avg(w) / 1000 AS m {rows}").first()["m"])
+    import __spark_entry__ as entry
+
+    r = entry.queries()["distinct_counts_approximate"](spark, "/root/testdata/sf0.001").first()
+    assert all(abs(r[f"{c}_about"] - r[c]) <= max(1, 0.06 * r[c]) for c in ("user_id", "props"))
