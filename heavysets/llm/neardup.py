@@ -122,24 +122,26 @@ def block_links(frame: pd.DataFrame, percent: int) -> pd.DataFrame:
 
 def links(docs: DataFrame, reps: DataFrame, k: int, percent: int, chunk: int = CHUNK) -> DataFrame:
     """Verified edges (a, b) whose components are those of all links between representatives (rep, n, bands) that share a band."""
+    # What is counted by bucket, hub or document is written before it is joined: the other side of the join then comes straight
+    # from its exchange, and Spark can split a bucket or hub that holds a large share of all rows.
     spread = reps.select("rep", F.posexplode("bands").alias("band", "h"))
-    crowded = spread.groupBy("band", "h").agg(F.count("*").alias("m")).filter("m > 1")
+    crowded = written(spread.groupBy("band", "h").agg(F.count("*").alias("m")).filter("m > 1"))
     met = written(spread.join(crowded, ["band", "h"]))
     drawn = met.groupBy("rep").agg(F.sum("m").alias("pull"))
-    met = met.join(drawn, "rep")
+    met = written(met.join(drawn, "rep"))
     best = F.max(F.struct("pull", (-F.col("rep")).alias("minus")))
-    hubs = met.groupBy("band", "h").agg(best.alias("best")).select("band", "h", (-F.col("best.minus")).alias("hub"))
+    hubs = written(met.groupBy("band", "h").agg(best.alias("best")).select("band", "h", (-F.col("best.minus")).alias("hub")))
     pairs = met.join(hubs, ["band", "h"]).filter("rep <> hub").groupBy("hub", F.col("rep").alias("x")).agg(F.max("m").alias("m"))
     pairs = written(pairs)
 
     wanted = written(pairs.select("x").union(pairs.select("hub")).distinct())
     chosen = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, F.col("doc_id") == F.col("x"), "left_semi")
-    sets = written(set_table(chosen, k).filter("size(s) > 0"))
+    sets = written(set_table(chosen, k).filter("size(s) > 0").dropDuplicates(["x"]))
 
     own = sets.select(F.col("x").alias("hub"), F.col("s").alias("t"))
     common = F.size(F.array_intersect("s", "t"))
     compared = pairs.join(sets, "x").join(own, "hub").select("hub", "x", "m", F.size("s").alias("size"), (100 * common >= percent * (F.size("s") + F.size("t") - common)).alias("linked"))
-    compared = written(compared.groupBy("hub", "x").agg(F.max("m").alias("m"), F.max("linked").alias("linked"), F.max("size").cast("long").alias("size")))
+    compared = written(compared.withColumn("size", F.col("size").cast("long")))
     direct = compared.filter("linked").select(F.col("hub").alias("a"), F.col("x").alias("b"))
 
     # Pairs besides the hub exist in buckets of three and more; they are open if one of them is not linked to the hub.
@@ -150,7 +152,8 @@ def links(docs: DataFrame, reps: DataFrame, k: int, percent: int, chunk: int = C
         F.count_if("linked").alias("linked_n"),
         F.sum(F.when(is_open, F.col("size")).otherwise(0)).alias("open_cells"),
         F.sum(F.when(is_open, 0).otherwise(F.col("size"))).alias("linked_cells"),
-    ).filter("open_n > 0 and open_n + linked_n > 1")
+    )
+    sums = written(sums.filter("open_n > 0 and open_n + linked_n > 1"))
     parts = lambda n, cells: F.greatest(F.ceil(F.col(n) / chunk), F.ceil(F.col(cells) / CELLS))
     open_parts, linked_parts = parts("open_n", "open_cells"), parts("linked_n", "linked_cells")
     mark = F.xxhash64("x", F.lit(7))
