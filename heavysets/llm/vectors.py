@@ -37,6 +37,8 @@ VISIT = 1000
 TRIED = 400
 ROUNDS = 8
 _SLACK = 1e-9
+#: Sums that a block of walks holds at once.
+WALKED = 1 << 20
 
 
 def codebook(half: np.ndarray, k: int, seed: int = 3) -> np.ndarray:
@@ -66,16 +68,19 @@ def bounds(rows: np.ndarray, centres: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return near, np.maximum(0, low) ** 2
 
 
-def visits(low1: np.ndarray, low2: np.ndarray, most: float) -> Iterator[tuple[int, int]]:
-    """Cells in rising order of low1[i] + low2[j], as far as the sum is at most ``most``."""
-    first, second = np.argsort(low1, kind="stable"), np.argsort(low2, kind="stable")
-    first, second = first[low1[first] <= most], second[low2[second] <= most]
-    sums = low1[first][:, None] + low2[second][None, :]
-    for at in np.argsort(sums, axis=None, kind="stable").tolist():
-        i, j = divmod(at, len(second))
-        if sums[i, j] > most:
-            return
-        yield int(first[i]), int(second[j])
+def visits(low1: np.ndarray, low2: np.ndarray, most: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(row, i, j) of the cells that each row's walk visits, in rising order of low1[row, i] + low2[row, j] up to ``most``.
+
+    The walks of a block of rows go on together; both lists are short, so the merged sequence is one sorting.
+    """
+    found = []
+    step = max(1, WALKED // (low1.shape[1] * low2.shape[1]))
+    for at in range(0, len(low1), step):
+        sums = low1[at : at + step, :, None] + low2[at : at + step, None, :]
+        row, i, j = np.nonzero(sums <= most)
+        order = np.lexsort((sums[row, i, j], row))
+        found.append((row[order] + at, i[order], j[order]))
+    return tuple(np.concatenate(c) for c in zip(*found, strict=True)) if found else (np.zeros(0, np.int64),) * 3
 
 
 class Index:
@@ -183,18 +188,22 @@ def vector_links(vectors: DataFrame, cosine: float = COSINE, chunk: int = CHUNK,
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out: list[tuple] = []
-            same = [x for x in range(batch.num_rows) if len(batch["e"][x]) == width]
-            unit = _matrix([batch["e"][x].values.to_numpy() for x in same])
-            if same:
+            sizes = np.diff(batch["e"].offsets.to_numpy())
+            same, odd = np.flatnonzero(sizes == width), np.flatnonzero(sizes != width)
+            # A row as an entry of its own cell, then as a query of every cell that its walk visits; other lengths share one cell.
+            at, i, j, asks = [odd, odd], [np.full(2 * len(odd), -1)], [np.full(2 * len(odd), -1)], [np.zeros(len(odd), bool), np.ones(len(odd), bool)]
+            if len(same):
+                unit = batch["e"].take(pa.array(same)).flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(-1, width)
                 near1, low1, near2, low2 = index.bounds(unit / np.linalg.norm(unit, axis=1)[:, None])
-                for r, x in enumerate(same):
-                    out.append((x, int(near1[r]), int(near2[r]), False))
-                    out += [(x, i, j, True) for i, j in visits(low1[r], low2[r], index.most)]
-            out += [(x, -1, -1, ask) for x in sorted(set(range(batch.num_rows)) - set(same)) for ask in (False, True)]  # other lengths: one cell each
-            at = pa.array([o[0] for o in out], pa.int64())
-            part = batch.take(at)
-            yield pa.RecordBatch.from_arrays([part["label"], part["rep"], part["copies"], part["e"], part["width"], pa.array([o[1] for o in out], pa.int32()), pa.array([o[2] for o in out], pa.int32()), pa.array([o[3] for o in out], pa.bool_())], names=["label", "rep", "copies", "e", "width", "i", "j", "ask"])
+                row, x, y = visits(low1, low2, index.most)
+                at += [same, same[row]]
+                i += [near1, x]
+                j += [near2, y]
+                asks += [np.zeros(len(same), bool), np.ones(len(row), bool)]
+            i, j, asks = (np.concatenate(c) for c in (i, j, asks))
+            part = batch.take(pa.array(np.concatenate(at)))
+            more = [pa.array(i, pa.int32()), pa.array(j, pa.int32()), pa.array(asks)]
+            yield pa.RecordBatch.from_arrays([*(part[c] for c in ("label", "rep", "copies", "e", "width")), *more], names=["label", "rep", "copies", "e", "width", "i", "j", "ask"])
 
     flat = distinct.select(F.col("label").cast("string").alias("label"), "rep", "copies", "e", F.size("e").alias("width"))
     placed = written(flat.mapInArrow(place, schema))
