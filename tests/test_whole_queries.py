@@ -124,5 +124,5 @@ def test_rules_and_weighted_supports_of_all_lengths(spark):
 def test_exploded_subsets_go_as_far_as_baskets(spark):
     import __spark_entry__ as entry
 
-    rows = [{tuple(r) for r in entry.queries()[name](spark, SMOKE).collect()} for name in ("explode_subsets_names", "heavy_names_single")]
+    rows = [{tuple(r) for r in entry.queries()[name](spark, SMOKE).collect()} for name in ("heavy_names_explode_subsets", "heavy_names_single")]
     assert rows[0] == rows[1] and max(r[1] for r in rows[0]) == 3
