@@ -136,12 +136,14 @@ def links(docs: DataFrame, reps: DataFrame, k: int, percent: int, chunk: int = C
 
     wanted = written(pairs.select("x").union(pairs.select("hub")).distinct())
     chosen = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, F.col("doc_id") == F.col("x"), "left_semi")
-    sets = written(set_table(chosen, k).filter("size(s) > 0").dropDuplicates(["x"]))
+    sets = written(set_table(chosen, k).filter("size(s) > 0"))
 
     own = sets.select(F.col("x").alias("hub"), F.col("s").alias("t"))
     common = F.size(F.array_intersect("s", "t"))
     compared = pairs.join(sets, "x").join(own, "hub").select("hub", "x", "m", F.size("s").alias("size"), (100 * common >= percent * (F.size("s") + F.size("t") - common)).alias("linked"))
-    compared = written(compared.withColumn("size", F.col("size").cast("long")))
+    # Written before the aggregate, or that would bind the join to its exchange by hub; rows that share an id come together here.
+    compared = written(compared).groupBy("hub", "x").agg(F.max("m").alias("m"), F.max("linked").alias("linked"), F.max("size").cast("long").alias("size"))
+    compared = written(compared)
     direct = compared.filter("linked").select(F.col("hub").alias("a"), F.col("x").alias("b"))
 
     # Pairs besides the hub exist in buckets of three and more; they are open if one of them is not linked to the hub.
