@@ -21,6 +21,8 @@ from .common import crc_text, inline_rows, text_bytes
 
 CELLS = 8192
 VIRTUAL = 32
+#: Rows of one cell that are ranked in one task.
+RANKED = 1_000_000
 
 
 def ring(shards: int, virtual: int = VIRTUAL, cells: int = CELLS) -> list[tuple[int, int]]:
@@ -78,20 +80,37 @@ def flow(counts: dict[int, int], shards: int, slack: float = 0.0, virtual: int =
     return out
 
 
-def assign(df: DataFrame, key: Column, ties: list[Column], shards: int, slack: float = 0.0, virtual: int = VIRTUAL, cells: int = CELLS) -> DataFrame:
+def assign(df: DataFrame, key: Column, ties: list[Column], shards: int, slack: float = 0.0, virtual: int = VIRTUAL, cells: int = CELLS, ranked: int = RANKED) -> DataFrame:
     """``df`` with shard, slot (gapless from 0 in each shard) and home_shard (where the ring alone would put the row).
 
     key: 64-bit hash that places a row; ties: what orders the rows of a cell. Null keys hash like any other
     value; rows that agree in key and ties may swap places with each other, which changes no result row. An
     empty table gives an empty result.
     """
+    spark = df.sparkSession
     cell = F.pmod(F.shiftrightunsigned(key, 16), F.lit(cells)).cast("int")
-    placed = df.withColumn("_cell", cell)
+    placed = df.withColumn("_cell", cell).withColumn("_part", F.lit(0))
     counts = {r["_cell"]: r["n"] for r in placed.groupBy("_cell").agg(F.count("*").alias("n")).collect()}  # at most `cells` rows
-    table = inline_rows(df.sparkSession, flow(counts, shards, slack, virtual, cells), "_at int, _first long, _end long, shard int, _slot long, home_shard int")
-    ranked = placed.withColumn("_rank", (F.row_number().over(Window.partitionBy("_cell").orderBy(*ties)) - 1).cast("long"))
+    table = inline_rows(spark, flow(counts, shards, slack, virtual, cells), "_at int, _first long, _end long, shard int, _slot long, home_shard int")
+    full = [(c, -(-n // ranked)) for c, n in counts.items() if n > ranked]
+    if full:  # a cell of very many rows is ranked in parts, which follow each other
+        parts = inline_rows(spark, full, "_full int, _parts int")
+        turn = F.when(F.col("_parts").isNotNull(), F.pmod(F.xxhash64(*ties), F.col("_parts"))).otherwise(0).cast("int")
+        placed = placed.join(F.broadcast(parts), F.col("_cell") == F.col("_full"), "left").withColumn("_part", turn).drop("_full", "_parts")
+        rows = placed.filter(F.col("_cell").isin([c for c, _ in full])).groupBy("_cell", "_part").agg(F.count("*").alias("n")).collect()
+        before, seen = [], {}
+        for c, part, n in sorted(tuple(r) for r in rows):
+            before.append((c, part, seen.get(c, 0)))
+            seen[c] = seen.get(c, 0) + n
+        shift = inline_rows(spark, before, "_c int, _p int, _before long")
+        placed = placed.join(F.broadcast(shift), (F.col("_cell") == F.col("_c")) & (F.col("_part") == F.col("_p")), "left").drop("_c", "_p")
+    else:
+        placed = placed.withColumn("_before", F.lit(0).cast("long"))
+    inside = F.row_number().over(Window.partitionBy("_cell", "_part").orderBy(*ties)) - 1
+    ranks = placed.withColumn("_rank", inside.cast("long") + F.coalesce("_before", F.lit(0)))
     hit = (F.col("_cell") == F.col("_at")) & (F.col("_rank") >= F.col("_first")) & (F.col("_rank") < F.col("_end"))
-    return ranked.join(F.broadcast(table), hit).withColumn("slot", F.col("_slot") + F.col("_rank") - F.col("_first")).drop("_cell", "_rank", "_at", "_first", "_end", "_slot")
+    out = ranks.join(F.broadcast(table), hit).withColumn("slot", F.col("_slot") + F.col("_rank") - F.col("_first"))
+    return out.drop("_cell", "_part", "_before", "_rank", "_at", "_first", "_end", "_slot")
 
 
 def shard_documents(docs: DataFrame, shards: int = 40, virtual: int = VIRTUAL) -> DataFrame:

@@ -67,6 +67,22 @@ def test_shards(docs, empty):
     assert shard_documents(empty).collect() == []
 
 
+def test_a_full_cell_is_ranked_in_parts(spark):
+    from pyspark.sql import functions as F
+
+    from heavysets.llm.sharding import assign
+
+    df = spark.range(300).select((F.col("id") % 3).alias("k"), "id")
+    for slack in (0.0, 0.2):
+        rows = assign(df, F.xxhash64("k"), [F.col("id")], 7, slack, cells=256, ranked=20).collect()
+        assert sorted(r["id"] for r in rows) == list(range(300))
+        loads = {}
+        for r in rows:
+            loads.setdefault(r["shard"], []).append(r["slot"])
+        assert all(sorted(s) == list(range(len(s))) for s in loads.values())
+        assert slack or {len(s) for s in loads.values()} == {42, 43}
+
+
 def test_media(docs, empty):
     from heavysets.llm.media import text_media
 
