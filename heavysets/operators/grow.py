@@ -43,9 +43,9 @@ class Counters:
     live: int = 0
     peak: int = 0
 
-    def made(self, trie: TailTrie) -> None:
-        self.tree += len(trie)
-        self.live += len(trie)
+    def made(self, nodes: int) -> None:
+        self.tree += nodes
+        self.live += nodes
         self.peak = max(self.peak, self.live)
 
 
@@ -59,21 +59,21 @@ def walk(records: Iterable[tuple[Sequence[int], int]], weights: Mapping[int, int
     root = TailTrie(switches.every)
     for path, n in records:
         root.insert(path, n)
-    count.made(root)
+    count.made(len(root))
     for first in sorted(root.heads, reverse=True):
         if first in starts:
             s, w = root.support(first), weights[first]
             count.search += 1
             if limits.heavy(s, w, 1):
                 yield (first,), s, w
-            if _go_on(s, w, 1, w, limits, switches):
+            if go_on(s, w, 1, w, limits, switches):
                 yield from _extend((first,), w, root.project(first), weights, limits, switches, count)
         if fold:
             root.fold(first)
     count.live -= len(root)
 
 
-def _go_on(s: int, sw: int, k: int, lightest: int, limits: Limits, switches: Switches) -> bool:
+def go_on(s: int, sw: int, k: int, lightest: int, limits: Limits, switches: Switches) -> bool:
     if switches.prune_suffix:
         return limits.heavy(s, sw, k)
     if s < limits.min_sup:
@@ -96,7 +96,7 @@ def _extend(suffix: tuple[int, ...], sw: int, base: dict, weights: Mapping[int,
         trie = TailTrie(switches.every)
         for path, n in base.items():
             trie.insert([i for i in path if i in kept], n)
-        count.made(trie)
+        count.made(len(trie))
         for item in sorted(totals if not switches.keep_mean else kept, reverse=True):
             more, s = sw + weights[item], totals[item]
             light = weights[item] < limits.min_wt if switches.stop_on_weight == "single" else limits.light(more, k + 1)
@@ -106,7 +106,7 @@ def _extend(suffix: tuple[int, ...], sw: int, base: dict, weights: Mapping[int,
             if limits.heavy(s, more, k + 1):
                 yield (*suffix, item), s, more
             if item in kept:
-                if _go_on(s, more, k + 1, weights[item], limits, switches):
+                if go_on(s, more, k + 1, weights[item], limits, switches):
                     below = trie.project(item)
                     if below:
                         stack.append(((*suffix, item), more, below))

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..model import RESULT, SEPARATOR, Limits, Thresholds
 from ..operators import candidates as pass1
-from ..operators import encode, grow, shards
+from ..operators import encode, grow, masks, shards
 from ..storage import kept, written
 
 COUNTERS = "grp int, tree_nodes long, search_nodes long, peak_nodes long, peak_bytes long, records long, cells long, sets long, seconds double"
@@ -81,37 +81,52 @@ def grow_groups(prepared: Prepared, records: DataFrame, owners: DataFrame, group
     An owner is a partition. It is sent the items that its records hold, by a join, and then its records, so no task
     and no closure holds the catalogue. counters="traced" measures the bytes allocated, which slows the task.
     """
-    limits, stream = prepared.limits, task_rows(prepared, records, owners)
+    settings = dict.fromkeys(range(groups), (prepared.limits, switches))
+    return grow_stream(task_rows(prepared, records, owners), settings, counters, fold)
+
+
+def grow_stream(stream: DataFrame, settings: dict[int, tuple[Limits, grow.Switches]], counters: bool | str = False, fold: bool = True, packed: bool = False) -> DataFrame:
+    """``grow_groups`` of what each owner is sent, as ``task_rows`` gives it; settings: limits and switches by owner, from 0.
+
+    ``packed``: tasks of few enough items grow over masks, with the same sets and counts.
+    """
     names = [c.split()[0] for c in (COUNTERS if counters else RESULT).split(", ")]
-    dealt = stream.repartitionById(groups, F.col("grp")).sortWithinPartitions(F.col("ranks").isNotNull())
+    dealt = stream.repartitionById(len(settings), F.col("grp")).sortWithinPartitions(F.col("ranks").isNotNull())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if counters == "traced":
             tracemalloc.start()
         began, count = time.perf_counter(), grow.Counters()
         items, weights, starts, grp, shipped = {}, {}, set(), None, [0, 0]
-        rows = (row for batch in batches for row in zip(*(c.to_pylist() for c in batch.columns), strict=True))
         head = []
-        for row in rows:  # what the items are, then the records
-            grp, rank, item, w, mine, path, _ = row
-            if path is not None:
-                head.append(row)
+        for batch in batches:  # what the items are, then the records
+            known = batch.column("ranks").null_count
+            for grp, rank, item, w, mine in zip(*(c.to_pylist() for c in batch.slice(0, known).columns[:5]), strict=True):  # noqa: B007
+                items[rank], weights[rank] = item, w
+                if mine:
+                    starts.add(rank)
+            if known < batch.num_rows:
+                head.append(batch.slice(known))
                 break
-            items[rank], weights[rank] = item, w
-            if mine:
-                starts.add(rank)
         if grp is None:
             return
-
-        def paths() -> Iterator[tuple[list[int], int]]:
-            for *_, path, n in chain(head, rows):
-                shipped[0] += 1
-                shipped[1] += len(path)
-                yield path, n
-
+        limits, switches = settings[grp]
+
+        def shipments() -> Iterator[tuple[pa.Array, pa.Array]]:
+            for batch in chain(head, batches):
+                paths = batch.column("ranks")
+                shipped[0] += len(paths)
+                shipped[1] += len(paths.flatten())
+                yield paths, batch.column("n")
+
+        if packed and fold and len(items) <= masks.WIDTH:
+            found = masks.walk(*masks.packed(shipments(), ranks := sorted(items)), ranks, weights, limits, starts, switches, count)
+        else:
+            paths = (row for columns in shipments() for row in zip(*(c.to_pylist() for c in columns), strict=True))
+            found = grow.walk(paths, weights, limits, starts, switches, count, fold)
         out: list[tuple] = []
         sets = 0
-        for path, s, sw in grow.walk(paths(), weights, limits, starts, switches, count, fold):
+        for path, s, sw in found:
             sets += 1
             if not counters:
                 out.append((SEPARATOR.join(sorted(items[i] for i in path)), len(path), s, sw))
