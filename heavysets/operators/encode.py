@@ -43,3 +43,9 @@ def encode_baskets(baskets: DataFrame, ranks: DataFrame, mapped: bool) -> DataFr
 def compress_baskets(encoded: DataFrame) -> DataFrame:
     """(ranks, n): equal baskets merge before they travel."""
     return encoded.groupBy("ranks").agg(F.count("*").alias("n"))
+
+
+def merge_equal(baskets: DataFrame) -> DataFrame:
+    """(items, n): the distinct items of a basket in order, and how many baskets hold just these; empty ones are left out."""
+    clean = F.array_sort(F.array_distinct(F.filter("items", lambda x: x.isNotNull())))
+    return baskets.select(clean.alias("items")).filter("size(items) > 0").groupBy("items").agg(F.count("*").alias("n"))

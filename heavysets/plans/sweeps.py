@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 
 from ..functions import weights as W
 from ..model import Thresholds
-from ..operators import grow
+from ..operators import candidates as pass1
+from ..operators import encode, grow, shards
 from ..storage import kept, written
 from . import sharded
 from . import workloads as L
@@ -59,17 +60,47 @@ def _all(parts: list[DataFrame]) -> DataFrame:
 
 
 def measured(spark: SparkSession, sf_dir: str, name: str, counters: bool | str = True) -> DataFrame:
-    """Sets, candidates, nodes, peak memory and seconds of sequential growth, for five ranges and both bounds."""
-    sweep, parts = SWEEPS[name], []
+    """Sets, candidates, nodes, peak memory and seconds of sequential growth, for five ranges and both bounds.
+
+    Pass 1 counts once for all arms and equal baskets are merged once; an arm is an owner, so all grow at a time, each in one
+    task. Few candidates grow over masks, which have the tree's counts; bytes are traced where trees are built.
+    """
+    sweep = SWEEPS[name]
     baskets = kept(sweep.baskets(spark, sf_dir))
-    for label, (lo, hi) in W.RANGES.items():
-        weights = W.weights_random(baskets.select(F.explode("items").alias("item")), lo, hi)
-        for method, prepared, switches, every in both_bounds(baskets, weights, sweep.thresholds(lo, hi)):
-            found = sharded.grown(prepared, 1, switches=switches, counters=counters, every=every)
-            sums = [F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("sets", "tree_nodes", "search_nodes", "peak_nodes", "peak_bytes")]
-            row = found.agg(*sums, F.sum("seconds").alias("seconds"))
-            parts.append(row.select(F.lit(label).alias("weights"), F.lit(method).alias("method"), F.lit(prepared.size).alias("candidates"), "*"))
-    return written(_all(parts).coalesce(1))
+    supports, lines = written(pass1.counted(baskets)), written(encode.merge_equal(baskets))
+    m, known = supports.agg(F.max(F.when(F.col("item").isNull(), F.col("s"))), F.count("item")).first()
+    singles = supports.filter("item is not null")
+    # Ranges of more work come first, as there may be fewer cores than arms.
+    arms = [(label, method, *W.RANGES[label]) for label in reversed(W.RANGES) for method in ("ceiling", "cutoff")]
+    tables, settings = [], {}
+    for grp, (_, method, lo, hi) in enumerate(arms):
+        limits, weights = sweep.thresholds(lo, hi).limits(m or 0), W.weights_random(singles, lo, hi)
+        cutoff = method == "cutoff"
+        found = pass1.candidates(pass1.weigh(singles, weights), limits, method, weights, cap_rule=cutoff)
+        own = F.col("is_suffix") if cutoff else F.lit(True)
+        tables.append(pass1.rank_items(found, rows=known).select(F.lit(grp).alias("grp"), "rank", "item", "w", own.alias("own")))
+        settings[grp] = (limits, grow.CUTOFF if cutoff else grow.CEILING)
+    items = written(_all(tables))
+    sizes = {r["grp"]: r for r in items.groupBy("grp").agg(F.count("*").alias("size"), F.max(F.when(F.col("own"), F.col("rank"))).alias("top")).collect()}  # a row for each arm
+    records, held = [], []
+    for grp, row in sizes.items():
+        table = items.filter(F.col("grp") == grp)
+        encoded = encode.encode_baskets(lines.select(F.col("n").alias("tid"), "items"), table, row["size"] <= encode.MAPPED)
+        owners = table.filter("own").select("rank", F.lit(0).alias("grp"))
+        shipped = shards.shard_records(encoded.select("ranks", F.col("tid").alias("n")), owners, row["size"])
+        records.append(shipped.select(F.lit(grp).alias("grp"), "ranks", "n"))
+        held.append(table.filter(F.col("rank") <= F.lit(row["top"])))  # no record reaches beyond its arm's last suffix
+    sums = ("sets", "tree_nodes", "search_nodes", "peak_nodes", "peak_bytes")
+    rows = [(grp, label, method, sizes[grp]["size"] if grp in sizes else 0) for grp, (label, method, *_) in enumerate(arms)]
+    out = spark.createDataFrame(rows, "grp int, weights string, method string, candidates int")  # a row for each arm
+    if records:
+        stream = _all(held).unionByName(written(_all(records)), allowMissingColumns=True)
+        stream = stream.select(*[c.split()[0] for c in sharded.STREAM.split(", ")])
+        found = written(sharded.grow_stream(stream, settings, counters, packed=counters != "traced"))
+    else:
+        found = spark.createDataFrame([], sharded.COUNTERS)
+    out = out.join(F.broadcast(found), "grp", "left")
+    return written(out.select("weights", "method", "candidates", *[F.coalesce(c, F.lit(0).cast("long")).alias(c) for c in sums], "seconds").coalesce(1))
 
 
 def sets_by_range(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

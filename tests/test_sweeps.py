@@ -1,10 +1,13 @@
-"""The sweeps' measures: growth over masks that counts as trees do."""
+"""The sweeps' measures: one pass for all arms, and growth over masks that counts as trees do."""
 
 import random
 
 import pyarrow as pa
 import pytest
 
+SMOKE = "/root/testdata/sf0.001"
+COUNTS = ("sets", "tree_nodes", "search_nodes", "peak_nodes")
+
 
 @pytest.mark.parametrize("seed", range(12))
 def test_masks_give_the_sets_and_counts_of_trees(seed):
@@ -26,3 +29,23 @@ def test_masks_give_the_sets_and_counts_of_trees(seed):
         found = list(grow.walk(records, weights, limits, starts, switches, trees))
         assert found == list(masks.walk(*masks.packed(parts, ranks), ranks, weights, limits, starts, switches, bits))
         assert trees == bits
+
+
+@pytest.mark.parametrize("name", ["profiles", "attrs"])
+def test_arms_are_prepared_together(spark, name):
+    import __spark_entry__ as entry
+    from heavysets import storage
+    from heavysets.functions import weights as W
+    from heavysets.plans import sharded, sweeps
+    from pyspark.sql import functions as F
+
+    made = len(storage._made)
+    by = {(r["weights"], r["method"]): r for r in entry.queries()[f"nodes_by_range_{name}"](spark, SMOKE).collect()}
+    assert len(by) == 10 and len(storage._made) - made < 15  # five tables for each arm and a growth one after the other before
+    sweep = sweeps.SWEEPS[name]
+    baskets = storage.written(sweep.baskets(spark, SMOKE))
+    weights = W.weights_random(baskets.select(F.explode("items").alias("item")), *W.RANGES["1_2"])
+    for method, prepared, switches, every in sweeps.both_bounds(baskets, weights, sweep.thresholds(*W.RANGES["1_2"])):
+        alone = sharded.grown(prepared, 1, switches=switches, counters=True, every=every).first()
+        assert by["1_2", method]["candidates"] == prepared.size
+        assert [by["1_2", method][c] for c in COUNTS] == [alone[c] for c in COUNTS]
