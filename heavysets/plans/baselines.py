@@ -117,28 +117,39 @@ def multi_minsup(baskets: DataFrame, minimums: DataFrame, max_len: int | None =
     return named(out, table).drop("sw")
 
 
-def subsets(items, most: int):
-    """Column: all subsets of 1 to ``most`` items of an array, as arrays in the array's order."""
-    level = F.transform(items, lambda x: F.array(x))
-    out = level
-    for _ in range(most - 1):
-        level = F.flatten(F.transform(level, lambda s: F.transform(F.filter(items, lambda x: x > F.element_at(s, -1)), lambda x: F.concat(s, F.array(x)))))
-        out = F.concat(out, level)
-    return out
+def subsets(items, most: int | None = None):
+    """Column: all subsets of an array's items, of 1 to ``most`` if that is given, as arrays in the array's order.
+
+    One fold over the items, so the expression does not grow with their number: each item is added to all that came before.
+    """
+    none = F.array(F.slice(items, 1, 0))
+
+    def more(found, x):
+        short = found if most is None else F.filter(found, lambda s: F.size(s) < most)
+        return F.concat(found, F.transform(short, lambda s: F.concat(s, F.array(x))))
+
+    return F.filter(F.aggregate(items, none, more), lambda s: F.size(s) > 0)
 
 
 def explode_subsets(baskets: DataFrame, weights: DataFrame, thresholds: Thresholds, max_len: int | None = None) -> DataFrame:
-    """Every subset, or each up to a length, is counted: no pruning at all, the yardstick of all the others."""
+    """Every subset, or each up to a length, is counted: no pruning at all, the yardstick of all the others.
+
+    Equal baskets are one row with a count, and items go by number until frequent sets are named.
+    """
+    baskets = kept(baskets)
     m = baskets.filter("size(items) > 0").count() if thresholds.unit == "frac" else 1
     limits = thresholds.limits(m)
-    clean = baskets.select(F.array_sort(F.array_distinct(F.filter("items", lambda x: x.isNotNull()))).alias("items"))
-    if max_len is None:
-        max_len = clean.agg(F.max(F.size("items"))).first()[0] or 1
-    counted = clean.select(F.explode(subsets(F.col("items"), max_len)).alias("set")).groupBy("set").agg(F.count("*").alias("support"))
-    frequent = counted.filter(F.col("support") >= limits.min_sup)
-    cells = frequent.select("set", "support", F.explode("set").alias("item")).join(weights, "item")
-    summed = cells.groupBy("set", "support").agg(F.sum("w").cast("long").alias("sw"), F.count("*").cast("int").alias("k"))
-    rows = summed.filter(F.col("k") == F.size("set")).select(F.array_join("set", SEPARATOR).alias("itemset"), "k", "support", "sw")
+    lines = written(encode.merge_equal(baskets))
+    singles = written(lines.select(F.explode("items").alias("item")).distinct())
+    n = singles.count()
+    known = written(pass1.numbered(singles, [F.col("item")], "rank", n))
+    coded = encode.encode_baskets(lines.select(F.col("n").alias("tid"), "items"), known, n <= encode.MAPPED)
+    spread = coded.repartition("ranks").select(F.col("tid").alias("n"), F.explode(subsets(F.col("ranks"), max_len)).alias("set"))
+    frequent = spread.groupBy("set").agg(F.sum("n").alias("support")).filter(F.col("support") >= limits.min_sup)
+    cells = frequent.select("set", "support", F.explode("set").alias("rank")).join(known, "rank").join(weights, "item")
+    text = F.array_join(F.array_sort(F.collect_list("item")), SEPARATOR).alias("itemset")
+    summed = cells.groupBy("set", "support").agg(text, F.sum("w").cast("long").alias("sw"), F.count("*").cast("int").alias("k"))
+    rows = summed.filter(F.col("k") == F.size("set")).select("itemset", "k", "support", "sw")
     return rows.filter(limits.heavy_column(F.col("support"), F.col("sw"), F.col("k")))
 
 
