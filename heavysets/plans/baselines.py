@@ -38,8 +38,10 @@ def levelwise_ceiling(baskets: DataFrame, weights: DataFrame, thresholds: Thresh
         # Every subset of one item less has to be there; the two that were joined are.
         subsets = pairs.select("itemset", F.explode(F.transform(F.sequence(F.lit(0), F.lit(k)), lambda i: F.filter("itemset", lambda x, j: j != i))).alias("part"))
         short = subsets.join(level.select(F.col("itemset").alias("part")), "part", "left_anti").select("itemset").distinct()
-        wanted = pairs.join(short, "itemset", "left_anti")
-        level = count_sets(lines, wanted).crossJoin(F.broadcast(top)).filter(bound).select("itemset", "s")
+        wanted = written(pairs.join(short, "itemset", "left_anti"))  # so Spark knows how few there are
+        if wanted.isEmpty():
+            break
+        level = count_sets(lines, wanted, k + 1).crossJoin(F.broadcast(top)).filter(bound).select("itemset", "s")
     if not parts:
         return baskets.sparkSession.createDataFrame([], "itemset string, k int, support long, sw long")
     out = parts[0]
@@ -49,11 +51,18 @@ def levelwise_ceiling(baskets: DataFrame, weights: DataFrame, thresholds: Thresh
     return sets.filter(limits.heavy_column(F.col("support"), F.col("sw"), F.col("k")))
 
 
-def count_sets(lines: DataFrame, wanted: DataFrame) -> DataFrame:
-    """(itemset, s) of the wanted arrays of ranks over (ranks, n): lines meet a set at its last item, then the rest is tested."""
-    ends = wanted.withColumn("item", F.element_at("itemset", -1))
-    met = lines.select("ranks", "n", F.explode("ranks").alias("item")).join(ends, "item")
-    return met.filter(F.size(F.array_except("itemset", "ranks")) == 0).groupBy("itemset").agg(F.sum("n").alias("s"))
+def count_sets(lines: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
+    """(itemset, s) of the wanted arrays of k ranks over (ranks, n), both rising.
+
+    A line meets a set at its first and its last item, if enough of the line lies between; what else the set has is tested after.
+    """
+    begun = lines.filter(F.size("ranks") >= k).select("ranks", "n", F.posexplode("ranks").alias("at", "first"))
+    rest = F.slice("ranks", F.col("at") + F.lit(k), F.size("ranks"))
+    ends = begun.select("ranks", "n", "first", F.explode(rest).alias("last"))
+    met = ends.join(wanted.withColumn("first", F.get("itemset", F.lit(0))).withColumn("last", F.element_at("itemset", -1)), ["first", "last"])
+    if k > 2:
+        met = met.filter(F.size(F.array_except("itemset", "ranks")) == 0)
+    return met.groupBy("itemset").agg(F.sum("n").alias("s"))
 
 
 def plain_frequent(baskets: DataFrame, min_sup: int, max_len: int | None = None) -> DataFrame:
