@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator, Mapping, Sequence
+from collections.abc import Container, Iterable, Iterator, Mapping, Sequence
 from dataclasses import dataclass
 
 from ..model import Limits
@@ -49,11 +49,12 @@ class Counters:
         self.peak = max(self.peak, self.live)
 
 
-def walk(records: Iterable[tuple[Sequence[int], int]], weights: Mapping[int, int], limits: Limits, starts: set[int], switches: Switches = CUTOFF, counters: Counters | None = None, fold: bool = True) -> Iterator[tuple[tuple[int, ...], int, int]]:
+def walk(records: Iterable[tuple[Sequence[int], int]], weights: Mapping[int, int], limits: Limits, starts: set[int], switches: Switches = CUTOFF, counters: Counters | None = None, fold: bool = True, only: Container[tuple[int, ...]] | None = None) -> Iterator[tuple[tuple[int, ...], int, int]]:
     """(ranks from heavy to light, support, summed weight) of the heavy sets whose heaviest item is in ``starts``.
 
     Sets are taken from a stack, heaviest item first; all that is added later is no heavier. Without ``fold`` a
-    record counts for the suffix at its end alone, as it has to where each suffix got records of its own.
+    record counts for the suffix at its end alone, as it has to where each suffix got records of its own. ``only``: a set
+    that is not in it is not extended when its turn comes, though its base waits on the stack until then.
     """
     count = counters or Counters()
     root = TailTrie(switches.every)
@@ -66,8 +67,8 @@ def walk(records: Iterable[tuple[Sequence[int], int]], weights: Mapping[int, int
             count.search += 1
             if limits.heavy(s, w, 1):
                 yield (first,), s, w
-            if go_on(s, w, 1, w, limits, switches):
-                yield from _extend((first,), w, root.project(first), weights, limits, switches, count)
+            if go_on(s, w, 1, w, limits, switches) and (only is None or (first,) in only):
+                yield from _extend((first,), w, root.project(first), weights, limits, switches, count, only)
         if fold:
             root.fold(first)
     count.live -= len(root)
@@ -83,10 +84,12 @@ def go_on(s: int, sw: int, k: int, lightest: int, limits: Limits, switches: Swit
     return limits.reach(s, lightest, 1) if switches.bound == "lowest" else limits.reach(s, sw, k)
 
 
-def _extend(suffix: tuple[int, ...], sw: int, base: dict, weights: Mapping[int, int], limits: Limits, switches: Switches, count: Counters) -> Iterator[tuple]:
+def _extend(suffix: tuple[int, ...], sw: int, base: dict, weights: Mapping[int, int], limits: Limits, switches: Switches, count: Counters, only: Container[tuple[int, ...]] | None = None) -> Iterator[tuple]:
     stack = [(suffix, sw, base)]
     while stack:
         suffix, sw, base = stack.pop()
+        if only is not None and suffix not in only:
+            continue
         k = len(suffix)
         totals: dict[int, int] = {}
         for path, n in base.items():

@@ -13,6 +13,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 from ..model import Limits
+from . import footprint
 from .grow import CUTOFF, Counters, Switches, go_on
 
 #: Ranks that a mask holds.
@@ -75,8 +76,8 @@ def below(masks: np.ndarray, n: np.ndarray, place: int) -> tuple[np.ndarray, np.
     return merged(cut[full:], n[held][full:], True)
 
 
-def walk(masks: np.ndarray, n: np.ndarray, ranks: list[int], weights: Mapping[int, int], limits: Limits, starts: set[int], switches: Switches = CUTOFF, counters: Counters | None = None) -> Iterator[tuple[tuple[int, ...], int, int]]:
-    """``grow.walk`` of records as masks; ``ranks`` are those of the places, rising, WIDTH at most."""
+def walk(masks: np.ndarray, n: np.ndarray, ranks: list[int], weights: Mapping[int, int], limits: Limits, starts: set[int], switches: Switches = CUTOFF, counters: Counters | None = None, sizes: footprint.Sizes | None = None) -> Iterator[tuple[tuple[int, ...], int, int]]:
+    """``grow.walk`` of records as masks; ``ranks`` are those of the places, rising, WIDTH at most. ``sizes`` is told of each step."""
     count = counters or Counters()
     masks, n = merged(masks, n)
     root, whole = tree_nodes(masks), totals(masks, n).tolist()
@@ -89,14 +90,18 @@ def walk(masks: np.ndarray, n: np.ndarray, ranks: list[int], weights: Mapping[in
         if limits.heavy(s, w, 1):
             yield (ranks[place],), s, w
         if go_on(s, w, 1, w, limits, switches):
-            yield from _extend((ranks[place],), w, below(masks, n, place), ranks, weights, limits, switches, count)
+            yield from _extend((ranks[place],), w, below(masks, n, place), ranks, weights, limits, switches, count, sizes)
     count.live -= root
 
 
-def _extend(suffix: tuple[int, ...], sw: int, base: tuple[np.ndarray, np.ndarray], ranks: list[int], weights: Mapping[int, int], limits: Limits, switches: Switches, count: Counters) -> Iterator[tuple]:
+def _extend(suffix: tuple[int, ...], sw: int, base: tuple[np.ndarray, np.ndarray], ranks: list[int], weights: Mapping[int, int], limits: Limits, switches: Switches, count: Counters, sizes: footprint.Sizes | None = None) -> Iterator[tuple]:
     stack = [(suffix, sw, *base)]
+    if sizes:
+        sizes.waits(base[0], int(base[1].sum()))
     while stack:
         suffix, sw, masks, n = stack.pop()
+        if sizes:
+            sizes.taken()
         k = len(suffix)
         known = {place: s for place, s in enumerate(totals(masks, n).tolist()) if s}
         kept = {p for p, s in known.items() if s >= limits.min_sup and (not switches.keep_mean or limits.reach(s, sw, k))}
@@ -119,4 +124,8 @@ def _extend(suffix: tuple[int, ...], sw: int, base: tuple[np.ndarray, np.ndarray
                 paths = below(masks, n, place)
                 if len(paths[0]):
                     stack.append(((*suffix, item), more, *paths))
+                    if sizes:
+                        sizes.waits(paths[0], s)
+        if sizes:
+            sizes.step(suffix, nodes, sum(known.values()))
         count.live -= nodes

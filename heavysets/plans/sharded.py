@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import time
 import tracemalloc
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import replace
 from itertools import chain
 
@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..model import RESULT, SEPARATOR, Limits, Thresholds
 from ..operators import candidates as pass1
-from ..operators import encode, grow, masks, shards
+from ..operators import encode, footprint, grow, masks, shards
 from ..storage import kept, written
 
 COUNTERS = "grp int, tree_nodes long, search_nodes long, peak_nodes long, peak_bytes long, records long, cells long, sets long, seconds double"
@@ -88,7 +88,8 @@ def grow_groups(prepared: Prepared, records: DataFrame, owners: DataFrame, group
 def grow_stream(stream: DataFrame, settings: dict[int, tuple[Limits, grow.Switches]], counters: bool | str = False, fold: bool = True, packed: bool = False) -> DataFrame:
     """``grow_groups`` of what each owner is sent, as ``task_rows`` gives it; settings: limits and switches by owner, from 0.
 
-    ``packed``: tasks of few enough items grow over masks, with the same sets and counts.
+    ``packed``: tasks of few enough items grow over masks, with the same sets and counts; bytes are then traced by growing, after that,
+    the trees of which one may be the peak.
     """
     names = [c.split()[0] for c in (COUNTERS if counters else RESULT).split(", ")]
     dealt = stream.repartitionById(len(settings), F.col("grp")).sortWithinPartitions(F.col("ranks").isNotNull())
@@ -108,6 +109,9 @@ def grow_stream(stream: DataFrame, settings: dict[int, tuple[Limits, grow.Switch
             if known < batch.num_rows:
                 head.append(batch.slice(known))
                 break
+        few = packed and fold and len(items) <= masks.WIDTH
+        if grp is None or few:
+            tracemalloc.stop()
         if grp is None:
             return
         limits, switches = settings[grp]
@@ -119,11 +123,18 @@ def grow_stream(stream: DataFrame, settings: dict[int, tuple[Limits, grow.Switch
                 shipped[1] += len(paths.flatten())
                 yield paths, batch.column("n")
 
-        if packed and fold and len(items) <= masks.WIDTH:
-            found = masks.walk(*masks.packed(shipments(), ranks := sorted(items)), ranks, weights, limits, starts, switches, count)
+        def spread(columns: Iterable[tuple[pa.Array, pa.Array]]) -> Iterator[tuple[list[int], int]]:
+            return (row for pair in columns for row in zip(*(c.to_pylist() for c in pair), strict=True))
+
+        sizes, columns = None, shipments()
+        if few:
+            if counters == "traced":
+                columns = list(columns)  # read once more, when the trees are built
+            paths, n = masks.packed(columns, ranks := sorted(items))
+            sizes = footprint.Sizes(int(n.sum())) if counters == "traced" else None
+            found = masks.walk(paths, n, ranks, weights, limits, starts, switches, count, sizes)
         else:
-            paths = (row for columns in shipments() for row in zip(*(c.to_pylist() for c in columns), strict=True))
-            found = grow.walk(paths, weights, limits, starts, switches, count, fold)
+            found = grow.walk(spread(columns), weights, limits, starts, switches, count, fold)
         out: list[tuple] = []
         sets = 0
         for path, s, sw in found:
@@ -136,6 +147,8 @@ def grow_stream(stream: DataFrame, settings: dict[int, tuple[Limits, grow.Switch
         if counters:
             traced = tracemalloc.get_traced_memory()[1] if counters == "traced" else count.peak * grow.NODE_BYTES
             tracemalloc.stop()
+            if sizes:
+                traced = footprint.traced_peak(spread(columns), weights, limits, starts, switches, sizes.peaks())
             out = [(grp, count.tree, count.search, count.peak, traced, *shipped, sets, time.perf_counter() - began)]
         yield _batch(out, names, COUNTERS if counters else RESULT)
 

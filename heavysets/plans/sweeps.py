@@ -63,7 +63,7 @@ def measured(spark: SparkSession, sf_dir: str, name: str, counters: bool | str =
     """Sets, candidates, nodes, peak memory and seconds of sequential growth, for five ranges and both bounds.
 
     Pass 1 counts once for all arms and equal baskets are merged once; an arm is an owner, so all grow at a time, each in one
-    task. Few candidates grow over masks, which have the tree's counts; bytes are traced where trees are built.
+    task. Few candidates grow over masks, which have the tree's counts; bytes are traced of trees, of those that may be the peak.
     """
     sweep = SWEEPS[name]
     baskets = kept(sweep.baskets(spark, sf_dir))
@@ -96,7 +96,7 @@ def measured(spark: SparkSession, sf_dir: str, name: str, counters: bool | str =
     if records:
         stream = _all(held).unionByName(written(_all(records)), allowMissingColumns=True)
         stream = stream.select(*[c.split()[0] for c in sharded.STREAM.split(", ")])
-        found = written(sharded.grow_stream(stream, settings, counters, packed=counters != "traced"))
+        found = written(sharded.grow_stream(stream, settings, counters, packed=True))
     else:
         found = spark.createDataFrame([], sharded.COUNTERS)
     out = out.join(F.broadcast(found), "grp", "left")
